@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from walkbatch.llm.shared import M1, M2, M3, WordHashes, connected_components, materialise, mix64, shingle_set, shuffle_partitions, text_words
+from walkbatch.llm.shared import M1, M2, M3, WordHashes, connected_components, forest, local_roots, materialise, mix64, shingle_set, shuffle_partitions, text_words
 
 
 @dataclass(frozen=True)
@@ -113,14 +113,13 @@ def _sign(width: int, scheme: PartEnum):
 
 
 def _stars(sig: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """The distinct signatures with the smallest document of each, and distinct links of the others to it."""
+    """The distinct signatures with the smallest document of each, and links (root, document) that join the others to it."""
     order = np.lexsort((doc, sig))
     sig, doc = sig[order], doc[order]
     new = np.concatenate((np.ones(min(1, len(sig)), bool), sig[1:] != sig[:-1]))
     head = doc[new][np.cumsum(new) - 1]
     link = head != doc
-    pairs = np.unique(np.stack((head[link], doc[link]), axis=1), axis=0)
-    return sig[new], doc[new], pairs[:, 0].copy(), pairs[:, 1].copy()
+    return sig[new], doc[new], *forest(head[link], doc[link])
 
 
 def _bucket_stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -172,17 +171,6 @@ def linked_pairs(sets: list[np.ndarray], num: int, den: int) -> np.ndarray:
     return out
 
 
-def local_roots(link: np.ndarray, ids: np.ndarray) -> np.ndarray:
-    """For each id the smallest id of its component in a boolean link matrix."""
-    root = ids.copy()
-    while True:
-        near = np.where(link, root[None, :], root[:, None]).min(axis=1) if len(ids) else root
-        near = np.minimum(near, root)
-        if (near == root).all():
-            return root
-        root = near
-
-
 def _verify(num: int, den: int):
     """Rows sorted by block pair; one row for each set that has a link in it."""
 

@@ -6,7 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from walkbatch.llm.embedding_dedup import embedding_links
 from walkbatch.llm.jaccard_join import jaccard_join
+from walkbatch.llm.language_id import predict_languages, train_language_model
+from walkbatch.llm.mixing import mix_sources
+from walkbatch.llm.personal_data import find_personal_data, personal_data_digest
+from walkbatch.llm.token_store import token_output
+from walkbatch.llm.url_filter import Rule, filter_urls, label_by_rules, train_url_model
 
 A_Z = "translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 WORDS = r"regexp_extract_all(coalesce(%s, ''), '[^\x20\x09-\x0D]+')"
@@ -34,7 +40,74 @@ FROM documents d LEFT JOIN n USING (doc_id) JOIN r USING (doc_id)
 LEFT JOIN (SELECT a AS doc_id, count(*) AS n_links FROM l GROUP BY 1) k USING (doc_id) GROUP BY 1, 2
 """
 
+URL_RULES = [Rule.parse(r) for r in ("block com/en/", "allow example.com/en/7", "allow net/de/", "block example.net/de/8", "block org/es/")]
+
+
+def op2_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = table(spark, sf_dir, "pages").select("page_id", "url")
+    return filter_urls(pages, URL_RULES, train_url_model(label_by_rules(pages, URL_RULES)))
+
+
+def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return personal_data_digest(find_personal_data(table(spark, sf_dir, "documents")))
+
+
+def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return predict_languages(docs, train_language_model(docs))
+
+
+def tokenizer_file(name: str = "byte_bpe_50k.json") -> str:
+    from walkbatch import _tokenizer_assets
+
+    return str(_tokenizer_assets.path(name))
+
+
+def op6_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_output(table(spark, sf_dir, "documents"), tokenizer_file(), end_id=2)
+
+
+def op7_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_links(table(spark, sf_dir, "embeddings"), threshold=0.9)
+
+
+OP7_SQL = """
+WITH RECURSIVE v AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings
+  WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
+l AS (SELECT a.vec_id AS a, b.vec_id AS b FROM v a JOIN v b ON a.vec_id <> b.vec_id AND len(a.e) = len(b.e) WHERE list_cosine_similarity(a.e, b.e) >= 0.9),
+r(vec_id, reach) AS (SELECT vec_id, vec_id FROM embeddings UNION SELECT r.vec_id, l.b FROM r JOIN l ON l.a = r.reach),
+c AS (SELECT vec_id, min(reach) AS component_id FROM r GROUP BY 1)
+SELECT vec_id, (SELECT count(*) FROM l WHERE l.a = vec_id)::BIGINT AS n_links, component_id, vec_id = component_id AS kept FROM c
+"""
+
+
+def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mix_sources(table(spark, sf_dir, "documents"), weights=(5, 2, 1), most_epochs=3).drop("source")
+
+
+OP9_SQL = r"""
+WITH d AS (SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size,
+                  md5('17:' || coalesce(doc_id::VARCHAR, 'null')) AS k FROM documents),
+s AS (SELECT source, sum(size)::BIGINT AS source_size, row_number() OVER (ORDER BY source IS NULL, source) AS n FROM d GROUP BY source),
+w AS (SELECT *, CASE (n - 1) % 3 WHEN 0 THEN 5 WHEN 1 THEN 2 ELSE 1 END AS w, 3 * source_size AS cap FROM s),
+o AS (SELECT *, (sum(source_size) OVER () - coalesce(sum(cap) OVER p, 0))::DOUBLE / (sum(w) OVER () - coalesce(sum(w) OVER p, 0)) AS level FROM w
+      WINDOW p AS (ORDER BY cap / w, n ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)),
+f AS (SELECT arg_min(level, (cap / w, n)) AS level FROM o WHERE level * w <= cap),
+t AS (SELECT source, source_size, least(coalesce(f.level * w, cap), cap)::DOUBLE AS target FROM o LEFT JOIN f ON true),
+b AS (SELECT *, floor(target + 0.5)::BIGINT AS budget FROM t),
+x AS (SELECT d.doc_id, d.size, b.source_size, b.target, b.budget, b.budget // greatest(b.source_size, 1) AS e,
+             (sum(d.size) OVER (PARTITION BY d.source ORDER BY k, size ROWS UNBOUNDED PRECEDING) - d.size)::BIGINT AS before
+      FROM d JOIN b ON d.source IS NOT DISTINCT FROM b.source)
+SELECT doc_id, size, source_size, target, (e * size + greatest(0, least(size, budget - e * greatest(source_size, 1) - before)))::BIGINT AS taken FROM x
+"""
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ngram_jaccard_join": op1_ngram_jaccard_join,
+    "op2_url_filters": op2_url_filters,
+    "op4_pii": op4_pii,
+    "op5_language_id": op5_language_id,
+    "op6_token_output": op6_token_output,
+    "op7_embedding_dedup": op7_embedding_dedup,
+    "op9_mixing": op9_mixing,
 }
-ORACLES: dict[str, str] = {"op1_ngram_jaccard_join": OP1_SQL}
+ORACLES: dict[str, str] = {"op1_ngram_jaccard_join": OP1_SQL, "op7_embedding_dedup": OP7_SQL, "op9_mixing": OP9_SQL}

@@ -93,6 +93,36 @@ def shingle_set(words: list[bytes], width: int, hashes: WordHashes) -> np.ndarra
     return np.unique(mix64(acc))
 
 
+def local_roots(link: np.ndarray, ids: np.ndarray) -> np.ndarray:
+    """For each id the smallest id of its component in a boolean link matrix."""
+    root = ids.copy()
+    while True:
+        near = np.where(link, root[None, :], root[:, None]).min(axis=1) if len(ids) else root
+        near = np.minimum(near, root)
+        if (near == root).all():
+            return root
+        root = near
+
+
+def forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Links (a, b) as (root, node): one row for each node that isn't the smallest of its component."""
+    nodes, ends = np.unique(np.concatenate((a, b)), return_inverse=True)
+    x, y = ends[: len(a)], ends[len(a) :]
+    root = np.arange(len(nodes))
+    while True:
+        before = root.copy()
+        low = np.minimum(root[x], root[y])
+        np.minimum.at(root, x, low)
+        np.minimum.at(root, y, low)
+        np.minimum.at(root, before[x], low)
+        np.minimum.at(root, before[y], low)
+        root = root[root]
+        if (root == before).all():
+            break
+    other = root != np.arange(len(nodes))
+    return nodes[root[other]], nodes[other]
+
+
 def connected_components(edges: DataFrame) -> DataFrame:
     """(node, label) for each node of edges(a, b): the smallest node that can be reached.
 
