@@ -5,14 +5,16 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from walkbatch.llm.embedding_dedup import embedding_links
 from walkbatch.llm.jaccard_join import jaccard_join
 from walkbatch.llm.language_id import predict_languages, train_language_model
 from walkbatch.llm.mixing import mix_sources
 from walkbatch.llm.personal_data import find_personal_data, personal_data_digest
+from walkbatch.llm.repeated_bytes import remove_repeated_bytes
 from walkbatch.llm.token_store import token_output
-from walkbatch.llm.url_filter import Rule, filter_urls, label_by_rules, train_url_model
+from walkbatch.llm.url_filter import Rule, filter_urls, label_by_words, train_url_model
 
 A_Z = "translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 WORDS = r"regexp_extract_all(coalesce(%s, ''), '[^\x20\x09-\x0D]+')"
@@ -42,10 +44,13 @@ LEFT JOIN (SELECT a AS doc_id, count(*) AS n_links FROM l GROUP BY 1) k USING (d
 
 URL_RULES = [Rule.parse(r) for r in ("block com/en/", "allow example.com/en/7", "allow net/de/", "block example.net/de/8", "block org/es/")]
 
+#: Words that mark a host as unwanted in the training labels.
+BAD_WORDS = ("adult", "ads", "bets", "casino", "pills", "spam")
+
 
 def op2_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = table(spark, sf_dir, "pages").select("page_id", "url")
-    return filter_urls(pages, URL_RULES, train_url_model(label_by_rules(pages, URL_RULES)))
+    return filter_urls(pages, URL_RULES, train_url_model(label_by_words(pages, BAD_WORDS)))
 
 
 def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -101,6 +106,11 @@ x AS (SELECT d.doc_id, d.size, b.source_size, b.target, b.budget, b.budget // gr
 SELECT doc_id, size, source_size, target, (e * size + greatest(0, least(size, budget - e * greatest(source_size, 1) - before)))::BIGINT AS taken FROM x
 """
 
+def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    kept = remove_repeated_bytes(table(spark, sf_dir, "documents"))
+    return kept.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ngram_jaccard_join": op1_ngram_jaccard_join,
     "op2_url_filters": op2_url_filters,
@@ -109,5 +119,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_token_output": op6_token_output,
     "op7_embedding_dedup": op7_embedding_dedup,
     "op9_mixing": op9_mixing,
+    "op10_suffix_dedup": op10_suffix_dedup,
 }
 ORACLES: dict[str, str] = {"op1_ngram_jaccard_join": OP1_SQL, "op7_embedding_dedup": OP7_SQL, "op9_mixing": OP9_SQL}

@@ -189,8 +189,8 @@ def filter_urls(pages: DataFrame, rules: list[Rule], model: UrlModel, id_col: st
     return parts.select("page_id", "host", "path", F.col("r.rule").alias("rule"), verdict.alias("verdict"), score.cast("double").alias("score"))
 
 
-def label_by_rules(pages: DataFrame, rules: list[Rule], url_col: str = "url") -> DataFrame:
-    """Labelled URLs where nothing better is at hand: those that a rule decides."""
-    host, path, _ = url_parts(F.col("url"))
-    rows = pages.select(F.col(url_col).alias("url"))
-    return rows.select("url", rule_of(rules, host, path).alias("r")).where("r is not null").select("url", (F.col("r.verdict") == "block").alias("block"))
+def label_by_words(pages: DataFrame, words: tuple[str, ...], url_col: str = "url") -> DataFrame:
+    """Weakly labelled URLs where no better labels are at hand: block where a word of the host is listed."""
+    host, _, _ = url_parts(F.col("url"))
+    rows = pages.select(F.col(url_col).alias("url")).where(F.instr("url", "://") > 0)
+    return rows.select("url", F.arrays_overlap(F.split(host, "[.-]"), F.array(*map(F.lit, words))).alias("block"))
