@@ -240,3 +240,10 @@ def jaccard_join(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100,
         F.coalesce("component_id", "doc").alias("component_id"),
         F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"),
     )
+
+
+def keep_one_of_each(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows whose id is the smallest of their component, with all their columns; rows with a null id stay."""
+    found = jaccard_join(docs, width, num, den, id_col, text_col)
+    gone = found.where("component_id <> doc_id").select(F.col("doc_id").alias("copy_of_another")).distinct()
+    return docs.join(gone, docs[id_col] == gone["copy_of_another"], "left_anti")

@@ -172,3 +172,25 @@ def predict_languages(docs: DataFrame, model: LanguageModel | None, id_col: str
     """
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), held_out(F.col(id_col)).alias("held_out"), F.col(text_col).alias("text"))
     return rows.mapInArrow(_predict(model), "doc_id long, held_out boolean, lang_pred string, score double")
+
+
+def keep_identified(docs: DataFrame, model: LanguageModel | None, min_score: float = 0.2, text_col: str = "text") -> DataFrame:
+    """The rows of docs whose language is known with min_score or more, with all their columns.
+
+    Rows whose text is null or has no letter go. Without a model nothing can be told and every row stays.
+    """
+    if model is None:
+        return docs
+    at = docs.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts = batch.column(at).to_pylist()
+            keep = np.zeros(len(texts), bool)
+            known = [i for i, t in enumerate(texts) if t is not None and has_letter(t)]
+            for low in range(0, len(known), 256):
+                part = known[low : low + 256]
+                keep[part] = model.predict(np.stack([features(texts[i]) for i in part]))[1] >= min_score
+            yield batch.filter(pa.array(keep))
+
+    return docs.mapInArrow(run, docs.schema)

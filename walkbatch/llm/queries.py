@@ -7,9 +7,11 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from walkbatch.llm.decontamination import find_contamination
 from walkbatch.llm.embedding_dedup import embedding_links
 from walkbatch.llm.jaccard_join import jaccard_join
 from walkbatch.llm.language_id import predict_languages, train_language_model
+from walkbatch.llm.line_dedup import dedup_lines
 from walkbatch.llm.mixing import mix_sources
 from walkbatch.llm.personal_data import find_personal_data, personal_data_digest
 from walkbatch.llm.repeated_bytes import remove_repeated_bytes
@@ -53,6 +55,27 @@ def op2_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return filter_urls(pages, URL_RULES, train_url_model(label_by_words(pages, BAD_WORDS)))
 
 
+def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return find_contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+OP3_SQL = rf"""
+WITH i AS (SELECT item_id, {WORDS % A_Z} AS w FROM benchmark), d AS (SELECT doc_id, {WORDS % A_Z} AS w FROM documents),
+ig AS (SELECT item_id, len(w) AS length, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')]
+       ELSE list_transform(range(1, len(w) - 3), lambda k: array_to_string(w[k:k+4], ' ')) END) AS g FROM i),
+ic AS (SELECT item_id, length, g, count(*) AS c FROM ig GROUP BY ALL), it AS (SELECT item_id, length, sum(c) AS total FROM ic GROUP BY ALL),
+dg AS (SELECT doc_id, n, u.at - 1 AS at, u.g FROM (SELECT doc_id, len(w) AS n, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [{{'at': 1, 'g': array_to_string(w, ' ')}}]
+       ELSE list_transform(range(1, len(w) - 3), lambda k: {{'at': k, 'g': array_to_string(w[k:k+4], ' ')}}) END) AS u FROM d)),
+h AS (SELECT DISTINCT doc_id, length, least(at, n - least(length, n)) AS start, greatest(least(length, n) - 4, 1) AS count
+      FROM dg JOIN (SELECT DISTINCT g, length FROM ic) USING (g)),
+wc AS (SELECT h.doc_id, h.length, h.start, h.count, dg.g, count(*) AS c FROM h JOIN dg ON dg.doc_id = h.doc_id AND dg.at >= h.start AND dg.at < h.start + h.count GROUP BY ALL),
+m AS (SELECT wc.doc_id, wc.start, wc.count, ic.item_id, ic.length, sum(least(wc.c, ic.c)) AS common FROM wc JOIN ic ON ic.length = wc.length AND ic.g = wc.g GROUP BY ALL),
+s AS (SELECT doc_id, item_id, start, common / (m.count + it.total - common)::DOUBLE AS similarity FROM m JOIN it USING (item_id, length)
+      WHERE 100 * common >= 80 * (m.count + it.total - common))
+SELECT doc_id, item_id, count(*)::BIGINT AS windows, arg_max(start, (similarity, -start))::BIGINT AS start, max(similarity)::DOUBLE AS similarity FROM s GROUP BY 1, 2
+"""
+
+
 def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return personal_data_digest(find_personal_data(table(spark, sf_dir, "documents")))
 
@@ -86,6 +109,11 @@ SELECT vec_id, (SELECT count(*) FROM l WHERE l.a = vec_id)::BIGINT AS n_links, c
 """
 
 
+def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    kept = dedup_lines(table(spark, sf_dir, "documents"))
+    return kept.select("doc_id", "n_lines", "n_removed", "n_chunks", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("kept_sha256"))
+
+
 def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix_sources(table(spark, sf_dir, "documents"), weights=(5, 2, 1), most_epochs=3).drop("source")
 
@@ -114,11 +142,13 @@ def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ngram_jaccard_join": op1_ngram_jaccard_join,
     "op2_url_filters": op2_url_filters,
+    "op3_decontamination": op3_decontamination,
     "op4_pii": op4_pii,
     "op5_language_id": op5_language_id,
     "op6_token_output": op6_token_output,
     "op7_embedding_dedup": op7_embedding_dedup,
+    "op8_line_dedup": op8_line_dedup,
     "op9_mixing": op9_mixing,
     "op10_suffix_dedup": op10_suffix_dedup,
 }
-ORACLES: dict[str, str] = {"op1_ngram_jaccard_join": OP1_SQL, "op7_embedding_dedup": OP7_SQL, "op9_mixing": OP9_SQL}
+ORACLES: dict[str, str] = {"op1_ngram_jaccard_join": OP1_SQL, "op3_decontamination": OP3_SQL, "op7_embedding_dedup": OP7_SQL, "op9_mixing": OP9_SQL}

@@ -10,7 +10,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_SCRATCH: list[str] = []
+SCRATCH: list[str] = []
 
 M1, M2, M3 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -26,7 +26,7 @@ def shared_dir(spark: SparkSession) -> str:
 
 def new_scratch(spark: SparkSession) -> str:
     path = f"{shared_dir(spark)}/walkbatch-{uuid.uuid4().hex}"
-    _SCRATCH.append(path)
+    SCRATCH.append(path)
     return path
 
 
@@ -38,11 +38,11 @@ def materialise(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def purge_scratch(spark: SparkSession) -> None:
-    """Delete the scratch tables made so far. Only for callers who have written out the results that read them."""
+def purge_scratch(spark: SparkSession, paths: list[str]) -> None:
+    """Delete scratch tables. Only for callers who have written out the results that read them."""
     jvm = spark.sparkContext._jvm
-    while _SCRATCH:
-        path = jvm.org.apache.hadoop.fs.Path(_SCRATCH.pop())
+    for at in paths:
+        path = jvm.org.apache.hadoop.fs.Path(at)
         path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
@@ -123,25 +123,6 @@ def forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return nodes[root[other]], nodes[other]
 
 
-def forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Links (a, b) as (root, node): one row for each node that isn't the smallest of its component."""
-    nodes, ends = np.unique(np.concatenate((a, b)), return_inverse=True)
-    x, y = ends[: len(a)], ends[len(a) :]
-    root = np.arange(len(nodes))
-    while True:
-        before = root.copy()
-        low = np.minimum(root[x], root[y])
-        np.minimum.at(root, x, low)
-        np.minimum.at(root, y, low)
-        np.minimum.at(root, before[x], low)
-        np.minimum.at(root, before[y], low)
-        root = root[root]
-        if (root == before).all():
-            break
-    other = root != np.arange(len(nodes))
-    return nodes[root[other]], nodes[other]
-
-
 def connected_components(edges: DataFrame) -> DataFrame:
     """(node, label) for each node of edges(a, b): the smallest node that can be reached.
 
