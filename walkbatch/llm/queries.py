@@ -64,11 +64,11 @@ WITH i AS (SELECT item_id, {WORDS % A_Z} AS w FROM benchmark), d AS (SELECT doc_
 ig AS (SELECT item_id, len(w) AS length, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')]
        ELSE list_transform(range(1, len(w) - 3), lambda k: array_to_string(w[k:k+4], ' ')) END) AS g FROM i),
 ic AS (SELECT item_id, length, g, count(*) AS c FROM ig GROUP BY ALL), it AS (SELECT item_id, length, sum(c) AS total FROM ic GROUP BY ALL),
-dg AS (SELECT doc_id, n, u.at - 1 AS at, u.g FROM (SELECT doc_id, len(w) AS n, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [{{'at': 1, 'g': array_to_string(w, ' ')}}]
-       ELSE list_transform(range(1, len(w) - 3), lambda k: {{'at': k, 'g': array_to_string(w[k:k+4], ' ')}}) END) AS u FROM d)),
-h AS (SELECT DISTINCT doc_id, length, least(at, n - least(length, n)) AS start, greatest(least(length, n) - 4, 1) AS count
+dg AS (SELECT doc_id, n, u.pos - 1 AS pos, u.g FROM (SELECT doc_id, len(w) AS n, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [{{'pos': 1, 'g': array_to_string(w, ' ')}}]
+       ELSE list_transform(range(1, len(w) - 3), lambda k: {{'pos': k, 'g': array_to_string(w[k:k+4], ' ')}}) END) AS u FROM d)),
+h AS (SELECT DISTINCT doc_id, length, least(pos, n - least(length, n)) AS start, greatest(least(length, n) - 4, 1) AS count
       FROM dg JOIN (SELECT DISTINCT g, length FROM ic) USING (g)),
-wc AS (SELECT h.doc_id, h.length, h.start, h.count, dg.g, count(*) AS c FROM h JOIN dg ON dg.doc_id = h.doc_id AND dg.at >= h.start AND dg.at < h.start + h.count GROUP BY ALL),
+wc AS (SELECT h.doc_id, h.length, h.start, h.count, dg.g, count(*) AS c FROM h JOIN dg ON dg.doc_id = h.doc_id AND dg.pos >= h.start AND dg.pos < h.start + h.count GROUP BY ALL),
 m AS (SELECT wc.doc_id, wc.start, wc.count, ic.item_id, ic.length, sum(least(wc.c, ic.c)) AS common FROM wc JOIN ic ON ic.length = wc.length AND ic.g = wc.g GROUP BY ALL),
 s AS (SELECT doc_id, item_id, start, common / (m.count + it.total - common)::DOUBLE AS similarity FROM m JOIN it USING (item_id, length)
       WHERE 100 * common >= 80 * (m.count + it.total - common))
