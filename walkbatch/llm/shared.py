@@ -126,22 +126,26 @@ def forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 def connected_components(edges: DataFrame) -> DataFrame:
     """(node, label) for each node of edges(a, b): the smallest node that can be reached.
 
-    Labels fall to the smallest label among neighbours, then jump to the label of their label, until nothing changes; the
-    rounds grow with the logarithm of a component's diameter. Only grouped minima and joins; each round is a table in the
-    shared folder.
+    Each round points every node to its smallest neighbour, follows the pointers once more and contracts the graph to where
+    they lead, so edges and nodes shrink from round to round; labels then go back through the rounds. Only grouped minima and
+    joins; what a round makes is a table in the shared folder.
     """
-    both = edges.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    both = materialise(both)
-    both = both.unionAll(both.select(F.col("b").alias("a"), F.col("a").alias("b")))
-    labels = materialise(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("node"), F.least("a", "m").alias("label")))
-    while True:
-        seen = both.join(labels.select(F.col("node").alias("b"), "label"), "b").groupBy("a").agg(F.min("label").alias("m"))
-        fallen = labels.join(seen.withColumnRenamed("a", "node"), "node").select("node", F.col("label").alias("was"), F.least("label", "m").alias("l"))
-        target = labels.select(F.col("node").alias("l"), F.col("label").alias("far"))
-        after = materialise(fallen.join(target, "l", "left").select("node", "was", F.least("l", "far").alias("label")))
-        labels = after.select("node", "label")
-        if after.where("was <> label").isEmpty():
-            return labels
+    ends = F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")
+    edges = materialise(edges.where("a <> b").select(*ends).distinct())
+    rounds: list[DataFrame] = []
+    while not rounds or not edges.isEmpty():
+        both = edges.unionAll(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        near = materialise(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("node"), F.least("a", "m").alias("to")))
+        up = near.select(F.col("node").alias("to"), F.col("to").alias("far"))
+        near = materialise(near.join(up, "to").select("node", F.col("far").alias("to")))
+        rounds.append(near)
+        at = edges.join(near.select(F.col("node").alias("a"), F.col("to").alias("x")), "a").select("x", "b")
+        at = at.join(near.select(F.col("node").alias("b"), F.col("to").alias("y")), "b").where("x <> y")
+        edges = materialise(at.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct())
+    labels = rounds.pop().withColumnRenamed("to", "label")
+    for near in reversed(rounds):
+        labels = near.join(labels.withColumnRenamed("node", "to"), "to", "left").select("node", F.coalesce("label", "to").alias("label"))
+    return materialise(labels)
 
 
 def ascii_lower(c: Column) -> Column:
