@@ -2,11 +2,12 @@
 
 A string of `length` bytes that starts in two places has the same lowest gram hash in both, so it is enough to look around
 such anchors: positions whose hash is the lowest of some run of grams that one string spans. An anchor's hull is all that
-strings around it can cover. Hulls that occur twice are removed whole. For anchors that recur in different hulls, the hulls
-are the documents of a collection: column by column from the right, one symbol of each is inserted, the order of all suffixes
-and the common prefixes of neighbours are updated, and a suffix whose common prefix reaches `length` begins a repeated string.
-Anchors with many hulls are first divided by what they share around ranges of starts, down to single starts, where equal
-bytes decide; so no task gathers an unbounded group.
+strings around it can cover. Hulls that occur twice are removed whole. Where an anchor recurs in different hulls, their
+starts are dealt into a few ranges, and hulls that share what all strings of a range have in common form a group. A group's
+hulls are the documents of a collection: column by column from the right, one symbol of each is inserted, the order of all
+suffixes and the common prefixes of neighbours are updated, and a suffix whose common prefix reaches `length` begins a
+repeated string. Large groups are first divided into narrower ranges, down to single starts, where equal bytes decide; so no
+task gathers an unbounded group.
 """
 
 from __future__ import annotations
@@ -20,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from walkbatch.llm.shared import materialise, mix64, shuffle_partitions
+from walkbatch.llm.shared import materialise, mix64, release, shuffle_partitions
 
 BASE = np.uint64(0x5851F42D4C957F2D)
 INVERSE = np.uint64(pow(int(BASE), -1, 1 << 64))
@@ -32,12 +33,18 @@ class Shape:
     """length: bytes of a string; gram: bytes of an anchor. Starts lie up to length - gram before their anchor."""
 
     length: int = 400
-    gram: int = 100
+    gram: int = 200
+    ranges: int = 4
 
     @property
     def back(self) -> int:
         return self.length - self.gram
 
+    def bounds(self) -> list[tuple[int, int]]:
+        """First and last start of each range, counted from `back` before the anchor."""
+        step = -(-(self.back + 1) // self.ranges)
+        return [(x, min(self.back, x + step - 1)) for x in range(0, self.back + 1, step)]
+
     @property
     def width(self) -> int:
         return self.back + self.length
@@ -66,23 +73,33 @@ def sliding(x: np.ndarray, w: int, best: np.ufunc) -> np.ndarray:
     return best(tail[: n - w + 1], head[w - 1 : n])
 
 
+class Sums:
+    """Prefix sums of a text that give the hash of any of its parts."""
+
+    def __init__(self, b: np.ndarray, powers: Powers) -> None:
+        up, self.down = powers.to(len(b) + 1)
+        self.sums = np.concatenate((np.zeros(1, np.uint64), np.cumsum((b.astype(np.uint64) + np.uint64(1)) * up[: len(b)], dtype=np.uint64)))
+
+    def hash(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        return mix64((self.sums[end] - self.sums[start]) * self.down[start])
+
+
 def anchors(b: np.ndarray, shape: Shape, powers: Powers) -> tuple[np.ndarray, ...]:
-    """(gram hash, hull hash, place, bytes of the hull before it, and from it) of each anchor of a text."""
-    n = len(b)
-    up, down = powers.to(n + 1)
-    sums = np.concatenate((np.zeros(1, np.uint64), np.cumsum((b.astype(np.uint64) + np.uint64(1)) * up[:n], dtype=np.uint64)))
-    grams = mix64((sums[shape.gram :] - sums[: n - shape.gram + 1]) * down[: n - shape.gram + 1])
+    """(gram hash, hull hash, place, bytes of the hull from it on) of each anchor of a text."""
+    n, sums = len(b), Sums(b, powers)
+    at = np.arange(n - shape.gram + 1)
+    grams = sums.hash(at, at + shape.gram)
     runs = shape.back + 1
     low = sliding(grams, runs, np.minimum)
     reach = sliding(np.concatenate((np.zeros(runs - 1, np.uint64), low, np.zeros(runs - 1, np.uint64))), runs, np.maximum)
     at = np.flatnonzero(reach == grams)
     start, end = np.maximum(at - shape.back, 0), np.minimum(at + shape.length, n)
-    hull = mix64((sums[end] - sums[start]) * down[start] + (at - start).astype(np.uint64) * BASE + (end - at).astype(np.uint64))
-    return grams[at].view(np.int64), hull.view(np.int64), at, at - start, end - at
+    hull = mix64(sums.hash(start, end) + (at - start).astype(np.uint64) * BASE + (end - at).astype(np.uint64))
+    return grams[at].view(np.int64), hull.view(np.int64), at.astype(np.int32), (end - at).astype(np.int32)
 
 
 def _find_anchors(shape: Shape):
-    names = ["doc", "row", "anchor", "hull", "at", "before", "after"]
+    names = ["doc", "row", "anchor", "hull", "at", "after"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         powers = Powers()
@@ -90,42 +107,65 @@ def _find_anchors(shape: Shape):
             docs, rows = (batch.column(k).to_numpy(zero_copy_only=False) for k in (0, 1))
             found, which = [], []
             for i, text in enumerate(batch.column(2)):
-                b = np.frombuffer(text.as_buffer(), np.uint8) if text.is_valid else np.empty(0, np.uint8)
+                b = np.frombuffer(text.as_buffer(), np.uint8)
                 if len(b) >= shape.length:
                     found.append(anchors(b, shape, powers))
                     which.append(i)
             if found:
                 index = np.repeat(which, [len(f[0]) for f in found])
-                columns = [np.concatenate([f[k] for f in found]) for k in range(5)]
+                columns = [np.concatenate([f[k] for f in found]) for k in range(4)]
                 yield pa.RecordBatch.from_arrays([pa.array(docs[index]), pa.array(rows[index]), *map(pa.array, columns)], names=names)
 
     return run
 
 
 def _cut_hulls(shape: Shape):
-    """Rows (doc, row, text, array of wanted hulls) to one row for each hull with its bytes, padded to the full width."""
-    names = ["anchor", "doc", "row", "at", "copies", "variants", "before", "after", "bytes"]
+    """Rows (doc, row, text, wanted) to one row for each wanted hull: its bytes, and for each range of starts two hashes.
+
+    `parts` are of what all strings of the range share, `fulls` of all that they cover; 0 where the hull has none of them.
+    """
+    names = ["doc", "row", "at", "after", "copies", "bytes", "parts", "fulls"]
+    kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int64())]
+
+    def batch_of(out: list[list]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], names=names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        powers = Powers()
+        out: list[list] = [[] for _ in names]
         for batch in batches:
-            out: list[list] = [[] for _ in names]
-            for doc, row, text, wanted in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), batch.column(3).to_pylist(), strict=True):
+            wanted = batch.column(3)
+            fields, offsets = wanted.flatten(), wanted.offsets.to_numpy() - wanted.offsets[0].as_py()
+            anchor, at, after, copies = (fields.field(k).to_numpy() for k in range(4))
+            for i, text in enumerate(batch.column(2)):
+                doc, row = batch.column(0)[i].as_py(), batch.column(1)[i].as_py()
                 data = text.as_buffer().to_pybytes()
-                for w in wanted:
-                    a = w["at"]
-                    values = (w["anchor"], doc, row, a, w["copies"], w["variants"], w["before"], w["after"], data[a - w["before"] : a + w["after"]])
-                    for column, v in zip(out, values, strict=True):
-                        column.append(v)
+                sums, w = Sums(np.frombuffer(data, np.uint8), powers), slice(offsets[i], offsets[i + 1])
+                a, end = at[w].astype(np.int64), at[w] + after[w].astype(np.int64)
+                start = np.maximum(a - shape.back, 0)
+                parts, fulls = [], []
+                for k, (x, y) in enumerate(shape.bounds()):
+                    base = a - shape.back
+                    has = (base + y >= start) & (base + x + shape.length <= end)
+                    s, e = np.where(has, base + y, 0), np.where(has, base + x + shape.length, 0)
+                    tag = anchor[w].astype(np.uint64) * BASE + np.uint64(k + 1)
+                    parts.append(np.where(has, mix64(sums.hash(s, e) + tag) | np.uint64(1), np.uint64(0)))
+                    s, e = np.where(has, np.maximum(base + x, start), 0), np.where(has, np.minimum(base + y + shape.length, end), 0)
+                    tag = (a - s).astype(np.uint64) * BASE + (e - a).astype(np.uint64)
+                    fulls.append(np.where(has, mix64(sums.hash(s, e) + tag), np.uint64(0)))
+                cells = [np.column_stack(c).view(np.int64).tolist() for c in (parts, fulls)]
+                values = ([doc] * len(a), [row] * len(a), at[w].tolist(), after[w].tolist(), copies[w].tolist(), [data[x:y] for x, y in zip(start.tolist(), end.tolist(), strict=True)], *cells)
+                for column, v in zip(out, values, strict=True):
+                    column.extend(v)
                 if len(out[0]) >= 4096:
-                    yield _hulls(out, names)
+                    yield batch_of(out)
                     out = [[] for _ in names]
-            if out[0]:
-                yield _hulls(out, names)
+        yield batch_of(out)
 
     return run
 
 
-def _hulls(out: list[list], names: list[str]) -> pa.RecordBatch:
+def _rows(out: list[list], names: list[str]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, pa.binary() if n == "bytes" else pa.int64()) for c, n in zip(out, names, strict=True)], names=names)
 
 
@@ -146,7 +186,7 @@ def _divide(shape: Shape, fan: int = 4):
                         key = xxhash.xxh3_64_intdigest(core, seed=(part ^ x * 1000003 ^ y) & 0xFFFFFFFFFFFFFFFF) - (1 << 63)
                         for column, v in zip(out, (key, x, y, doc, row, at, copies, before, after, data), strict=True):
                             column.append(v)
-            yield _hulls(out, names)
+            yield _rows(out, names)
 
     return run
 
@@ -254,22 +294,44 @@ def remove_repeated_bytes(docs: DataFrame, shape: Shape = Shape(), bound: int =
     parts = shuffle_partitions(spark)
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     texts = texts.select("doc_id", "text", F.coalesce("doc_id", F.lit(-1)).alias("doc"), F.xxhash64("text").alias("row"))
-    found = materialise(texts.where(F.octet_length("text") >= shape.length).select("doc", "row", "text").mapInArrow(_find_anchors(shape), "doc long, row long, anchor long, hull long, at long, before long, after long"))
-    hulls = found.groupBy("anchor", "hull").agg(F.count("*").alias("copies"))
-    totals = hulls.groupBy("anchor").agg(F.sum("copies").alias("total"), F.count("*").alias("variants")).where("total > 1").drop("total")
-    repeated = hulls.join(totals, "anchor")
-    places = materialise(found.join(repeated, ["anchor", "hull"]))
-    whole = places.where("copies > 1").select("doc", "row", (F.col("at") - F.col("before")).alias("start"), (F.col("at") + F.col("after")).alias("end"))
-
-    wanted = places.where("variants > 1").dropDuplicates(["anchor", "hull"])
-    wanted = wanted.groupBy("doc", "row").agg(F.collect_list(F.struct("anchor", "at", "copies", "variants", "before", "after")).alias("wanted"))
-    # Repeated rows share doc and row; one of them is enough to cut hulls from.
-    cut = texts.select("doc", "row", "text").join(wanted, ["doc", "row"])
-    cut = cut.mapInArrow(_cut_hulls(shape), "anchor long, doc long, row long, at long, copies long, variants long, before long, after long, bytes binary")
-    cut = materialise(cut.select(F.col("anchor").alias("part"), F.lit(0).cast("long").alias("first"), F.lit(shape.back).cast("long").alias("last"), "doc", "row", "at", "copies", "before", "after", "bytes", "variants"))
-    item = "part long, first long, last long, doc long, row long, at long, copies long, before long, after long, bytes binary"
-    small, large = [cut.where(F.col("variants") <= bound).drop("variants")], cut.where(F.col("variants") > bound).drop("variants")
-    spans = [whole]
+    start = F.greatest(F.col("at") - shape.back, F.lit(0))
+
+    found = materialise(texts.where(F.octet_length("text") >= shape.length).select("doc", "row", "text").mapInArrow(_find_anchors(shape), "doc long, row long, anchor long, hull long, at int, after int"))
+    again = found.groupBy("anchor").agg(F.count("*").alias("total")).where("total > 1").select("anchor")
+    places = materialise(found.join(again, "anchor"))
+    release(spark)
+    hulls = places.groupBy("anchor", "hull").agg(F.count("*").alias("copies"))
+    variants = hulls.groupBy("anchor").agg(F.count("*").alias("variants"))
+    placed = materialise(places.join(hulls.join(variants, "anchor"), ["anchor", "hull"]))
+    release(spark)
+    spans = [placed.where("copies > 1").select("doc", "row", start.alias("start"), (F.col("at") + F.col("after")).alias("end"))]
+
+    wanted = placed.where("variants > 1").dropDuplicates(["anchor", "hull"]).groupBy("doc", "row").agg(F.collect_list(F.struct("anchor", "at", "after", "copies")).alias("wanted"))
+    # Repeated rows share doc and row, and every hull of theirs has copies; as partners of others they are as good twice.
+    cut = texts.select("doc", "row", "text").join(wanted, ["doc", "row"]).mapInArrow(_cut_hulls(shape), "doc long, row long, at int, after int, copies long, bytes binary, parts array<long>, fulls array<long>")
+    cut = materialise(cut)
+    release(spark)
+    edges = F.array(*(F.struct(F.lit(x).alias("first"), F.lit(y).alias("last")) for x, y in shape.bounds()))
+    items = cut.select("doc", "row", "at", "after", "copies", F.inline(F.arrays_zip(F.col("parts").alias("part"), F.col("fulls").alias("full"), edges.alias("edge")))).where("part <> 0")
+    items = items.select("doc", "row", "at", "after", "copies", "part", "full", F.col("edge.first").alias("first"), F.col("edge.last").alias("last"))
+    classes = items.groupBy("part", "full").agg(F.count("*").alias("same"), F.max("copies").alias("most"))
+    needed = F.max((F.col("same") == 1) & (F.col("most") == 1)).alias("needed")
+    groups = classes.groupBy("part").agg(F.count("*").alias("members"), F.sum("same").alias("all"), needed).where(F.col("all") > 1)
+    items = materialise(items.join(classes.join(groups, "part"), ["part", "full"]))
+    release(spark)
+    base = F.col("at") - shape.back
+    reach = F.greatest(base + F.col("first"), start).alias("start"), F.least(base + F.col("last") + shape.length, F.col("at") + F.col("after")).alias("end")
+    spans.append(items.where("same > 1 and copies = 1").select("doc", "row", *reach))
+
+    # One hull of each class goes on; those that are not resolved yet have copies 1 there, their partners 2.
+    open_ = items.where("members > 1 and needed").dropDuplicates(["part", "full"])
+    open_ = open_.withColumn("copies", F.when((F.col("same") == 1) & (F.col("copies") == 1), 1).otherwise(2))
+    open_ = open_.select("part", "first", "last", "doc", "row", "at", "copies", "members").join(cut.select("doc", "row", "at", "after", "bytes"), ["doc", "row", "at"])
+    names = ["part", "first", "last", "doc", "row", "at", "copies", "before", "after"]
+    open_ = materialise(open_.withColumn("before", F.least(F.col("at"), F.lit(shape.back))).select(*(F.col(n).cast("long").alias(n) for n in names), "bytes", "members"))
+    release(spark)
+    item = ", ".join(f"{n} long" for n in names) + ", bytes binary"
+    small, large = [open_.where(F.col("members") <= bound).drop("members")], open_.where(F.col("members") > bound).drop("members")
     while not large.isEmpty():
         split = materialise(large.mapInArrow(_divide(shape), item))
         sizes = split.groupBy("part").agg(F.count("*").alias("members")).where("members > 1")
@@ -287,6 +349,7 @@ def remove_repeated_bytes(docs: DataFrame, shape: Shape = Shape(), bound: int =
     everything = spans[0]
     for more in spans[1:]:
         everything = everything.unionByName(more)
-    by_row = everything.groupBy("doc", "row").agg(F.collect_set(F.struct("start", "end")).alias("spans"))
+    by_row = materialise(everything.groupBy("doc", "row").agg(F.collect_set(F.struct(F.col("start").cast("long").alias("start"), F.col("end").cast("long").alias("end"))).alias("spans")))
+    release(spark)
     kept = texts.join(by_row, ["doc", "row"], "left").select("doc_id", "text", "spans")
     return kept.mapInArrow(_remove, "doc_id long, n_bytes long, n_removed long, n_spans long, spans array<struct<start:long,end:long>>, kept binary")
