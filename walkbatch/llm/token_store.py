@@ -130,38 +130,77 @@ def load_tokenizer(path: str):
 class Encoder:
     """Token ids of whole texts as bytes, with the ids of pieces remembered.
 
-    A byte-level pre-tokenizer always begins a token at a single space between two characters that aren't space, and what
-    it does with the text on either side does not depend on the other. So a text is cut there, and only pieces not seen
-    before go to the library, each with its space.
+    A byte-level pre-tokenizer always begins a token at a single space between two characters that aren't space, and ends one
+    where letters end; what it does with the text on either side does not depend on the other. So a text is cut at such
+    spaces, an unknown piece after its letters, and only words not seen before go to the library, many in one string: with
+    their spaces they are cut apart in the same way, and a token that begins with a space begins a word.
     """
 
     BOUNDARY = re.compile(r"(?<=\S) (?=\S)")
+    UNEVEN = re.compile(r"\s\s|^\s|\s$")
+    LETTERS = re.compile(r"([^\W\d_]+)([^\w\s].*)", re.DOTALL)
 
-    def __init__(self, path: str, width: int, bound: int = 1 << 18) -> None:
+    def __init__(self, path: str, width: int, bound: int = 1 << 20) -> None:
         self.tokenizer, self.dtype, self.bound = load_tokenizer(path), np.dtype(f"<u{width}"), bound
-        self.first: dict[str, bytes] = {}
-        self.later: dict[str, bytes] = {}
-
-    def _learn(self, known: dict[str, bytes], pieces: set[str], lead: str) -> None:
-        if len(known) + len(pieces) > self.bound:
-            known.clear()
-        new = [p for p in pieces if p not in known]
-        for low in range(0, len(new), 4096):
-            part = new[low : low + 4096]
-            for p, e in zip(part, self.tokenizer.encode_batch([lead + p for p in part], add_special_tokens=False), strict=True):
-                known[p] = np.array(e.ids, self.dtype).tobytes()
-
-    def encode(self, text: str) -> bytes:
-        if not text:
-            return b""
-        head, *rest = self.BOUNDARY.split(text)
-        if head not in self.first:
-            self._learn(self.first, {head}, "")
-        try:
-            return self.first[head] + b"".join(map(self.later.__getitem__, rest))
-        except KeyError:
-            self._learn(self.later, set(rest), " ")
-            return self.first[head] + b"".join(map(self.later.__getitem__, rest))
+        size = self.tokenizer.get_vocab_size()
+        self.begins = np.array([(self.tokenizer.id_to_token(i) or "").startswith("\u0120") for i in range(size)])
+        self.plain: dict[str, bytes] = {}
+        self.spaced: dict[str, bytes] = {}
+
+    def _cut(self, text: str) -> list[str]:
+        """Cut at single spaces; plainly where no two white-space characters meet."""
+        return self.BOUNDARY.split(text) if self.UNEVEN.search(text) else text.split(" ")
+
+    def _ids(self, texts: list[str]) -> list[np.ndarray]:
+        return [np.array(e.ids, self.dtype) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _learn_plain(self, pieces: set[str]) -> None:
+        new = [p for p in pieces if p not in self.plain]
+        self.plain.update(zip(new, (x.tobytes() for x in self._ids(new)), strict=True))
+
+    def _learn_spaced(self, pieces: set[str]) -> None:
+        words, alone, parts = set(), [], []
+        for p in pieces:
+            if m := self.LETTERS.fullmatch(p):
+                parts.append((p, m[1], m[2]))
+                if m[1] not in self.spaced:
+                    words.add(m[1])
+            elif " " in p:
+                alone.append(p)
+            else:
+                words.add(p)
+        words = list(words)
+        chunks = [words[i : i + 256] for i in range(0, len(words), 256)]
+        for chunk, ids in zip(chunks, self._ids(["".join(" " + w for w in c) for c in chunks]), strict=True):
+            at = np.flatnonzero(self.begins[ids]).tolist()
+            if len(at) != len(chunk):
+                alone += chunk
+                continue
+            for w, x, y in zip(chunk, at, [*at[1:], len(ids)], strict=True):
+                self.spaced[w] = ids[x:y].tobytes()
+        self.spaced.update(zip(alone, (x.tobytes() for x in self._ids([" " + p for p in alone])), strict=True))
+        self._learn_plain({tail for _, _, tail in parts})
+        for p, word, tail in parts:
+            self.spaced[p] = self.spaced[word] + self.plain[tail]
+
+    def encode_batch(self, texts: list[str | None]) -> list[bytes]:
+        """Ids of each text; null is empty. What is remembered is bounded between calls."""
+        if len(self.spaced) + len(self.plain) > self.bound:
+            self.spaced.clear()
+            self.plain.clear()
+        cut = [self._cut(t) if t else None for t in texts]
+        self._learn_plain({c[0] for c in cut if c})
+        new = {p for c in cut if c for p in c[1:] if p not in self.spaced}
+        if new:
+            self._learn_spaced(new)
+        get = self.spaced.__getitem__
+        return [self.plain[c[0]] + b"".join(map(get, c[1:])) if c else b"" for c in cut]
+
+
+@lru_cache(maxsize=1)
+def worker_encoder(path: str, width: int) -> Encoder:
+    """One for all tasks of a Python worker, so words stay known."""
+    return Encoder(path, width)
 
 
 def _encode(path: str, end_id: int, width: int):
@@ -170,7 +209,7 @@ def _encode(path: str, end_id: int, width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        encoder, end = Encoder(path, width), np.array([end_id], f"<u{width}").tobytes()
+        encoder, end = worker_encoder(path, width), np.array([end_id], f"<u{width}").tobytes()
         part, seq = TaskContext.get().partitionId(), 0
         docs, lengths, chunks, size = [], [], [], 0
 
@@ -180,16 +219,17 @@ def _encode(path: str, end_id: int, width: int):
             return pa.RecordBatch.from_pydict(row, schema=pa.schema([("part", pa.int32()), ("seq", pa.int32()), ("n_docs", pa.int64()), ("n_ids", pa.int64()), ("data", pa.binary())]))
 
         for batch in batches:
-            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                ids = encoder.encode(text.as_py() or "") + end
-                docs.append(doc)
-                lengths.append(len(ids) // width)
-                chunks.append(ids)
-                size += len(ids)
-                if size >= SHARD_BYTES:
-                    yield flush()
-                    seq += 1
-                    docs, lengths, chunks, size = [], [], [], 0
+            for low in range(0, len(batch), 256):
+                part_of = batch.slice(low, 256)
+                for doc, ids in zip(part_of.column(0).to_pylist(), encoder.encode_batch(part_of.column(1).to_pylist()), strict=True):
+                    docs.append(doc)
+                    lengths.append(len(ids) // width + 1)
+                    chunks.append(ids + end)
+                    size += len(ids) + width
+                    if size >= SHARD_BYTES:
+                        yield flush()
+                        seq += 1
+                        docs, lengths, chunks, size = [], [], [], 0
         if docs:
             yield flush()
 
