@@ -125,14 +125,14 @@ def _with_policies(og: OrderedGraph, target: int, shifts: tuple[int, ...], densi
 def plan_uniform(og: OrderedGraph, policy: str, parts: int = WEIGHT_LIMIT, density: int = 1000, target: int = 128) -> WalkPlan:
     """Equal partitions, at most `parts`, all of one policy."""
     top = group_shift(og.n_vertices, target)
-    bits = next(b for b in range(top + 1) if -(-og.n_vertices // (1 << b)) <= parts)
+    bits = next((b for b in range(top) if -(-og.n_vertices // (1 << b)) <= parts), top)
     return _with_policies(og, target, (bits,) * -(-og.n_vertices // (1 << top)), density, 0, 0, force=policy)
 
 
 def plan_manual(og: OrderedGraph, degree_cut: int = 64, density_cut: int = 250, parts: int = WEIGHT_LIMIT, density: int = 1000, target: int = 128) -> WalkPlan:
     """Equal partitions; pre-sampling at high degree or low density."""
     top = group_shift(og.n_vertices, target)
-    bits = next(b for b in range(top + 1) if -(-og.n_vertices // (1 << b)) <= parts)
+    bits = next((b for b in range(top) if -(-og.n_vertices // (1 << b)) <= parts), top)
     return _with_policies(og, target, (bits,) * -(-og.n_vertices // (1 << top)), density, 0, 0, manual=(degree_cut, density_cut))
 
 

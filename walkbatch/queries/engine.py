@@ -171,9 +171,9 @@ add("mckp_dp_costs", on(SMALL, _dp), f"{_dp_sql} SELECT min(cost)::BIGINT AS cos
 _brute_dp = mckp.mckp_sql("(SELECT * FROM classes WHERE class < 4)", 40)
 add("mckp_bruteforce", on(SMALL, _brute), f"WITH RECURSIVE {_items}, {_class}, {_brute_dp} SELECT min(cost)::BIGINT AS brute, min(cost)::BIGINT AS dp FROM dp WHERE class = 3")
 add("plan_auto", on(SMALL, lambda og: _plan_row(planner.plan_auto(og, _density, 64, 0, _target), og).select("cost_ps")), f"{_dp_sql} SELECT min(cost)::BIGINT AS cost_ps FROM dp WHERE class = (SELECT max(class) FROM classes)")
-add("plan_uniform_ps", on(MAIN, lambda og: _plan_row(planner.plan_uniform(og, "PS", 64), og)), with_graph(MAIN, planner.equal_plan_sql(64, "PS")))
-add("plan_uniform_ds", on(MAIN, lambda og: _plan_row(planner.plan_uniform(og, "DS", 64), og)), with_graph(MAIN, planner.equal_plan_sql(64, "DS")))
-add("plan_manual", on(MAIN, lambda og: _plan_row(planner.plan_manual(og, 64, 250, 64), og)), with_graph(MAIN, planner.equal_plan_sql(64, "e // n >= 64")))
+add("plan_uniform_ps", on(MAIN, lambda og: _plan_row(planner.plan_uniform(og, "PS", 256), og)), with_graph(MAIN, planner.equal_plan_sql(256, "PS")))
+add("plan_uniform_ds", on(MAIN, lambda og: _plan_row(planner.plan_uniform(og, "DS", 256), og)), with_graph(MAIN, planner.equal_plan_sql(256, "DS")))
+add("plan_manual", on(MAIN, lambda og: _plan_row(planner.plan_manual(og, 64, 250, 256), og)), with_graph(MAIN, planner.equal_plan_sql(256, "e // n >= 64")))
 _fixed = planner.WalkPlan(0, (), ())
 
 

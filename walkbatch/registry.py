@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from walkbatch.queries import engine
+from walkbatch.queries import engine, relational, streaming
 
-QUERIES = dict(engine.QUERIES)
-ORACLES = dict(engine.ORACLES)
+QUERIES = engine.QUERIES | relational.QUERIES | streaming.QUERIES
+ORACLES = engine.ORACLES | relational.ORACLES | streaming.ORACLES
