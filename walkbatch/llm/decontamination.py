@@ -22,7 +22,7 @@ from walkbatch.llm.shared import ascii_lower, materialise
 
 BITS, BLOCKS = 64, 8
 
-#: Shingles of a benchmark that are broadcast at most, some 100 MB; a larger benchmark is joined by a shuffle.
+#: Shingles of a benchmark that are broadcast at most, some 100 MB; a larger benchmark takes several passes.
 BROADCAST_SHINGLES = 2_000_000
 
 
@@ -103,34 +103,35 @@ def find_contamination(docs: DataFrame, items: DataFrame, width: int = 5, num: i
     """
     item = shingled(items.select(F.col(item_col).alias("item_id"), F.col(item_text_col).alias("text")), width, "item_id")
     item = materialise(item.select("item_id", F.col("n").alias("length"), F.col("all").alias("target")))
-    lengths = item.select(F.explode(F.array_distinct("target")).alias("h"), "length").groupBy("h").agg(F.collect_set("length").alias("lengths"))
-
-    if (item.agg(F.sum(F.size("target"))).first()[0] or 0) <= BROADCAST_SHINGLES:
-        lengths = F.broadcast(lengths)
-
     texts = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    doc = shingled(texts, width, "doc_id")
-    hits = doc.select("doc_id", "row", "n", F.posexplode("all").alias("at", "h")).join(lengths, "h")
-    hits = materialise(hits.select("doc_id", "row", "n", "at", F.explode("lengths").alias("length")))
-
-    # count: shingles of a window; a window must share den * common >= num * (2 * count - common) of them, for equal counts.
+    passes = max(1, -(-(item.agg(F.sum(F.size("target"))).first()[0] or 0) // BROADCAST_SHINGLES))
+    found = None
+    for k in range(passes):
+        part = item if passes == 1 else item.where(F.pmod(F.xxhash64("item_id"), F.lit(passes)) == k)
+        more = _find(texts, part, width, num, den, radius)
+        found = more if found is None else found.unionByName(more)
+    return found
+
+
+def _find(texts: DataFrame, item: DataFrame, width: int, num: int, den: int, radius: int) -> DataFrame:
+    """The search for items whose shingles may be broadcast: one pass over the texts, which are never shuffled."""
+    lengths = F.broadcast(item.select(F.explode(F.array_distinct("target")).alias("h"), "length").groupBy("h").agg(F.collect_set("length").alias("lengths")))
+    # The shingles of a whole text stay a reference within the fused stage; only the windows of hits are written.
+    hits = shingled(texts, width, "doc_id").select("doc_id", "row", "n", "all", F.posexplode("all").alias("at", "h")).join(lengths, "h")
+    hits = hits.select("doc_id", "row", "n", "at", "all", F.explode("lengths").alias("length"))
     size = F.least("length", "n")
     count = F.greatest(size - (width - 1), F.lit(1))
     item_count = F.greatest(F.col("length") - (width - 1), F.lit(1))
+    hits = hits.select("doc_id", "row", "at", "length", "all", count.alias("count"), item_count.alias("item_count"), F.least(F.col("at"), F.col("n") - size).alias("start"))
+    hits = materialise(hits.select("doc_id", "row", "at", "length", "count", "item_count", "start", F.slice("all", F.col("start") + 1, F.col("count")).alias("window")))
+
+    # A window must share den * common >= num * (count + item_count - common) of its shingles.
     ahead = W.partitionBy("doc_id", "row", "length").orderBy("at")
-    hits = hits.select("*", size.alias("size"), count.alias("count"), item_count.alias("item_count"), F.least(F.col("at"), F.col("n") - size).alias("start"))
     hits = hits.select("*", F.collect_list("at").over(ahead.rangeBetween(0, 127)).alias("next"), F.collect_list("at").over(ahead.rangeBetween(-127, -1)).alias("last"))
     inside = F.size(F.filter(F.concat("next", "last"), lambda x: (x >= F.col("start")) & (x < F.col("start") + F.col("count"))))
     enough = (den + num) * inside >= num * (F.col("count") + F.col("item_count"))
-    starts = hits.where(enough | (F.col("count") > 127)).select("doc_id", "row", "length", "size", "count", "start").distinct()
-    starts = starts.groupBy("doc_id", "row").agg(F.collect_list(F.struct("length", "size", "count", "start")).alias("starts"))
-
-    keyed = texts.join(starts.select("doc_id").distinct().withColumnRenamed("doc_id", "d"), F.col("doc_id").eqNullSafe(F.col("d")), "left_semi")
-    keyed = shingled(keyed, width, "doc_id").dropDuplicates(["doc_id", "row"])
-    starts = starts.select(F.col("doc_id").alias("d"), F.col("row").alias("r"), "starts")
-    cut = keyed.join(starts, F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("row") == F.col("r"))).select("doc_id", "all", F.explode("starts").alias("s"))
-    window = cut.select("doc_id", "s.length", "s.start", F.slice("all", F.col("s.start") + 1, F.col("s.count")).alias("window"))
-    window = materialise(window.select("*", simhash(F.col("window")).alias("f")))
+    window = hits.where(enough | (F.col("count") > 127)).dropDuplicates(["doc_id", "row", "length", "start"])
+    window = materialise(window.select("doc_id", "length", "start", "window", simhash(F.col("window")).alias("f")))
 
     marked = item.select("item_id", "length", "target", simhash(F.col("target")).alias("g"))
     listed = F.array(*(F.struct(F.lit(i).alias("b"), block(F.col("g"), i).bitwiseXOR(F.lit(m).cast("long")).alias("v")) for i in range(BLOCKS) for m in near_masks(radius // BLOCKS)))
