@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from walkbatch.llm.shared import materialise, mix64, release, shuffle_partitions
+from walkbatch.llm.shared import drop, materialise, mix64, release, shuffle_partitions
 
 BASE = np.uint64(0x5851F42D4C957F2D)
 INVERSE = np.uint64(pow(int(BASE), -1, 1 << 64))
@@ -169,7 +169,7 @@ def _rows(out: list[list], names: list[str]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, pa.binary() if n == "bytes" else pa.int64()) for c, n in zip(out, names, strict=True)], names=names)
 
 
-def _divide(shape: Shape, fan: int = 4):
+def _divide(shape: Shape, fan: int = 2):
     """Each hull once for every part of its range of starts that it has strings in, with the hash of what all those share."""
     names = ["part", "first", "last", "doc", "row", "at", "copies", "before", "after", "bytes"]
 
@@ -282,7 +282,7 @@ def _remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(removed, pa.int64()), pa.array(counts, pa.int64()), pa.array(spans_out, span), pa.array(kept, pa.binary())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "spans", "kept"])
 
 
-def remove_repeated_bytes(docs: DataFrame, shape: Shape = Shape(), bound: int = 256, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def remove_repeated_bytes(docs: DataFrame, shape: Shape = Shape(), bound: int = 2048, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, spans and kept (binary) for each row.
 
     Every byte is removed that a string of shape.length bytes covers which also starts anywhere else, in the same text or
@@ -299,11 +299,11 @@ def remove_repeated_bytes(docs: DataFrame, shape: Shape = Shape(), bound: int =
     found = materialise(texts.where(F.octet_length("text") >= shape.length).select("doc", "row", "text").mapInArrow(_find_anchors(shape), "doc long, row long, anchor long, hull long, at int, after int"))
     again = found.groupBy("anchor").agg(F.count("*").alias("total")).where("total > 1").select("anchor")
     places = materialise(found.join(again, "anchor"))
-    release(spark)
+    drop(found)
     hulls = places.groupBy("anchor", "hull").agg(F.count("*").alias("copies"))
     variants = hulls.groupBy("anchor").agg(F.count("*").alias("variants"))
     placed = materialise(places.join(hulls.join(variants, "anchor"), ["anchor", "hull"]))
-    release(spark)
+    drop(places)
     spans = [placed.where("copies > 1").select("doc", "row", start.alias("start"), (F.col("at") + F.col("after")).alias("end"))]
 
     wanted = placed.where("variants > 1").dropDuplicates(["anchor", "hull"]).groupBy("doc", "row").agg(F.collect_list(F.struct("anchor", "at", "after", "copies")).alias("wanted"))
@@ -329,7 +329,7 @@ def remove_repeated_bytes(docs: DataFrame, shape: Shape = Shape(), bound: int =
     open_ = open_.select("part", "first", "last", "doc", "row", "at", "copies", "members").join(cut.select("doc", "row", "at", "after", "bytes"), ["doc", "row", "at"])
     names = ["part", "first", "last", "doc", "row", "at", "copies", "before", "after"]
     open_ = materialise(open_.withColumn("before", F.least(F.col("at"), F.lit(shape.back))).select(*(F.col(n).cast("long").alias(n) for n in names), "bytes", "members"))
-    release(spark)
+    drop(cut)
     item = ", ".join(f"{n} long" for n in names) + ", bytes binary"
     small, large = [open_.where(F.col("members") <= bound).drop("members")], open_.where(F.col("members") > bound).drop("members")
     while not large.isEmpty():

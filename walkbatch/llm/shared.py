@@ -36,7 +36,15 @@ def materialise(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     path = new_scratch(spark)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.scratch = path
+    return out
+
+
+def drop(df: DataFrame) -> None:
+    """Delete a table that `materialise` made, once all that reads it is itself materialised; shuffle files go with it."""
+    purge_scratch(df.sparkSession, [df.scratch])
+    release(df.sparkSession)
 
 
 def purge_scratch(spark: SparkSession, paths: list[str]) -> None:

@@ -14,6 +14,7 @@ table of 64-bit numbers.
 
 from __future__ import annotations
 
+import os
 import re
 import struct
 import zlib
@@ -120,6 +121,8 @@ class Shard:
 
 @lru_cache(maxsize=2)
 def load_tokenizer(path: str):
+    """Without threads of its own: tasks already use all cores, and idle threads of its pool spin."""
+    os.environ["TOKENIZERS_PARALLELISM"] = "false"
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(path)
