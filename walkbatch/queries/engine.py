@@ -179,32 +179,33 @@ _fixed = planner.WalkPlan(0, (), ())
 
 def fixed_plan(og: OrderedGraph) -> planner.WalkPlan:
     """Partitions of 4 vertices that pre-sample in the first half of the groups, of a whole group that sample directly in the rest."""
-    top = ordering.group_shift(og.n_vertices, 128)
+    top = ordering.group_shift(og.n_vertices, 16)
     groups = -(-og.n_vertices // (1 << top))
     shifts = tuple(2 if g < groups // 2 else top for g in range(groups))
     policies = sum((["PS"] * (1 << top - s) if s == 2 else ["DS"] for s in shifts), [])
     return planner.WalkPlan(top, shifts, tuple(policies))
 
 
+_top16 = _top.replace("<= 128", "<= 16")
 _groups = "(((SELECT count(*) FROM v) + (1::BIGINT << top) - 1) // (1::BIGINT << top))"
 _half = f"({_groups} // 2)"
 _vp = f"CASE WHEN (vid >> top) < {_half} THEN vid >> 2 ELSE ({_half} * (1::BIGINT << (top - 2))) + (vid >> top) - {_half} END"
-add("vp_lookup", on(MAIN, lambda og: og.vertices.select("vid", planner.vp_of(F.col("vid"), fixed_plan(og)).alias("vp_id"))), f"WITH {ordered_sql(MAIN)}, {_top} SELECT vid, ({_vp})::BIGINT AS vp_id FROM v, top")
+add("vp_lookup", on(MAIN, lambda og: og.vertices.select("vid", planner.vp_of(F.col("vid"), fixed_plan(og)).alias("vp_id"))), f"WITH {ordered_sql(MAIN)}, {_top16} SELECT vid, ({_vp})::BIGINT AS vp_id FROM v, top")
 _vps = f"""vps AS (SELECT *, CASE WHEN first_vid < {_half} * (1::BIGINT << top) THEN 'PS' ELSE 'DS' END AS policy FROM (SELECT ({_vp})::BIGINT AS vp_id, any_value(top) AS top, min(vid) AS first_vid, max(vid) AS last_vid,
   count(*) AS n_vertices, sum(deg)::BIGINT AS n_edges FROM v, top GROUP BY 1)),
 leveled AS (SELECT *, {model.level_sql(f"(CASE WHEN policy = 'PS' THEN {model.buffer_set_sql('n_vertices')} ELSE {model.direct_set_sql('n_vertices', 'n_edges')} END)")} AS level FROM vps)"""
-add("vertex_partitions", on(MAIN, lambda og: planner.cut_vps(og, fixed_plan(og))), f"WITH {ordered_sql(MAIN)}, {_top}, {_vps} SELECT vp_id, first_vid, last_vid, n_vertices, n_edges, policy, level FROM leveled")
+add("vertex_partitions", on(MAIN, lambda og: planner.cut_vps(og, fixed_plan(og))), f"WITH {ordered_sql(MAIN)}, {_top16}, {_vps} SELECT vp_id, first_vid, last_vid, n_vertices, n_edges, policy, level FROM leveled")
 _d = model.DUCK
 add(
     "model_bound_time",
     on(MAIN, lambda og: measures.bound_times(planner.cut_vps(og, fixed_plan(og)))),
-    f"""WITH {ordered_sql(MAIN)}, {_top}, {_vps} SELECT policy, level, sum(n_edges)::BIGINT AS walkers, sum(n_edges * CASE WHEN policy = 'PS' THEN {model.presample_cost_sql('n_vertices', 'n_edges', '1000', _d)}
+    f"""WITH {ordered_sql(MAIN)}, {_top16}, {_vps} SELECT policy, level, sum(n_edges)::BIGINT AS walkers, sum(n_edges * CASE WHEN policy = 'PS' THEN {model.presample_cost_sql('n_vertices', 'n_edges', '1000', _d)}
     ELSE {model.direct_cost_sql('n_vertices', 'n_edges', '1000', _d)} END)::BIGINT AS model_ps FROM leveled GROUP BY 1, 2""",
 )
 add(
     "model_bytes_per_step",
     on(MAIN, lambda og: measures.bytes_per_step(planner.cut_vps(og, fixed_plan(og)))),
-    f"WITH {ordered_sql(MAIN)}, {_top}, {_vps} SELECT round(sum(n_edges * (8 + CASE WHEN level = 'DRAM' THEN 64 ELSE 4 END + CASE WHEN policy = 'PS' THEN 8 ELSE 0 END)) / sum(n_edges), 6)::DOUBLE AS bytes_per_step FROM leveled",
+    f"WITH {ordered_sql(MAIN)}, {_top16}, {_vps} SELECT round(sum(n_edges * (8 + CASE WHEN level = 'DRAM' THEN 64 ELSE 4 END + CASE WHEN policy = 'PS' THEN 8 ELSE 0 END)) / sum(n_edges), 6)::DOUBLE AS bytes_per_step FROM leveled",
 )
 
 
@@ -277,7 +278,7 @@ add("init_effect", lambda s, d: measures.visit_share(walk.walk(ordered_graph(s,
 add("cross_partition_moves", on(MAIN, lambda og: measures.cross_partition_moves(main_run(og), lambda c: F.shiftright(c, 9)).select(F.col("step").cast("long").alias("step"), "moves", "crossing", "share")), main_sql("SELECT step::BIGINT AS step, count(*) AS moves, count(*) FILTER (src >> 9 <> vid >> 9) AS crossing, round(count(*) FILTER (src >> 9 <> vid >> 9) / count(*), 6) AS share FROM w WHERE step > 0 GROUP BY step"))
 add("walker_mobility", on(MAIN, lambda og: measures.mobility(main_run(og))), main_sql("SELECT round(avg(d), 6) AS mean_distinct, round(avg(n), 6) AS mean_stops, count(*) AS walkers FROM (SELECT wid, count(DISTINCT vid) AS d, count(*) AS n FROM w GROUP BY wid)"))
 _vp_src = _vp.replace("vid", "src")
-add("plan_profile_share", on(MAIN, lambda og: measures.plan_profile(planner.cut_vps(og, fixed_plan(og)), main_run(og), lambda c: planner.vp_of(c, fixed_plan(og))).select("policy", "level", "vps", "steps")), f"WITH RECURSIVE {walk_sql(ordered_sql(MAIN), start_sql('vertex'), STEPS)}, {_top}, {_vps} SELECT policy, level, count(*) AS vps, coalesce(sum(n), 0)::BIGINT AS steps FROM leveled LEFT JOIN (SELECT ({_vp_src})::BIGINT AS vp_id, count(*) AS n FROM w, top WHERE step > 0 GROUP BY 1) USING (vp_id) GROUP BY 1, 2")
+add("plan_profile_share", on(MAIN, lambda og: measures.plan_profile(planner.cut_vps(og, fixed_plan(og)), main_run(og), lambda c: planner.vp_of(c, fixed_plan(og))).select("policy", "level", "vps", "steps")), f"WITH RECURSIVE {walk_sql(ordered_sql(MAIN), start_sql('vertex'), STEPS)}, {_top16}, {_vps} SELECT policy, level, count(*) AS vps, coalesce(sum(n), 0)::BIGINT AS steps FROM leveled LEFT JOIN (SELECT ({_vp_src})::BIGINT AS vp_id, count(*) AS n FROM w, top WHERE step > 0 GROUP BY 1) USING (vp_id) GROUP BY 1, 2")
 add("ps_walker_share", on(MAIN, lambda og: main_run(og).steps.where("step > 0").agg(F.round(100 * F.count_if(F.col("src") < 64) / F.count("*"), 6).alias("ps_pct"))), main_sql("SELECT round(100 * count(*) FILTER (src < 64) / count(*), 6) AS ps_pct FROM w WHERE step > 0"))
 add("chi2_transitions", on(SMALL, lambda og: measures.chi2_transitions(main_run(og, 5, 20), og)), main_sql("SELECT src, moves, deg, round(sq * deg / moves - moves, 6)::DOUBLE AS chi2 FROM (SELECT src, sum(n)::BIGINT AS moves, sum(n * n)::BIGINT AS sq FROM (SELECT src, vid, count(*) AS n FROM w WHERE step > 0 GROUP BY 1, 2) GROUP BY src) JOIN v ON v.vid = src WHERE moves >= 5 * deg", SMALL, 5, 20))
 
