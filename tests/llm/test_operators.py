@@ -51,7 +51,10 @@ def brute_links(texts, width, num, den):
 def test_jaccard_join_is_exact(spark, width, num):
     texts = HOSTILE + random_texts(160, width)
     sets, link, root = brute_links(texts, width, num, 100)
-    got = {r.doc_id: r for r in jaccard_join.jaccard_join(frame(spark, texts).repartition(5), width, num, 100).collect()}
+    df = frame(spark, texts).repartition(5)
+    got = {r.doc_id: r for r in jaccard_join.jaccard_join(df, width, num, 100).collect()}
+    counted = jaccard_join.jaccard_join(df, width, num, 100, sample=100, block=8)
+    assert sorted(map(tuple, counted.collect())) == sorted(map(tuple, got.values()))
     assert [got[i].n_shingles for i in range(len(texts))] == [len(s) for s in sets]
     assert [got[i].component_id for i in range(len(texts))] == root
     assert [got[i].n_links for i in range(len(texts))] == [sum(row) for row in link]
@@ -59,16 +62,17 @@ def test_jaccard_join_is_exact(spark, width, num):
 
 def test_part_enum_never_misses():
     rng = np.random.default_rng(3)
-    scheme = jaccard_join.PartEnum(80, 100)
-    tops = scheme.bands()
-    for n in (1, 2, 3, 5, 9, 10, 20, 47, 100, 400):
-        for _ in range(30):
+    common = np.sort(rng.integers(0, 1 << 63, 3).astype(np.uint64))
+    for n, needed in [(n, m) for n in (1, 2, 3, 5, 9, 10, 20, 47, 100, 400) for m in (1, 3)]:
+        scheme = jaccard_join.PartEnum(80, 100, needed=needed)
+        tops = scheme.bands()
+        for _ in range(20):
             a = np.unique(rng.integers(0, 1 << 63, n).astype(np.uint64))
             most = int(2 * n * 20 / 180)
             gone = rng.integers(0, most // 2 + 1)
             b = np.unique(np.concatenate((a[gone:], rng.integers(0, 1 << 63, rng.integers(0, most - gone + 1)).astype(np.uint64))))
             if len(b) and 100 * len(np.intersect1d(a, b)) >= 80 * len(np.union1d(a, b)):
-                assert np.intersect1d(scheme.signatures(a, tops), scheme.signatures(b, tops)).size
+                assert np.intersect1d(scheme.signatures(a, tops, common), scheme.signatures(b, tops, common)).size >= needed
 
 
 def test_jaccard_join_of_nothing_and_repeats(spark):

@@ -9,6 +9,10 @@ group all pairs are counted exactly, in blocks, and only one row for each set an
 A signature over two empty cells says little and would gather many sets. Part counts hold `spare` extra parts, so a set
 with at most `spare` parts of that kind leaves their empty signatures out and still shares another one with every partner;
 other sets keep them. No link is lost in any case.
+
+Shingles that very many documents hold make unlike sets share signatures. Leaving a fixed list of them out of all sets that
+are signed makes no symmetric difference larger, so bands and bounds stay right and no link is lost, whatever the list; it is
+drawn from a bounded sample, and counts still use whole sets.
 """
 
 from __future__ import annotations
@@ -20,6 +24,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -28,11 +33,16 @@ from walkbatch.llm.shared import M1, M2, M3, WordHashes, connected_components, f
 
 @dataclass(frozen=True)
 class PartEnum:
-    """Signature scheme for Jaccard >= num / den over sets of hashes."""
+    """Signature scheme for Jaccard >= num / den over sets of hashes.
+
+    Two sets that are similar enough share signatures of at least `needed` parts: for more than one, parts are added and fewer
+    empty signatures left out.
+    """
 
     num: int
     den: int
     ratio: float = 1.3
+    needed: int = 1
 
     def bands(self, most: int = 1 << 40) -> list[int]:
         """The largest size of each band; partners of a set are in its band or the next ones."""
@@ -43,10 +53,14 @@ class PartEnum:
             low = top + 1
         return tops
 
-    def signatures(self, s: np.ndarray, tops: list[int]) -> np.ndarray:
+    def signatures(self, s: np.ndarray, tops: list[int], common: np.ndarray | None = None) -> np.ndarray:
+        """Of a whole set; `common` holds features, sorted, that are left out of what is signed."""
         n = len(s)
         if not n:
             return np.empty(0, np.uint64)
+        if common is not None and len(common):
+            at = np.minimum(np.searchsorted(common, s), len(common) - 1)
+            s = s[common[at] != s]
         band = bisect_left(tops, n)
         out = [self._instance(s, band, tops[band])]
         if n * self.den // self.num > tops[band]:
@@ -57,9 +71,9 @@ class PartEnum:
         k = 2 * top * (self.den - self.num) // (self.den + self.num)
         tag = mix64(np.full(1, band + 1, np.uint64) * M1)
         if k == 0:
-            return mix64(mix64(s).sum(keepdims=True, dtype=np.uint64) + tag)
+            return mix64(mix64(s).sum(keepdims=True, dtype=np.uint64) + tag + np.arange(self.needed, dtype=np.uint64))
         parts = k // 2 + 1
-        spare = 3 + parts // 16
+        spare = 3 + parts // 16 if self.needed == 1 else self.needed + 1 + parts // 4
         parts += spare
         v = mix64(s + tag)
         cell = (v % np.uint64(3 * parts)).astype(np.int64)
@@ -71,7 +85,7 @@ class PartEnum:
         where = np.arange(3 * parts, dtype=np.uint64).reshape(-1, 3)
         sig = mix64(mix64(a * M1 + where) + b * M2 + tag)
         empty = counts[:, [1, 0, 0]] + counts[:, [2, 2, 1]] == 0
-        if empty.any(axis=1).sum() <= spare:
+        if empty.any(axis=1).sum() <= spare + 1 - self.needed:
             return sig[~empty]
         return sig.ravel()
 
@@ -95,23 +109,76 @@ def _fingerprints(width: int):
     return run
 
 
-def _sign(width: int, scheme: PartEnum):
-    """(sig, doc): of the sets in one batch that share a signature only the first goes on, the others become links to it."""
+def common_shingles(rows: DataFrame, width: int, sample: int = 4000, least: int = 4, most: int = 200_000) -> np.ndarray:
+    """Sorted hashes of at most `most` shingles that `least` different texts of a sample of about `sample` hold.
+
+    rows(doc, text). The sample is chosen by a hash of the text, and copies count once; it bounds what is counted and collected.
+    """
+    total = rows.count()
+    place = F.pmod(F.xxhash64("text"), F.lit(1 << 30)) / float(1 << 30)
+    chosen = rows.where(place < sample / max(total, 1)).select("text").dropDuplicates()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes, tops = WordHashes(), scheme.bands()
+        hashes = WordHashes()
         for batch in batches:
-            ids = batch.column(0).to_numpy(zero_copy_only=False)
-            sigs = [scheme.signatures(shingle_set(text_words(t), width, hashes), tops) for t in batch.column(1).to_pylist()]
-            if sigs:
-                sig, first, a, b = _stars(np.concatenate(sigs), np.repeat(ids, [len(x) for x in sigs]))
-                yield pa.RecordBatch.from_arrays([pa.array(sig.view(np.int64)), pa.array(first), pa.nulls(len(sig), pa.int64())], names=["sig", "doc", "other"])
+            sets = [shingle_set(text_words(t), width, hashes) for t in batch.column(0).to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.empty(0, np.uint64), *sets]).view(np.int64))], names=["shingle"])
+
+    counts = chosen.mapInArrow(run, "shingle long").groupBy("shingle").agg(F.count("*").alias("n")).where(F.col("n") >= least)
+    found = counts.orderBy(F.desc("n"), "shingle").limit(most).toPandas()["shingle"].to_numpy(np.int64)
+    return np.sort(found.view(np.uint64))
+
+
+#: A bucket of more sets is joined by stars, a smaller one by counted pairs where pairs must share several signatures.
+PAIRED = 12
+
+
+def _sign(width: int, scheme: PartEnum, common: Broadcast | None = None):
+    """(sig, doc): of the sets in one batch that share a signature only the first goes on, the others become links to it.
+
+    Where pairs are counted that holds for signatures of more than PAIRED sets; the others go on as they are.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hashes, tops = WordHashes(), scheme.bands()
+        for whole in batches:
+            for low in range(0, len(whole), 2048):  # what is sorted at once stays small
+                batch = whole.slice(low, 2048)
+                ids = batch.column(0).to_numpy(zero_copy_only=False)
+                sigs = [scheme.signatures(shingle_set(text_words(t), width, hashes), tops, common and common.value) for t in batch.column(1).to_pylist()]
+                sig, doc = np.concatenate(sigs), np.repeat(ids, [len(x) for x in sigs])
+                if scheme.needed > 1:
+                    _, inverse, count = np.unique(sig, return_inverse=True, return_counts=True)
+                    few = (count <= PAIRED)[inverse]
+                    yield _rows(sig[few].view(np.int64), doc[few])
+                    sig, doc = sig[~few], doc[~few]
+                sig, first, a, b = _stars(sig, doc)
+                yield _rows(sig.view(np.int64), first)
                 # A link needs no bucket: its own ends spread such rows over all tasks.
-                yield pa.RecordBatch.from_arrays([pa.array(a * 31 + b), pa.array(a), pa.array(b)], names=["sig", "doc", "other"])
+                yield _rows(a * 31 + b, a, b)
 
     return run
 
 
+def _rows(sig: np.ndarray, doc: np.ndarray, other: np.ndarray | None = None) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(sig), pa.array(doc), pa.nulls(len(sig), pa.int64()) if other is None else pa.array(other)], names=["sig", "doc", "other"])
+
+
+def _counted_pairs(sig: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, ...]:
+    """(a, b, n) of pairs in buckets of up to PAIRED sets, and (sig, doc) of the larger ones."""
+    order = np.lexsort((doc, sig))
+    sig, doc = sig[order], doc[order]
+    edges = np.flatnonzero(np.concatenate((np.ones(min(1, len(sig)), bool), sig[1:] != sig[:-1], np.ones(1, bool))))
+    size = np.diff(edges)
+    large = np.repeat(size > PAIRED, size)
+    pairs = []
+    for d in range(1, PAIRED):
+        i = np.flatnonzero((sig[d:] == sig[:-d]) & ~large[d:] & (doc[d:] != doc[:-d]))
+        pairs.append(np.stack((doc[i], doc[i + d]), axis=1))
+    found, n = np.unique(np.concatenate(pairs), axis=0, return_counts=True) if sum(map(len, pairs)) else (np.empty((0, 2), np.int64), np.empty(0, np.int64))
+    return found[:, 0], found[:, 1], n, sig[large], doc[large]
+
+
 def _stars(sig: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """The distinct signatures with the smallest document of each, and links (root, document) that join the others to it."""
     order = np.lexsort((doc, sig))
@@ -122,16 +189,33 @@ def _stars(sig: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np
     return sig[new], doc[new], *forest(head[link], doc[link])
 
 
-def _bucket_stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    sig, doc = [np.empty(0, np.uint64)], [np.empty(0, np.int64)]
-    for batch in batches:
-        ready = batch.filter(batch.column(2).is_valid())
-        yield pa.RecordBatch.from_arrays([ready.column(1), ready.column(2)], names=["a", "b"])
-        batch = batch.filter(batch.column(2).is_null())
-        sig.append(batch.column(0).to_numpy().view(np.uint64))
-        doc.append(batch.column(1).to_numpy())
-    _, _, a, b = _stars(np.concatenate(sig), np.concatenate(doc))
-    yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+def _bucket_links(needed: int):
+    """Links (a, b, n) of the buckets of one task: n signatures shared, `needed` where that is settled.
+
+    A pair that shares two signatures in one task already is taken for a candidate; single ones are left to be summed.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sig, doc, a, b = ([np.empty(0, k)] for k in (np.uint64, np.int64, np.int64, np.int64))
+        for batch in batches:
+            ready = batch.filter(batch.column(2).is_valid())
+            a.append(ready.column(1).to_numpy())
+            b.append(ready.column(2).to_numpy())
+            batch = batch.filter(batch.column(2).is_null())
+            sig.append(batch.column(0).to_numpy().view(np.uint64))
+            doc.append(batch.column(1).to_numpy())
+        sig, doc = np.concatenate(sig), np.concatenate(doc)
+        if needed > 1:
+            x, y, n, sig, doc = _counted_pairs(sig, doc)
+            once = n < 2
+            yield pa.RecordBatch.from_arrays([pa.array(x[once]), pa.array(y[once]), pa.array(n[once])], names=["a", "b", "n"])
+            a.append(x[~once])
+            b.append(y[~once])
+        _, _, x, y = _stars(sig, doc)
+        x, y = forest(np.concatenate([*a, x]), np.concatenate([*b, y]))
+        yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(y), pa.array(np.full(len(x), needed))], names=["a", "b", "n"])
+
+    return run
 
 
 def _sets(width: int):
@@ -202,13 +286,15 @@ def _verify(num: int, den: int):
     return run
 
 
-def jaccard_join(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def jaccard_join(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100, id_col: str = "doc_id", text_col: str = "text", sample: int = 0, block: int = 64) -> DataFrame:
     """Link documents whose word-shingle sets have den * intersection >= num * union.
 
     One row for each input row: doc_id, n_shingles, component_id (smallest doc_id that links reach, itself included),
     n_links (other rows linked directly, copies counted). Null or wordless texts have no shingles, link with nothing and are
     their own component. Rows that share an id are one node and each copy of a text counts as a row; a null doc_id keeps its row, and is never a component_id
-    where another id is in the component. Other columns are ignored.
+    where another id is in the component. Other columns are ignored. With sample > 0, for lower
+    thresholds, common shingles are found in about so many texts and not signed, and candidates must share several
+    signatures; groups are compared in blocks of `block` sets or more. Neither changes the result.
     """
     spark = docs.sparkSession
     parts = shuffle_partitions(spark)
@@ -217,14 +303,18 @@ def jaccard_join(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100,
     classes = materialise(prints.where("n > 0").groupBy("k1", "k2").agg(F.min("doc").alias("rep"), F.count("*").alias("copies")))
     reps = classes.where("rep is not null").select(F.col("rep").alias("doc"), "copies", "k1", "k2")
 
-    signs = rows.where("doc is not null").mapInArrow(_sign(width, PartEnum(num, den)), "sig long, doc long, other long")
-    stars = signs.repartition(parts, "sig").mapInArrow(_bucket_stars, "a long, b long")
+    common = spark.sparkContext.broadcast(common_shingles(rows, width, sample)) if sample else None
+    needed = 3 if sample else 1
+    signs = rows.where("doc is not null").mapInArrow(_sign(width, PartEnum(num, den, needed=needed), common), "sig long, doc long, other long")
+    stars = signs.repartition(parts, "sig").mapInArrow(_bucket_links(needed), "a long, b long, n long")
+    if needed > 1:
+        stars = stars.groupBy("a", "b").agg(F.sum("n").alias("n")).where(F.col("n") >= needed)
     members = connected_components(stars).join(reps.withColumnRenamed("doc", "node"), "node")
     sizes = members.groupBy("label").agg(F.count("*").alias("members"))
     members = members.join(sizes.where("members > 1"), "label").select(F.col("node").alias("doc"), "k1", "k2", F.col("label").alias("gid"), "members", "copies")
     sets = rows.join(members, "doc").select("doc", "text", "k1", "k2", "gid", "members", "copies")
     sets = sets.mapInArrow(_sets(width), "doc long, gid long, members long, copies long, features binary")
-    blocks = F.ceil(F.col("members") / F.greatest(F.lit(64), F.least(F.lit(1024), F.ceil(F.col("members") / 28)))).cast("int")
+    blocks = F.ceil(F.col("members") / F.greatest(F.lit(block), F.least(F.lit(1024), F.ceil(F.col("members") / 28)))).cast("int")
     sets = sets.withColumn("blocks", blocks).withColumn("block", F.pmod(F.xxhash64("doc"), F.col("blocks")).cast("int"))
     dealt = sets.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     dealt = dealt.select("gid", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "doc", "block", "copies", "features")
@@ -244,6 +334,6 @@ def jaccard_join(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100,
 
 def keep_one_of_each(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows whose id is the smallest of their component, with all their columns; rows with a null id stay."""
-    found = jaccard_join(docs, width, num, den, id_col, text_col)
+    found = jaccard_join(docs, width, num, den, id_col, text_col, sample=4000, block=256)
     gone = found.where("component_id <> doc_id").select(F.col("doc_id").alias("copy_of_another")).distinct()
     return docs.join(gone, docs[id_col] == gone["copy_of_another"], "left_anti")

@@ -140,10 +140,9 @@ class Encoder:
     """
 
     BOUNDARY = re.compile(r"(?<=\S) (?=\S)")
-    UNEVEN = re.compile(r"\s\s|^\s|\s$")
     LETTERS = re.compile(r"([^\W\d_]+)([^\w\s].*)", re.DOTALL)
 
-    def __init__(self, path: str, width: int, bound: int = 1 << 20) -> None:
+    def __init__(self, path: str, width: int, bound: int = 1 << 19) -> None:
         self.tokenizer, self.dtype, self.bound = load_tokenizer(path), np.dtype(f"<u{width}"), bound
         size = self.tokenizer.get_vocab_size()
         self.begins = np.array([(self.tokenizer.id_to_token(i) or "").startswith("\u0120") for i in range(size)])
@@ -151,8 +150,10 @@ class Encoder:
         self.spaced: dict[str, bytes] = {}
 
     def _cut(self, text: str) -> list[str]:
-        """Cut at single spaces; plainly where no two white-space characters meet."""
-        return self.BOUNDARY.split(text) if self.UNEVEN.search(text) else text.split(" ")
+        """Cut at single spaces; plainly where no two white-space characters meet and none is at an end."""
+        words = text.split()
+        even = len(text) - sum(map(len, words)) == len(words) - 1
+        return text.split(" ") if even else self.BOUNDARY.split(text)
 
     def _ids(self, texts: list[str]) -> list[np.ndarray]:
         return [np.array(e.ids, self.dtype) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
@@ -179,8 +180,10 @@ class Encoder:
             if len(at) != len(chunk):
                 alone += chunk
                 continue
-            for w, x, y in zip(chunk, at, [*at[1:], len(ids)], strict=True):
-                self.spaced[w] = ids[x:y].tobytes()
+            data, size = ids.tobytes(), ids.itemsize
+            at = [x * size for x in at]
+            for w, x, y in zip(chunk, at, [*at[1:], len(data)], strict=True):
+                self.spaced[w] = data[x:y]
         self.spaced.update(zip(alone, (x.tobytes() for x in self._ids([" " + p for p in alone])), strict=True))
         self._learn_plain({tail for _, _, tail in parts})
         for p, word, tail in parts:
@@ -193,11 +196,12 @@ class Encoder:
             self.plain.clear()
         cut = [self._cut(t) if t else None for t in texts]
         self._learn_plain({c[0] for c in cut if c})
-        new = {p for c in cut if c for p in c[1:] if p not in self.spaced}
+        rest = [c[1:] if c else [] for c in cut]
+        new = set().union(*rest).difference(self.spaced)
         if new:
             self._learn_spaced(new)
         get = self.spaced.__getitem__
-        return [self.plain[c[0]] + b"".join(map(get, c[1:])) if c else b"" for c in cut]
+        return [self.plain[c[0]] + b"".join(map(get, r)) if c else b"" for c, r in zip(cut, rest, strict=True)]
 
 
 @lru_cache(maxsize=1)
