@@ -165,9 +165,14 @@ class UrlModel:
 
 
 def train_url_model(labelled: DataFrame, sample: int = 4000) -> UrlModel:
-    """From labelled(url, block boolean): the `sample` rows whose URLs hash lowest; null labels and URLs don't count."""
+    """From labelled(url, block boolean): the `sample` rows whose URLs hash lowest; null labels and URLs don't count.
+
+    Rows far above the expected cut are left out before the sort, so tasks send the driver few rows however many they are.
+    """
     rows = labelled.where("url is not null and block is not null").select("url", F.col("block").cast("double").alias("block"))
-    rows = rows.orderBy(F.xxhash64("url"), "url", "block").limit(sample)
+    place = F.pmod(F.xxhash64("url"), F.lit(1 << 30)) / float(1 << 30)
+    rows = rows.where(place < 2.0 * sample / max(rows.count(), 1))
+    rows = rows.orderBy(place, "url", "block").limit(sample)
     host, path, after = url_parts(F.col("url"))
     f = lexical_features(F.col("url"), host, path, after)
     table = rows.select(*(c.alias(n) for n, c in f.items()), suffix(host).alias("suffix"), "block").toPandas()
