@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from walkbatch.functions.rng import below, with_mix32
 from walkbatch.operators.ordering import OrderedGraph
 from walkbatch.operators.walk import WalkRun, walk
+from walkbatch.sources.tables import cut
 
 
 def visit_scores(run: WalkRun) -> DataFrame:
@@ -22,10 +23,12 @@ def pagerank_power(og: OrderedGraph, alpha: float = 0.15, rounds: int = 10) -> D
     degree = og.vertices.select("vid", "deg")
     arcs = og.edges.select("src", "dst").join(degree.withColumnsRenamed({"vid": "src"}), "src")
     score = degree.select("vid", F.lit(1.0 / n).alias("score"))
-    for _ in range(rounds):
+    for r in range(rounds):
         flow = arcs.join(score.withColumnRenamed("vid", "src"), "src").groupBy(F.col("dst").alias("vid")).agg(F.sum(F.col("score") / F.col("deg")).alias("flow"))
         lost = score.join(degree.where("deg = 0"), "vid").agg(F.coalesce(F.sum("score"), F.lit(0.0)).alias("lost"))
         score = degree.select("vid").join(flow, "vid", "left").crossJoin(F.broadcast(lost)).select("vid", (F.lit(alpha / n) + (1 - alpha) * (F.coalesce("flow", F.lit(0.0)) + F.col("lost") / n)).alias("score"))
+        if r % 2 == 1:  # each round reads the one before twice
+            score = cut(score)
     return score
 
 
