@@ -300,6 +300,35 @@ def test_line_chunks_are_removed_after_the_first(spark):
     assert line_dedup.dedup_lines(frame(spark, [])).count() == 0
 
 
+def test_short_passages_in_other_contexts_are_removed(spark):
+    rng = random.Random(80)
+    line = lambda n=7: " ".join(rng.choice("abcdefgh") * 3 + str(rng.randrange(1000)) for _ in range(n))
+    passages = [[line(-(-54 // n)) for _ in range(n)] for n in (1, 2, 3, 4, 5, 6) * 2]
+    common = line()
+    texts = []
+    for i in range(36):
+        gap = ["", *passages[i % 12]] if i % 2 else passages[i % 12]
+        texts.append("\n".join([line(), common, line(), *gap, *([] if i % 5 == 0 else [line(), common])]))
+    got = {r.doc_id: r for r in line_dedup.dedup_lines(frame(spark, texts)).collect()}
+    for i in range(36):
+        gone = passages[i % 12] if i >= 12 else []
+        kept = [x for x in texts[i].split("\n") if x not in gone]
+        assert got[i].text.removesuffix("\n").split("\n") == kept and got[i].n_removed == len(gone) and got[i].n_chunks == bool(gone)
+
+
+def test_line_dedup_keeps_every_line_once_and_short_lines_alone(spark):
+    rng = random.Random(88)
+    texts = ["\n".join(rng.choice(["x", "y", "z", "", " ", "u v", "w" + str(rng.randrange(40))]) for _ in range(rng.randrange(30))) for _ in range(60)]
+    alone = len(texts)
+    texts += ["first\n\nsame heading\n\nsecond", "third\n\nsame heading\n\nfourth", "t\nt\nt"]
+    got = {r.doc_id: r.text for r in line_dedup.dedup_lines(frame(spark, texts)).collect()}
+    words = lambda t: {x for x in t.split("\n") if x.strip()}
+    assert set().union(*map(words, got.values())) == set().union(*map(words, texts))
+    assert [got[alone + k] for k in range(3)] == texts[alone:]
+    left = collections.Counter(p for t in texts for p in {d for _, _, d in line_dedup.chunks(t)})
+    assert any(n > 1 for n in left.values()) and sum(map(len, got.values())) < sum(map(len, texts))
+
+
 def plain_rule(host, path):
     best = None
     for r in URL_RULES:

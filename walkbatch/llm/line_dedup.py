@@ -1,47 +1,42 @@
-"""Line dedup over content-defined chunks of lines.
+"""Line dedup over passages of two or more lines, and single lines of many words.
 
-A rolling hash over the hashes of neighbouring lines decides where a chunk ends, so chunks of the same lines come out alike
-wherever they stand in a text. A chunk of two or more lines that occurs anywhere else is kept where it comes first and removed
-elsewhere, after its bytes were compared with those of the first.
+Candidates are all pairs of neighbouring lines with text, so each line of a repeated passage of two or more lines is in a pair
+that repeats, whatever stands around it; content-defined chunks missed passages that lie between two boundaries. A candidate
+that occurs anywhere else is kept where it comes first and removed elsewhere, after its bytes were compared with those of the
+first.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 
-import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from walkbatch.llm.shared import M1, materialise, mix64
+from walkbatch.llm.shared import materialise
 
-
-def chunk_ends(lines: list[bytes], window: int = 2, mask: int = 3) -> list[int]:
-    """Ends of the chunks as line numbers: after a line where the hash of the last `window` lines has no bit of `mask`.
-
-    A boundary depends on the lines just before it alone, so an insertion moves the chunks around it and no others.
-    """
-    n = len(lines)
-    if not n:
-        return []
-    h = np.fromiter((xxhash.xxh3_64_intdigest(x) for x in lines), np.uint64, n)
-    roll = np.zeros(n, np.uint64)
-    for k in range(window):
-        roll[k:] = mix64(roll[k:] * M1 + h[: n - k])
-    ends = (np.flatnonzero(roll & np.uint64(mask) == 0) + 1).tolist()
-    return ends if ends and ends[-1] == n else [*ends, n]
+#: Words from which a line alone is a passage.
+LONG = 50
 
 
 def chunks(text: str | None) -> Iterator[tuple[int, int, bytes]]:
-    """(first line, lines, bytes) of the chunks of two or more lines; lines keep their line feeds."""
+    """(first line, lines, bytes) of the candidates; lines keep their line feeds.
+
+    They are pairs of neighbouring lines with text, with the blank lines between them, and lines of LONG words or more alone.
+    """
     lines = split_lines(text)
-    first = 0
-    for end in chunk_ends(lines):
-        if end - first > 1:
-            yield first, end - first, b"".join(lines[first:end])
-        first = end
+    last = None
+    for k, line in enumerate(lines):
+        words = line.split(None, LONG)
+        if not words:
+            continue
+        if last is not None:
+            yield last, k - last + 1, b"".join(lines[last : k + 1])
+        if len(words) >= LONG:
+            yield k, 1, line
+        last = k
 
 
 def split_lines(text: str | None) -> list[bytes]:
@@ -88,28 +83,31 @@ def _remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             drop = {k for g in gone or () for k in range(g["first"], g["first"] + g["lines"])}
             n.append(len(lines))
             removed.append(len(drop))
-            count.append(len(gone or ()))
+            count.append(sum(k - 1 not in drop for k in drop))
             kept.append(None if text is None else b"".join(x for i, x in enumerate(lines) if i not in drop).decode("utf-8", "surrogatepass"))
         yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(removed, pa.int64()), pa.array(count, pa.int64()), pa.array(kept, pa.string())], names=["doc_id", "n_lines", "n_removed", "n_chunks", "text"])
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_lines, n_removed (lines), n_chunks (chunks removed) and the text that stays, for each row.
+    """doc_id, n_lines, n_removed (lines), n_chunks (runs of lines removed) and the text that stays, for each row.
 
-    First is the occurrence of the smallest id, then text hash, then line. Null texts stay null, empty ones empty. Repeated
-    rows can't be told apart and each keeps the first occurrence if that is theirs. A chunk of one line is never removed.
-    Other columns are ignored.
+    First is the occurrence of the smallest id, then text hash, then line; so each line stays at least where it comes first.
+    Null texts stay null, empty ones empty. Repeated rows can't be told apart and each keeps the first occurrence if that is
+    theirs. A line of fewer than LONG words (parted by white space) is never removed alone, nor are blank lines. An occurrence
+    that overlaps the first stays. Other columns are ignored.
     """
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     texts = texts.select("doc_id", "text", F.coalesce("doc_id", F.lit(-1)).alias("doc"), F.xxhash64("text").alias("row"))
-    found = materialise(texts.where(F.contains("text", F.lit("\n"))).select("doc", "row", "text").mapInArrow(_list_chunks, "doc long, row long, first long, lines long, k1 long, k2 long"))
+    found = materialise(texts.select("doc", "row", "text").mapInArrow(_list_chunks, "doc long, row long, first long, lines long, k1 long, k2 long"))
     keys = ["k1", "k2"]
     lowest = found.groupBy(*keys).agg(F.count("*").alias("n"), F.min("doc").alias("d")).where("n > 1").select(*keys, "d")
     repeated = materialise(found.join(lowest, keys))
     # Of the chunks in the lowest document, the first by text hash and line; few rows, as a document is one task's at most.
     leads = repeated.where("doc = d").groupBy(*keys).agg(F.min("row").alias("lr"))
     lines = repeated.where("doc = d").join(leads, keys).where("row = lr").groupBy(*keys, "lr").agg(F.min("first").alias("lf"))
-    repeated = repeated.join(lines, keys).withColumn("lead", (F.col("doc") == F.col("d")) & (F.col("row") == F.col("lr")) & (F.col("first") == F.col("lf")))
+    home = (F.col("doc") == F.col("d")) & (F.col("row") == F.col("lr"))
+    repeated = repeated.join(lines, keys).withColumn("lead", home & (F.col("first") == F.col("lf")))
+    repeated = repeated.where(~home | F.col("lead") | (F.col("first") >= F.col("lf") + F.col("lines")))
     wanted = repeated.groupBy("doc", "row").agg(F.collect_set(F.struct("first", "lines", "k1", "k2", "lead")).alias("wanted"))
     fetched = materialise(texts.select("doc", "row", "text").join(wanted, ["doc", "row"]).mapInArrow(_fetch, "doc long, row long, first long, lines long, k1 long, k2 long, lead boolean, data binary"))
     first = fetched.where("lead").dropDuplicates(keys).select(*keys, F.col("data").alias("origin"))
