@@ -224,6 +224,12 @@ def test_twins(spark, tables, name):
     assert got == want
 
 
+@pytest.mark.parametrize("name", ["walk_second_order_exact_all", "walk_second_order_rejection"])
+def test_second_order_walkers_start_on_every_vertex(spark, name):
+    starts = {r.vid for r in QUERIES[name](spark, SF).where("step = 0").collect()}
+    assert starts == {r.vid for r in ordering.ordered_graph(spark, SF, "copurchase").vertices.where("deg > 0").collect()}
+
+
 @pytest.mark.parametrize("name", [n for n in QUERIES if n.startswith(("stream_", "io_"))])
 def test_streams_and_formats(spark, tables, name):
     df = QUERIES[name](spark, SF)

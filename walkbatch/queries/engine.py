@@ -122,7 +122,8 @@ add("walk_presampled_salted", on(MAIN, lambda og: steps_of(walk.presampled_walk(
 _so = f"WITH {second_order.second_order_sql(ordered_sql('copurchase'), 'SELECT vid AS wid, vid, deg FROM v WHERE vid % 4 = 0', 4)} {STEPS_SQL}"
 _quarter = lambda og: walk.init_by_vertex(og).where("vid % 4 = 0")
 add("walk_second_order_exact", on("copurchase", lambda og: steps_of(second_order.second_order_walk(og, _quarter(og), 4))), _so)
-add("walk_second_order_rejection", on("copurchase", lambda og: steps_of(second_order.second_order_walk(og, _quarter(og), 2, exact=False))))
+add("walk_second_order_exact_all", on("copurchase", lambda og: steps_of(second_order.second_order_walk(og, walk.init_by_vertex(og), 4))), f"WITH {second_order.second_order_sql(ordered_sql('copurchase'), start_sql('vertex'), 4)} {STEPS_SQL}")
+add("walk_second_order_rejection", on("copurchase", lambda og: steps_of(second_order.second_order_walk(og, walk.init_by_vertex(og), 2, exact=False))))
 add(
     "edge_membership",
     on("copurchase", lambda og: second_order.has_edge(og.vertices.select(F.col("vid").alias("x"), ((F.col("vid") * 7 + 3) % og.n_vertices).alias("y")), og, "x", "y")),
