@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from walkbatch.functions.rng import below, with_mix32
 from walkbatch.operators.ordering import OrderedGraph
-from walkbatch.operators.walk import WalkRun, walk
+from walkbatch.operators.walk import STOP_SEED, WalkRun, draw, walk
 from walkbatch.sources.tables import cut
 
 
@@ -32,11 +32,32 @@ def pagerank_power(og: OrderedGraph, alpha: float = 0.15, rounds: int = 10) -> D
     return score
 
 
-def walk_scores(og: OrderedGraph, start: DataFrame, alpha: float, max_steps: int = 12, by_source: bool = False) -> DataFrame:
-    """Last stops of walks that end with chance alpha before each step: scores for all vertices, or for each source."""
-    run = walk(og, start, max_steps, stop=alpha)
-    last = run.steps.groupBy("wid").agg(F.max_by("vid", "step").alias("vid"), F.min_by("vid", "step").alias("source"))
-    return last.groupBy(*(["source", "vid"] if by_source else ["vid"])).agg(F.count("*").alias("n"))
+def walk_scores(og: OrderedGraph, start: DataFrame, alpha: float, max_steps: int | None = None, by_source: bool = False) -> DataFrame:
+    """Last stops of walks that end with chance alpha before each step, or at a sink: scores for all vertices, or for each source.
+
+    Rounds of four steps go on until no walker is left. With max_steps, walkers that are left after it count where they stand.
+    """
+    by = ["source", "vid"] if by_source else ["vid"]
+    if max_steps is not None:
+        run = walk(og, start, max_steps, stop=alpha)
+        last = run.steps.groupBy("wid").agg(F.max_by("vid", "step").alias("vid"), F.min_by("vid", "step").alias("source"))
+        return last.groupBy(*by).agg(F.count("*").alias("n"))
+    if int(alpha * (1 << 32)) < 1:
+        raise ValueError("without max_steps, walks need a chance to end")
+    slots = og.slots.select(F.col("src").alias("vid"), "slot", "dst", "dst_deg")
+    now, last, step = start.select("wid", F.col("vid").alias("source"), "vid", "deg", F.lit(False).alias("done")), None, 0
+    while last is None or not now.isEmpty():
+        for _ in range(4):
+            step += 1
+            now = with_mix32(now, "h", F.col("wid"), F.lit(step), STOP_SEED)
+            now = now.withColumn("done", F.col("done") | (F.col("deg") == 0) | (F.col("h") < int(alpha * (1 << 32)))).drop("h")
+            now = draw(now, step, 1).withColumn("slot", F.when(~F.col("done"), below(F.col("h"), F.col("deg"))))
+            now = now.join(slots, ["vid", "slot"], "left").select("wid", "source", F.coalesce("dst", "vid").alias("vid"), F.coalesce("dst_deg", "deg").alias("deg"), "done")
+        rows = cut(now)
+        ended = rows.where("done").groupBy(*by).agg(F.count("*").alias("n"))
+        last = ended if last is None else last.unionByName(ended)
+        now = rows.where("not done")
+    return last.groupBy(*by).agg(F.sum("n").alias("n"))
 
 
 def walk_subgraph(og: OrderedGraph, run: WalkRun) -> DataFrame:

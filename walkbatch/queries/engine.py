@@ -312,8 +312,11 @@ _power = "r0 AS (SELECT vid, 1.0::DOUBLE / (SELECT count(*) FROM v) AS s FROM v)
 )
 add("pagerank_power", on(SMALL, lambda og: apps.pagerank_power(og).select("vid", F.round("score", 9).alias("score"))), f"WITH {ordered_sql(SMALL)}, {_power} SELECT vid, round(s, 9)::DOUBLE AS score FROM r10")
 _last = "(SELECT wid, arg_max(vid, step) AS vid, arg_min(vid, step) AS source FROM w GROUP BY wid)"
-add("pagerank_walks", on(SMALL, lambda og: apps.walk_scores(og, walk.init_by_vertex(og, 10), 0.15)), main_sql(f"SELECT vid, count(*) AS n FROM {_last} GROUP BY vid", SMALL, 12, 10, stop=0.15))
-add("ppr_walks", on(SMALL, lambda og: apps.walk_scores(og, walk.init_from_sources(og, og.vertices.where("vid < 5").select("vid"), 50), 0.15, by_source=True)), f"WITH RECURSIVE {walk_sql(ordered_sql(SMALL), 'SELECT vid * 50 + k AS wid, vid, deg FROM v, range(50) r(k) WHERE vid < 5', 12, stop=0.15)} SELECT source, vid, count(*) AS n FROM {_last} GROUP BY 1, 2")
+add("pagerank_walks", on(SMALL, lambda og: apps.walk_scores(og, walk.init_by_vertex(og, 10), 0.15, 12)), main_sql(f"SELECT vid, count(*) AS n FROM {_last} GROUP BY vid", SMALL, 12, 10, stop=0.15))
+add("ppr_walks", on(SMALL, lambda og: apps.walk_scores(og, walk.init_from_sources(og, og.vertices.where("vid < 5").select("vid"), 50), 0.15, 12, by_source=True)), f"WITH RECURSIVE {walk_sql(ordered_sql(SMALL), 'SELECT vid * 50 + k AS wid, vid, deg FROM v, range(50) r(k) WHERE vid < 5', 12, stop=0.15)} SELECT source, vid, count(*) AS n FROM {_last} GROUP BY 1, 2")
+_END = 1 << 30
+add("pagerank_walks_all", on(SMALL, lambda og: apps.walk_scores(og, walk.init_by_vertex(og, 10), 0.15)), main_sql(f"SELECT vid, count(*) AS n FROM {_last} GROUP BY vid", SMALL, _END, 10, stop=0.15))
+add("ppr_walks_all", on(SMALL, lambda og: apps.walk_scores(og, walk.init_by_vertex(og, 50), 0.15, by_source=True)), main_sql(f"SELECT source, vid, count(*) AS n FROM {_last} GROUP BY 1, 2", SMALL, _END, 50, stop=0.15))
 add("visit_scores", on(MAIN, lambda og: apps.visit_scores(main_run(og))), main_sql("SELECT vid, count(*) AS visits FROM w GROUP BY vid"))
 _few = "SELECT vid AS wid, vid, deg FROM v WHERE vid < 40"
 _few_run = lambda og, n=3: walk.walk(og, walk.init_by_vertex(og).where("vid < 40"), n)
