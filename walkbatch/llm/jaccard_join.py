@@ -1,10 +1,15 @@
 """N-gram Jaccard join by PartEnum signatures.
 
-Sets are cut into bands of similar size. Within a band, Jaccard similarity bounds the symmetric difference by some k. The
-feature domain is dealt by hash into n1 parts of three cells each; with more than k/2 parts, some part differs in one
-feature at most, and then two of its three cells agree wholly. So each set signs every pair of cells, and any two sets that
-are similar enough share a signature. Sharing sets form candidate groups (components of a graph of bucket stars); within a
-group all pairs are counted exactly, in blocks, and only one row for each set and block leaves the kernel.
+Equal sets form a class with one representative, and only representatives go on. Sets are cut into bands of similar size.
+Within a band, Jaccard similarity bounds the symmetric difference by some k. The feature domain is dealt by hash into n1 parts
+of three cells each; with more than k/2 parts, some part differs in one feature at most, and then two of its three cells agree
+wholly. So each set signs every pair of cells, and any two sets that are similar enough share a signature. Sharing sets form
+candidate groups (components of a graph of bucket stars); within a group all pairs are counted exactly, in blocks, and only one
+row for each set and block leaves the kernel.
+
+Near copies share most of their signatures, and every task would link them anew. So sets that agree in a short sketch get one
+label beforehand, signatures are signed by labels, and what the buckets link are different labels only. A label joins sets that
+might not be similar, which makes a candidate group larger and nothing else.
 
 A signature over two empty cells says little and would gather many sets. Part counts hold `spare` extra parts, so a set
 with at most `spare` parts of that kind leaves their empty signatures out and still shares another one with every partner;
@@ -98,13 +103,34 @@ def _key(s: np.ndarray) -> tuple[int | None, int | None]:
     return (key >> 64) - (1 << 63), (key & (1 << 64) - 1) - (1 << 63)
 
 
+#: Sketches of a set, the cells that each covers, and the size from which a set has sketches.
+SKETCHES, CELLS, SKETCHED = 4, 4, 32
+
+
+def sketches(s: np.ndarray) -> list[int]:
+    """For each of SKETCHES groups of cells, the smallest hashes of a sorted set in those cells of the hash domain, as one number.
+
+    Two sets of similarity J agree in one of them with a chance of about J ** CELLS.
+    """
+    if len(s) < SKETCHED:
+        return []
+    edges = np.arange(SKETCHES * CELLS, dtype=np.uint64) * np.uint64((1 << 64) // (SKETCHES * CELLS))
+    at = np.searchsorted(s, edges)
+    least = s[np.minimum(at, len(s) - 1)]
+    group = np.arange(SKETCHES, dtype=np.uint64) * M2
+    for cell in least.reshape(SKETCHES, CELLS).T:
+        group = mix64(group * M1 + cell)
+    return group.view(np.int64).tolist()
+
+
 def _fingerprints(width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
         for batch in batches:
             sets = [shingle_set(text_words(t), width, hashes) for t in batch.column(1).to_pylist()]
             keys = [_key(s) for s in sets]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(s) for s in sets], pa.int64()), *(pa.array([k[i] for k in keys], pa.int64()) for i in (0, 1))], names=["doc", "n", "k1", "k2"])
+            sizes = pa.array([len(s) for s in sets], pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column(0), sizes, *(pa.array([k[i] for k in keys], pa.int64()) for i in (0, 1)), pa.array([sketches(s) for s in sets], pa.list_(pa.int64()))], names=["doc", "n", "k1", "k2", "sketch"])
 
     return run
 
@@ -129,64 +155,76 @@ def common_shingles(rows: DataFrame, width: int, sample: int = 4000, least: int
     return np.sort(found.view(np.uint64))
 
 
-#: A bucket of more sets is joined by stars, a smaller one by counted pairs where pairs must share several signatures.
+#: A bucket of more labels is joined by stars, a smaller one by counted pairs where pairs must share several signatures.
 PAIRED = 12
 
 
-def _sign(width: int, scheme: PartEnum, common: Broadcast | None = None):
-    """(sig, doc): of the sets in one batch that share a signature only the first goes on, the others become links to it.
+def _sign(width: int, scheme: PartEnum, common: Broadcast | None = None, rows_at_once: int = 2048):
+    """(sig, a, b) of rows (label, text): a signature's row has b null.
 
-    Where pairs are counted that holds for signatures of more than PAIRED sets; the others go on as they are.
+    Of the labels in one slice of rows that share a signature only the first goes on, the others become links (b) to it. Where
+    pairs are counted that holds for signatures of more than PAIRED labels alone; the row that goes on for them has b = a, and
+    its bucket is joined by stars wherever it is. All other rows go on as they are.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, tops = WordHashes(), scheme.bands()
         for whole in batches:
-            for low in range(0, len(whole), 2048):  # what is sorted at once stays small
-                batch = whole.slice(low, 2048)
+            for low in range(0, len(whole), rows_at_once):  # what is sorted at once stays small
+                batch = whole.slice(low, rows_at_once)
                 ids = batch.column(0).to_numpy(zero_copy_only=False)
                 sigs = [scheme.signatures(shingle_set(text_words(t), width, hashes), tops, common and common.value) for t in batch.column(1).to_pylist()]
-                sig, doc = np.concatenate(sigs), np.repeat(ids, [len(x) for x in sigs])
+                sig, label = _distinct(np.concatenate(sigs), np.repeat(ids, [len(x) for x in sigs]))
                 if scheme.needed > 1:
-                    _, inverse, count = np.unique(sig, return_inverse=True, return_counts=True)
-                    few = (count <= PAIRED)[inverse]
-                    yield _rows(sig[few].view(np.int64), doc[few])
-                    sig, doc = sig[~few], doc[~few]
-                sig, first, a, b = _stars(sig, doc)
-                yield _rows(sig.view(np.int64), first)
+                    few = _bucket_size(sig) <= PAIRED
+                    yield _rows(sig[few].view(np.int64), label[few])
+                    sig, label = sig[~few], label[~few]
+                sig, first, a, b = _stars(sig, label)
+                yield _rows(sig.view(np.int64), first, first if scheme.needed > 1 else None)
                 # A link needs no bucket: its own ends spread such rows over all tasks.
                 yield _rows(a * 31 + b, a, b)
 
     return run
 
 
-def _rows(sig: np.ndarray, doc: np.ndarray, other: np.ndarray | None = None) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(sig), pa.array(doc), pa.nulls(len(sig), pa.int64()) if other is None else pa.array(other)], names=["sig", "doc", "other"])
+def _rows(sig: np.ndarray, a: np.ndarray, b: np.ndarray | None = None) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(sig), pa.array(a), pa.nulls(len(sig), pa.int64()) if b is None else pa.array(b)], names=["sig", "a", "b"])
 
 
-def _counted_pairs(sig: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, ...]:
-    """(a, b, n) of pairs in buckets of up to PAIRED sets, and (sig, doc) of the larger ones."""
-    order = np.lexsort((doc, sig))
-    sig, doc = sig[order], doc[order]
+def _distinct(sig: np.ndarray, label: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct pairs in the order of signature and label."""
+    order = np.lexsort((label, sig))
+    sig, label = sig[order], label[order]
+    new = np.concatenate((np.ones(min(1, len(sig)), bool), (sig[1:] != sig[:-1]) | (label[1:] != label[:-1])))
+    return sig[new], label[new]
+
+
+def _bucket_size(sig: np.ndarray) -> np.ndarray:
+    """For each of the sorted signatures, how often it occurs."""
     edges = np.flatnonzero(np.concatenate((np.ones(min(1, len(sig)), bool), sig[1:] != sig[:-1], np.ones(1, bool))))
     size = np.diff(edges)
-    large = np.repeat(size > PAIRED, size)
+    return np.repeat(size, size)
+
+
+def _counted_pairs(sig: np.ndarray, label: np.ndarray, collapsed: np.ndarray) -> tuple[np.ndarray, ...]:
+    """(a, b, n) of pairs in buckets of up to PAIRED labels without a collapsed signature, and (sig, label) of all other buckets."""
+    sig, label = _distinct(sig, label)
+    large = (_bucket_size(sig) > PAIRED) | np.isin(sig, collapsed)
     pairs = []
     for d in range(1, PAIRED):
-        i = np.flatnonzero((sig[d:] == sig[:-d]) & ~large[d:] & (doc[d:] != doc[:-d]))
-        pairs.append(np.stack((doc[i], doc[i + d]), axis=1))
+        i = np.flatnonzero((sig[d:] == sig[:-d]) & ~large[d:])
+        pairs.append(np.stack((label[i], label[i + d]), axis=1))
     found, n = np.unique(np.concatenate(pairs), axis=0, return_counts=True) if sum(map(len, pairs)) else (np.empty((0, 2), np.int64), np.empty(0, np.int64))
-    return found[:, 0], found[:, 1], n, sig[large], doc[large]
+    return found[:, 0], found[:, 1], n, sig[large], label[large]
 
 
-def _stars(sig: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """The distinct signatures with the smallest document of each, and links (root, document) that join the others to it."""
-    order = np.lexsort((doc, sig))
-    sig, doc = sig[order], doc[order]
+def _stars(sig: np.ndarray, label: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """The distinct signatures with the smallest label of each, and links (root, label) that join the others to it."""
+    sig, label = _distinct(sig, label)
     new = np.concatenate((np.ones(min(1, len(sig)), bool), sig[1:] != sig[:-1]))
-    head = doc[new][np.cumsum(new) - 1]
-    link = head != doc
-    return sig[new], doc[new], *forest(head[link], doc[link])
+    head = label[new][np.cumsum(new) - 1]
+    link = head != label
+    return sig[new], label[new], *forest(head[link], label[link])
 
 
 def _bucket_links(needed: int):
@@ -196,28 +234,40 @@ def _bucket_links(needed: int):
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sig, doc, a, b = ([np.empty(0, k)] for k in (np.uint64, np.int64, np.int64, np.int64))
+        sig, label, heads, a, b = ([np.empty(0, k)] for k in (np.uint64, np.int64, np.uint64, np.int64, np.int64))
         for batch in batches:
-            ready = batch.filter(batch.column(2).is_valid())
-            a.append(ready.column(1).to_numpy())
-            b.append(ready.column(2).to_numpy())
-            batch = batch.filter(batch.column(2).is_null())
-            sig.append(batch.column(0).to_numpy().view(np.uint64))
-            doc.append(batch.column(1).to_numpy())
-        sig, doc = np.concatenate(sig), np.concatenate(doc)
+            keys, first, other = batch.column(0).to_numpy().view(np.uint64), batch.column(1).to_numpy(), batch.column(2)
+            plain = other.is_null().to_numpy(zero_copy_only=False)
+            other = other.fill_null(0).to_numpy(zero_copy_only=False)
+            link, head = ~plain & (other != first), ~plain & (other == first)
+            a.append(first[link])
+            b.append(other[link])
+            sig.append(keys[~link])
+            label.append(first[~link])
+            heads.append(keys[head])
+        sig, label = np.concatenate(sig), np.concatenate(label)
         if needed > 1:
-            x, y, n, sig, doc = _counted_pairs(sig, doc)
+            x, y, n, sig, label = _counted_pairs(sig, label, np.concatenate(heads))
             once = n < 2
             yield pa.RecordBatch.from_arrays([pa.array(x[once]), pa.array(y[once]), pa.array(n[once])], names=["a", "b", "n"])
             a.append(x[~once])
             b.append(y[~once])
-        _, _, x, y = _stars(sig, doc)
+        _, _, x, y = _stars(sig, label)
         x, y = forest(np.concatenate([*a, x]), np.concatenate([*b, y]))
         yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(y), pa.array(np.full(len(x), needed))], names=["a", "b", "n"])
 
     return run
 
 
+def sketch_labels(reps: DataFrame) -> DataFrame:
+    """reps(doc, sketch) to (doc, label): the smallest document that shared sketches lead to, itself where there is none."""
+    entries = materialise(reps.select("doc", F.posexplode("sketch").alias("place", "value")))
+    heads = materialise(entries.groupBy("place", "value").agg(F.min("doc").alias("head"), F.max("doc").alias("last")).where("head <> last").drop("last"))
+    same = connected_components(entries.join(heads, ["place", "value"]).where("doc <> head").select(F.col("head").alias("a"), F.col("doc").alias("b")))
+    known = reps.select("doc").distinct().join(same.withColumnRenamed("node", "doc"), "doc", "left")
+    return known.select("doc", F.coalesce("label", "doc").alias("label"))
+
+
 def _sets(width: int):
     """The sets of chosen documents as bytes, for rows whose text has the key they were chosen by."""
 
@@ -299,19 +349,22 @@ def jaccard_join(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100,
     spark = docs.sparkSession
     parts = shuffle_partitions(spark)
     rows = docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("text"))
-    prints = materialise(rows.mapInArrow(_fingerprints(width), "doc long, n long, k1 long, k2 long"))
-    classes = materialise(prints.where("n > 0").groupBy("k1", "k2").agg(F.min("doc").alias("rep"), F.count("*").alias("copies")))
-    reps = classes.where("rep is not null").select(F.col("rep").alias("doc"), "copies", "k1", "k2")
+    prints = materialise(rows.mapInArrow(_fingerprints(width), "doc long, n long, k1 long, k2 long, sketch array<long>"))
+    classes = materialise(prints.where("n > 0").groupBy("k1", "k2").agg(F.min("doc").alias("rep"), F.count("*").alias("copies"), F.first("sketch").alias("sketch")))
+    reps = classes.where("rep is not null").select(F.col("rep").alias("doc"), "copies", "k1", "k2", "sketch")
+    labels = materialise(sketch_labels(reps.select("doc", "sketch")))
 
     common = spark.sparkContext.broadcast(common_shingles(rows, width, sample)) if sample else None
     needed = 3 if sample else 1
-    signs = rows.where("doc is not null").mapInArrow(_sign(width, PartEnum(num, den, needed=needed), common), "sig long, doc long, other long")
+    signed = rows.join(labels, "doc").select("label", "text")
+    signs = signed.mapInArrow(_sign(width, PartEnum(num, den, needed=needed), common), "sig long, a long, b long")
     stars = signs.repartition(parts, "sig").mapInArrow(_bucket_links(needed), "a long, b long, n long")
     if needed > 1:
         stars = stars.groupBy("a", "b").agg(F.sum("n").alias("n")).where(F.col("n") >= needed)
-    members = connected_components(stars).join(reps.withColumnRenamed("doc", "node"), "node")
-    sizes = members.groupBy("label").agg(F.count("*").alias("members"))
-    members = members.join(sizes.where("members > 1"), "label").select(F.col("node").alias("doc"), "k1", "k2", F.col("label").alias("gid"), "members", "copies")
+    groups = labels.join(connected_components(stars).select(F.col("node").alias("label"), F.col("label").alias("gid")), "label", "left").select("doc", F.coalesce("gid", "label").alias("gid"))
+    members = materialise(reps.select("doc", "copies", "k1", "k2").join(groups, "doc"))
+    sizes = members.groupBy("gid").agg(F.count("*").alias("members"))
+    members = members.join(materialise(sizes.where("members > 1")), "gid").select("doc", "k1", "k2", "gid", "members", "copies")
     sets = rows.join(members, "doc").select("doc", "text", "k1", "k2", "gid", "members", "copies")
     sets = sets.mapInArrow(_sets(width), "doc long, gid long, members long, copies long, features binary")
     blocks = F.ceil(F.col("members") / F.greatest(F.lit(block), F.least(F.lit(1024), F.ceil(F.col("members") / 28)))).cast("int")
