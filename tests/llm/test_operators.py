@@ -7,7 +7,9 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
+import tokenizers
 from pyspark.sql import functions as F
 
 from walkbatch.llm import decontamination, embedding_dedup, jaccard_join, language_id, line_dedup, mixing, personal_data, repeated_bytes, shared, token_store, url_filter
@@ -75,6 +77,47 @@ def test_part_enum_never_misses():
                 assert np.intersect1d(scheme.signatures(a, tops, common), scheme.signatures(b, tops, common)).size >= needed
 
 
+def test_collapsed_signatures_lose_no_candidate():
+    """A = {10, 20, 30} in a slice where 13 others hold 10, B = {10, 20, 30} in another: candidates, though buckets lie apart."""
+
+    class Scheme(jaccard_join.PartEnum):
+        def bands(self, most=0):
+            return []
+
+        def signatures(self, s, tops, common=None):
+            return s
+
+    scheme, sets = Scheme(80, 100, needed=3), {1: [10, 20, 30], 2: [10, 20, 30], **{k: [10] for k in range(50, 63)}}
+    sets = {k: np.array(v, np.uint64) for k, v in sets.items()}
+    of = {f"t{k}": v for k, v in sets.items()}
+    signer = jaccard_join._sign(5, scheme)
+    with pytest.MonkeyPatch.context() as patch:
+        patch.setattr(jaccard_join, "shingle_set", lambda words, *_: of[words[0].decode()])
+        signed = [b for ids in ([1, *range(50, 63)], [2]) for b in signer([pa.RecordBatch.from_pydict({"label": ids, "text": [f"t{k}" for k in ids]})])]
+    buckets = collections.defaultdict(list)
+    for r in pa.Table.from_batches(signed).to_pylist():
+        buckets[r["sig"]].append(r)
+    total, schema = collections.Counter(), pa.schema([("sig", pa.int64()), ("a", pa.int64()), ("b", pa.int64())])
+    for rows in buckets.values():
+        for out in jaccard_join._bucket_links(3)([pa.RecordBatch.from_pylist(rows, schema=schema)]):
+            for r in out.to_pylist():
+                total[r["a"], r["b"]] += r["n"]
+    linked = [k for k, n in total.items() if n >= 3]
+    a, b = (np.array(x) for x in zip(*linked, strict=True))
+    root, node = shared.forest(a, b)
+    assert set(node[root == 1].tolist()) >= {2}
+
+
+def test_equal_sketches_are_for_near_copies():
+    rng = np.random.default_rng(4)
+    a = np.unique(rng.integers(0, 1 << 63, 300).astype(np.uint64) * np.uint64(2))
+    near = np.unique(np.concatenate((a[3:], rng.integers(0, 1 << 63, 3).astype(np.uint64))))
+    other = np.unique(rng.integers(0, 1 << 63, 300).astype(np.uint64))
+    assert set(jaccard_join.sketches(a)) & set(jaccard_join.sketches(near))
+    assert not set(jaccard_join.sketches(a)) & set(jaccard_join.sketches(other))
+    assert jaccard_join.sketches(a[:5]) == []
+
+
 def test_jaccard_join_of_nothing_and_repeats(spark):
     assert jaccard_join.jaccard_join(frame(spark, [])).count() == 0
     twice = frame(spark, ["a b c d e f"]).unionAll(frame(spark, ["a b c d e f"]))
@@ -121,6 +164,24 @@ def test_column_order_finds_common_prefixes():
     assert found.tolist() == [[True, True], [False, True], [True, False], [False, False]]
 
 
+def test_repeated_bytes_at_production_length(spark):
+    """Copies, near copies, and one passage in a third of all texts; groups are divided down to single starts."""
+    rng = random.Random(12)
+    make = lambda n: "".join(rng.choice("abcdefgh é") for _ in range(n))
+    common, base = make(450), [make(1500) for _ in range(6)]
+    texts = []
+    for i in range(60):
+        t = list(rng.choice(base)) if i % 2 else list(make(rng.randrange(900)))
+        for _ in range(rng.choice([0, 0, 1, 3])):
+            t[rng.randrange(len(t) or 1) : 0] = "#"
+        at = rng.randrange(len(t) + 1)
+        texts.append("".join(t[:at]) + (common if i % 3 == 0 else "") + "".join(t[at:]))
+    for bound in (2048, 2):
+        rows = repeated_bytes.remove_repeated_bytes(frame(spark, texts).repartition(3), bound=bound).collect()
+        got = {r.doc_id: (r.n_removed, r.n_spans, bytes(r.kept)) for r in rows}
+        assert [got[i] for i in range(len(texts))] == brute_repeats(texts, 400)
+
+
 def test_repeated_bytes_of_nothing(spark):
     assert repeated_bytes.remove_repeated_bytes(frame(spark, [])).count() == 0
     rows = repeated_bytes.remove_repeated_bytes(frame(spark, [None, "", "short"])).collect()
@@ -184,18 +245,38 @@ def test_language_model_on_held_out_rows(spark):
 def test_token_store_round_trip(spark):
     texts = HOSTILE + ["<|endoftext|> don't  we'll\n\n x", "  lead", "trail  "] + random_texts(50, 2)
     got = {r.doc_id: r for r in token_store.token_output(frame(spark, texts).repartition(4), tokenizer_file()).collect()}
-    tokenizer, start = token_store.load_tokenizer(tokenizer_file()), 0
+    tokenizer, start = tokenizers.Tokenizer.from_file(tokenizer_file()), 0
     for i, t in enumerate(texts):
         ids = np.array([*tokenizer.encode(t or "", add_special_tokens=False).ids, 2], "<u4")
         assert (got[i].start, got[i].n_tokens, got[i].ids_crc32) == (start, len(ids), zlib.crc32(ids.tobytes()))
         start += len(ids)
     assert token_store.token_output(frame(spark, []), tokenizer_file()).count() == 0
+    odd = spark.createDataFrame([(None, "a b"), (3, None), (None, ""), (-5, "x")], "doc_id long, text string")
+    assert [(r.doc_id, r.start, r.n_tokens) for r in token_store.token_output(odd, tokenizer_file()).orderBy("start").collect()] == [(None, 0, 1), (None, 1, 3), (-5, 4, 2), (3, 6, 1)]
+
+
+def test_shards_are_read_by_select():
+    ids = np.arange(40, dtype="<u2")
+    shard = token_store.Shard(token_store.write_shard([None, -3, 5, 5, 90], [4, 0, 6, 20, 10], ids.tobytes(), 2))
+    assert [shard.doc_id(i) for i in range(5)] == [None, -3, 5, 5, 90]
+    assert shard.find(5).tolist() == list(range(4, 10)) and shard.find(90).tolist() == list(range(30, 40))
+    assert shard.find(6) is None and shard.find(-9) is None and shard.find(91) is None and shard.document(0).tolist() == [0, 1, 2, 3]
+
+
+def test_other_tokenizers_encode_whole_texts(tmp_path):
+    """Without the byte-level pattern nothing is known about where a text may be cut."""
+    t = tokenizers.Tokenizer(tokenizers.models.WordLevel({"a": 0, "b": 1, "a b": 2, "?": 3}, unk_token="?"))
+    t.save(str(tmp_path / "words.json"))
+    encoder = token_store.Encoder(str(tmp_path / "words.json"), 2)
+    assert not encoder.pieces
+    assert [np.frombuffer(x, "<u2").tolist() for x in encoder.encode_batch(["a b", "a", None, ""])] == [[2], [0], [], []]
 
 
 def test_encoder_equals_the_library():
     rng, encoder = random.Random(4), token_store.Encoder(tokenizer_file(), 2, bound=50)
-    texts = ["".join(rng.choice("ab é1²'\n\t .,!-s\u3000\x1c½\u0301") for _ in range(rng.randrange(30))) for _ in range(3000)]
-    want = [np.array(e.ids, "<u2").tobytes() for e in encoder.tokenizer.encode_batch(texts, add_special_tokens=False)]
+    parts = [*"ab é1²'\n\t .,!-s\u3000\x1c½\u0301", *"ab .,   ", "<|endoftext|>"]
+    texts = ["".join(rng.choice(parts) for _ in range(rng.randrange(30))) for _ in range(3000)]
+    want = [np.array(e.ids, "<u2").tobytes() for e in tokenizers.Tokenizer.from_file(tokenizer_file()).encode_batch(texts, add_special_tokens=False)]
     assert [x for i in range(0, 3000, 100) for x in encoder.encode_batch(texts[i : i + 100])] == want
 
 
@@ -204,7 +285,8 @@ def test_elias_fano_select():
     for values in ([], [0], [5], [0, 0, 0], np.cumsum(rng.integers(0, 900, 5000)), np.sort(rng.integers(0, 1 << 40, 300))):
         e = token_store.EliasFano.encode(np.array(values, np.int64))
         back, _ = token_store.EliasFano.from_bytes(memoryview(e.to_bytes()), 0)
-        assert back.decode().tolist() == list(values) and [back.select(i) for i in range(len(values))] == list(values)
+        assert [back.select(i) for i in range(len(values))] == list(values)
+        assert [back.rank(v) for v in (*values, 1 << 41)] == np.searchsorted(values, [*values, 1 << 41]).tolist()
         if len(values) > 1000:
             assert len(e.to_bytes()) < 2 * len(values)
 
@@ -227,6 +309,33 @@ def test_embedding_links(spark):
     assert embedding_dedup.embedding_links(df.where("false")).count() == 0
 
 
+@pytest.mark.parametrize(("dim", "rows"), [(64, 10**4), (64, 10**6), (64, 10**9), (768, 10**6), (768, 10**9)])
+def test_recall_of_buckets_at_the_threshold(dim, rows):
+    tables, hashes = embedding_dedup.lsh_shape(rows, dim)
+    rng = np.random.default_rng(dim)
+    a, b = rng.normal(size=(2, 300, dim))
+    a /= np.linalg.norm(a, axis=1, keepdims=True)
+    b -= (a * b).sum(axis=1, keepdims=True) * a
+    b = 0.9 * a + np.sqrt(1 - 0.81) * b / np.linalg.norm(b, axis=1, keepdims=True)
+    x, y = (embedding_dedup.bucket_codes(v, tables, hashes) for v in (a, b))
+    assert (x[:, :, :, None] == y[:, :, None, :]).any(axis=(1, 2, 3)).mean() >= 0.97
+
+
+def test_mixed_documents_keep_rows_apart(spark):
+    """Repeated ids, null ids and columns named like the helpers: each row is written as often as it is taken."""
+    rows = [(1, "a b c", "s", 7, 1), (1, "d e f", "s", 7, 2), (None, "g h", "s", 7, 3), (None, "i j", None, 7, 4), (5, None, "s", 7, 5), (6, "k " * 8, "t", 7, 6)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, size int, taken int").withColumns({"key": F.lit("x"), "number": F.lit(1), "copy": F.lit(2), "row": F.lit(3)})
+    want = collections.Counter()
+    for r in mixing.mix_sources(docs).collect():
+        want[r.doc_id] += r.taken
+    mixed = mixing.mixed_documents(docs.repartition(3))
+    got = collections.Counter()
+    for r in mixed.collect():
+        got[r.doc_id] += len(r.text.split())
+    assert mixed.schema.names == docs.schema.names and got == +want and {r.taken for r in mixed.collect()} >= {3, 4, 6}
+    assert sorted(map(tuple, mixed.collect()), key=str) == sorted(map(tuple, mixing.mixed_documents(docs.repartition(1)).collect()), key=str)
+
+
 def test_mixing_targets_and_budgets(spark):
     docs = spark.createDataFrame([(i, " ".join(["w"] * (i % 7)), s) for i, s in enumerate(["b"] * 40 + ["a"] * 4 + [None] * 30 + ["c"] * 9)] + [(99, None, "a")], "doc_id long, text string, source string")
     rows = mixing.mix_sources(docs).collect()
@@ -279,6 +388,21 @@ def test_decontamination_finds_edited_items(spark):
     assert decontamination.decontaminate(frame(spark, texts), bench).count() == len(texts) - len({d for d, _ in got})
 
 
+def test_decontamination_of_long_items_null_ids_and_other_columns(spark):
+    rng = random.Random(16)
+    word = lambda: f"t{rng.randrange(9000)}"
+    long, short = [word() for _ in range(700)], [word() for _ in range(20)]
+    around = [[word() for _ in range(900)] for _ in range(6)]
+    near = [w if i % 60 else word() for i, w in enumerate(long)]
+    texts = [around[0] + long + around[1], around[2] + near, around[3] + long[:300], short, around[4] + short, around[5], long[:50] * 30]
+    rows = [(None if i in (0, 5) else 8 if i in (4, 6) else i, " ".join(t), "x", 1) for i, t in enumerate(texts)] + [(None, None, "x", 1)]
+    docs = spark.createDataFrame(rows, "id long, body string, doc_id string, mark int")
+    bench = spark.createDataFrame([(1, " ".join(long)), (2, " ".join(short))], "item_id long, text string")
+    kept = decontamination.decontaminate(docs.repartition(2), bench, id_col="id", text_col="body")
+    assert kept.schema == docs.schema
+    assert sorted(((r.id, r.body) for r in kept.collect()), key=str) == sorted([(rows[i][0], rows[i][1]) for i in (2, 5, 6, 7)], key=str)
+
+
 def test_line_chunks_are_removed_after_the_first(spark):
     rng = random.Random(8)
     line = lambda: " ".join(rng.choice("abcdefgh") * 3 for _ in range(6))
@@ -351,7 +475,11 @@ def test_url_rules_and_trees(spark):
         rule = plain_rule(host.lower(), path)
         assert (r.host, r.path, r.rule) == (host.lower(), path, str(rule) if rule else None)
         assert r.verdict == (rule.verdict if rule else "block" if r.score > 0 else "allow")
-    judged = url_filter.filter_urls(big, [], model).join(labelled.distinct().join(big, "url").select("page_id", "block"), "page_id")
-    hits = judged.agg(F.avg(((F.col("verdict") == "block") == F.col("block")).cast("double"))).first()[0]
-    assert hits > 0.98
+    fold = F.pmod(F.xxhash64(F.regexp_extract("url", "://([^/?#]*)", 1)), F.lit(4)) == 0  # whole hosts are held out
+    judge = url_filter.train_url_model(labelled.where(~fold), 4000)
+    held = url_filter.filter_urls(big.where(fold), [], judge).join(labelled.where(fold).distinct().join(big, "url").select("page_id", "block"), "page_id")
+    right = ((F.col("verdict") == "block") == F.col("block")).cast("double")
+    hits, base = held.agg(F.avg(right), F.avg((~F.col("block")).cast("double"))).first()
+    assert hits >= base - 0.02
+    assert sum(any(judge.names[t.feature] != "suffix_rate" for t in (x, x.left, x.right) if t is not None and t.left is not None) for x in judge.trees) > 0
     assert url_filter.filter_urls(pages.where("false"), URL_RULES, url_filter.train_url_model(labelled.where("false"))).count() == 0

@@ -47,13 +47,12 @@ def shingled(rows: DataFrame, width: int, *keep: str) -> DataFrame:
     return rows.select(*keep, F.inline(once)).where("n > 0")
 
 
-def simhash(hashes: Column) -> Column:
-    """Majority of each bit over the hashes.
+def simhash(hashes: Column, slices: int) -> Column:
+    """Majority of each bit over less than 2^slices hashes.
 
     Counters are bit-sliced: slice i holds bit i of the counts of all 64 bits, so adding a hash is a ripple of ANDs and XORs,
-    and the comparison with half the number works on slices too. Good for up to 2^20 - 1 hashes.
+    and the comparison with half the number works on slices too.
     """
-    slices = 20
 
     def add(state: Column, h: Column) -> Column:
         carry, out = h, []
@@ -104,17 +103,35 @@ def find_contamination(docs: DataFrame, items: DataFrame, width: int = 5, num: i
     item = shingled(items.select(F.col(item_col).alias("item_id"), F.col(item_text_col).alias("text")), width, "item_id")
     item = materialise(item.select("item_id", F.col("n").alias("length"), F.col("all").alias("target")))
     texts = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    passes = max(1, -(-(item.agg(F.sum(F.size("target"))).first()[0] or 0) // BROADCAST_SHINGLES))
+    total, longest = item.agg(F.sum(F.size("target")), F.max(F.size("target"))).first()
+    passes, longest = max(1, -(-(total or 0) // BROADCAST_SHINGLES)), longest or 1
     found = None
     for k in range(passes):
         part = item if passes == 1 else item.where(F.pmod(F.xxhash64("item_id"), F.lit(passes)) == k)
-        more = _find(texts, part, width, num, den, radius)
+        more = _find(texts, part, width, num, den, radius, longest)
         found = more if found is None else found.unionByName(more)
     return found
 
 
-def _find(texts: DataFrame, item: DataFrame, width: int, num: int, den: int, radius: int) -> DataFrame:
+def hits_around(count: Column, longest: int) -> Column:
+    """No fewer than the hits of a window of `count` shingles that begins at a hit, or ends with the text and holds it.
+
+    Exact up to 128 shingles; beyond that, the hits of a frame of the next power of 2. Frames are as many as that of the longest.
+    """
+    ahead = W.partitionBy("doc_id", "row", "length").orderBy("at")
+    near = F.concat(*(F.collect_list("at").over(ahead.rangeBetween(*frame)) for frame in ((-127, -1), (0, 127))))
+    out = F.size(F.filter(near, lambda x: (x >= F.col("start")) & (x < F.col("start") + count)))
+    reach = 128
+    while reach < longest:
+        frame = F.count("*").over(ahead.rangeBetween(-2 * reach, 2 * reach))
+        out = F.when(count > reach, frame).otherwise(out)
+        reach *= 2
+    return out
+
+
+def _find(texts: DataFrame, item: DataFrame, width: int, num: int, den: int, radius: int, longest: int) -> DataFrame:
     """The search for items whose shingles may be broadcast: one pass over the texts, which are never shuffled."""
+    slices = longest.bit_length()
     lengths = F.broadcast(item.select(F.explode(F.array_distinct("target")).alias("h"), "length").groupBy("h").agg(F.collect_set("length").alias("lengths")))
     # The shingles of a whole text stay a reference within the fused stage; only the windows of hits are written.
     hits = shingled(texts, width, "doc_id").select("doc_id", "row", "n", "all", F.posexplode("all").alias("at", "h")).join(lengths, "h")
@@ -126,14 +143,12 @@ def _find(texts: DataFrame, item: DataFrame, width: int, num: int, den: int, rad
     hits = materialise(hits.select("doc_id", "row", "at", "length", "count", "item_count", "start", F.slice("all", F.col("start") + 1, F.col("count")).alias("window")))
 
     # A window must share den * common >= num * (count + item_count - common) of its shingles.
-    ahead = W.partitionBy("doc_id", "row", "length").orderBy("at")
-    hits = hits.select("*", F.collect_list("at").over(ahead.rangeBetween(0, 127)).alias("next"), F.collect_list("at").over(ahead.rangeBetween(-127, -1)).alias("last"))
-    inside = F.size(F.filter(F.concat("next", "last"), lambda x: (x >= F.col("start")) & (x < F.col("start") + F.col("count"))))
-    enough = (den + num) * inside >= num * (F.col("count") + F.col("item_count"))
-    window = hits.where(enough | (F.col("count") > 127)).dropDuplicates(["doc_id", "row", "length", "start"])
-    window = materialise(window.select("doc_id", "length", "start", "window", simhash(F.col("window")).alias("f")))
+    hits = hits.withColumn("inside", hits_around(F.col("count"), longest))
+    enough = (den + num) * F.col("inside") >= num * (F.col("count") + F.col("item_count"))
+    window = hits.where(enough).dropDuplicates(["doc_id", "row", "length", "start"])
+    window = materialise(window.select("doc_id", "length", "start", "window", simhash(F.col("window"), slices).alias("f")))
 
-    marked = item.select("item_id", "length", "target", simhash(F.col("target")).alias("g"))
+    marked = item.select("item_id", "length", "target", simhash(F.col("target"), slices).alias("g"))
     listed = F.array(*(F.struct(F.lit(i).alias("b"), block(F.col("g"), i).bitwiseXOR(F.lit(m).cast("long")).alias("v")) for i in range(BLOCKS) for m in near_masks(radius // BLOCKS)))
     index = marked.select("item_id", "length", "g", F.explode(listed).alias("k")).select("item_id", "length", "g", "k.b", "k.v")
     probe = window.select("doc_id", "length", "start", "f", F.explode(F.array(*(F.struct(F.lit(i).alias("b"), block(F.col("f"), i).alias("v")) for i in range(BLOCKS)))).alias("k")).select("doc_id", "length", "start", "f", "k.b", "k.v")
@@ -149,7 +164,12 @@ def _find(texts: DataFrame, item: DataFrame, width: int, num: int, den: int, rad
     return out.select("doc_id", "item_id", F.col("windows").cast("long").alias("windows"), F.col("best.start").cast("long").alias("start"), (F.col("best.common") / F.col("best.union")).cast("double").alias("similarity"))
 
 
-def decontaminate(docs: DataFrame, items: DataFrame, **options: object) -> DataFrame:
-    """The documents without those that hold a benchmark item; all columns stay."""
-    found = find_contamination(docs, items, **options).select(F.col("doc_id").alias("leaked")).distinct()
-    return docs.join(found, docs["doc_id"] == found["leaked"], "left_anti")
+def decontaminate(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options: object) -> DataFrame:
+    """The documents without those that hold a benchmark item; all columns stay.
+
+    Each row is judged by its own text: rows that share an id, and rows with a null id, go or stay one by one.
+    """
+    mark = F.xxhash64(text_col)
+    keyed = docs.select(F.struct(F.col(id_col).alias("id"), mark.alias("mark")).alias("doc_id"), F.col(text_col).alias("text"))
+    found = find_contamination(keyed, items, **options).select("doc_id.*").distinct()
+    return docs.join(found, docs[id_col].eqNullSafe(found["id"]) & (F.xxhash64(docs[text_col]) == found["mark"]), "left_anti")

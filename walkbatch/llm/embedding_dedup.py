@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -149,14 +150,28 @@ def _compare(threshold: float):
     return run
 
 
-def lsh_shape(rows: int, dim: int) -> tuple[int, int]:
-    """Tables and hashes a table for so many vectors: buckets stay small as rows grow, and misses stay near 0.5 %.
+@lru_cache(maxsize=16)
+def meeting_chance(dim: int, hashes: int, threshold: float, pairs: int = 1500, tables: int = 4) -> float:
+    """How often two vectors at the threshold meet in a table, a probe of each counted: measured on random pairs of that cosine."""
+    rng = np.random.Generator(np.random.PCG64([dim, hashes]))
+    a, b = rng.normal(size=(2, pairs, dim))
+    a /= np.linalg.norm(a, axis=1, keepdims=True)
+    if dim == 1:
+        return 1.0
+    b -= (a * b).sum(axis=1, keepdims=True) * a
+    b = threshold * a + math.sqrt(max(0.0, 1 - threshold**2)) * b / np.linalg.norm(b, axis=1, keepdims=True)
+    x, y = bucket_codes(a, tables, hashes, 2), bucket_codes(b, tables, hashes, 2)
+    return float((x[:, :, :, None] == y[:, :, None, :]).any(axis=(2, 3)).mean())
 
-    A hash agrees for a cosine of 0.9, the neighbouring bucket tried, with a chance of about 0.68 in 64 dimensions.
+
+def lsh_shape(rows: int, dim: int, threshold: float = 0.9, misses: float = 0.005) -> tuple[int, int]:
+    """Tables and hashes a table for so many vectors: buckets stay small as rows grow, and of pairs at the threshold about
+    `misses` meet in no table, fewer of closer ones.
     """
     wide = 2 << max(0, dim - 1).bit_length()
     hashes = max(1, round(math.log(max(rows, 2)) / math.log(max(wide, 2))))
-    return math.ceil(math.log(0.005) / math.log(1 - 0.68**hashes)), hashes
+    chance = min(0.999, max(0.001, meeting_chance(dim, hashes, threshold)))
+    return math.ceil(math.log(misses) / math.log(1 - chance)), hashes
 
 
 def embedding_links(vectors: DataFrame, threshold: float = 0.9, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
@@ -164,7 +179,7 @@ def embedding_links(vectors: DataFrame, threshold: float = 0.9, id_col: str = "v
 
     Null, empty and zero vectors, and those with null or non-finite components, link with nothing and are kept. Vectors of
     different lengths don't link. Equal vectors form a class with one representative and always link. Rows that share an id
-    are one node.
+    are one node. A null id keeps its row; a vector that only rows with null ids have links with its copies alone.
     """
     spark = vectors.sparkSession
     parts = shuffle_partitions(spark)
@@ -172,7 +187,7 @@ def embedding_links(vectors: DataFrame, threshold: float = 0.9, id_col: str = "v
     prints = materialise(rows.mapInArrow(_fingerprints, "vec long, k1 long, k2 long, v binary"))
     classes = materialise(prints.where("k1 is not null").groupBy("k1", "k2").agg(F.min("vec").alias("rep"), F.count("*").alias("copies"), F.max(F.length("v")).alias("bytes")))
     stats = classes.agg(F.count("*"), F.max("bytes")).first()
-    tables, hashes = lsh_shape(stats[0], (stats[1] or 8) // 8)
+    tables, hashes = lsh_shape(stats[0], (stats[1] or 8) // 8, threshold)
 
     reps = prints.join(classes.select(F.col("rep").alias("vec"), "k1", "k2", "copies"), ["vec", "k1", "k2"]).dropDuplicates(["vec", "k1", "k2"])
     coded = materialise(reps.select("vec", "copies", "v").mapInArrow(_codes(tables, hashes), "vec long, copies long, v binary, codes array<long>"))

@@ -260,12 +260,11 @@ def _bucket_links(needed: int):
 
 
 def sketch_labels(reps: DataFrame) -> DataFrame:
-    """reps(doc, sketch) to (doc, label): the smallest document that shared sketches lead to, itself where there is none."""
-    entries = materialise(reps.select("doc", F.posexplode("sketch").alias("place", "value")))
-    heads = materialise(entries.groupBy("place", "value").agg(F.min("doc").alias("head"), F.max("doc").alias("last")).where("head <> last").drop("last"))
-    same = connected_components(entries.join(heads, ["place", "value"]).where("doc <> head").select(F.col("head").alias("a"), F.col("doc").alias("b")))
-    known = reps.select("doc").distinct().join(same.withColumnRenamed("node", "doc"), "doc", "left")
-    return known.select("doc", F.coalesce("label", "doc").alias("label"))
+    """reps(doc, sketch) to (doc, label): the smallest document that has one of its sketches; itself where it has none."""
+    entries = reps.select("doc", F.posexplode("sketch").alias("place", "value"))
+    heads = materialise(entries.groupBy("place", "value").agg(F.min("doc").alias("head")))
+    labels = entries.join(heads, ["place", "value"]).groupBy("doc").agg(F.min("head").alias("label"))
+    return labels.unionAll(reps.where(F.size("sketch") == 0).select("doc", F.col("doc").alias("label"))).distinct()
 
 
 def _sets(width: int):

@@ -136,7 +136,9 @@ SELECT doc_id, size, source_size, target, (e * size + greatest(0, least(size, bu
 
 def op10_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     kept = remove_repeated_bytes(table(spark, sf_dir, "documents"))
-    return kept.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+    # As text, bytes of a character that a cut divides show as a replacement.
+    text = F.make_valid_utf8(F.col("kept").cast("string"))
+    return kept.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"), text.alias("text"))
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {

@@ -6,8 +6,11 @@ strings around it can cover. Hulls that occur twice are removed whole. Where an
 starts are dealt into a few ranges, and hulls that share what all strings of a range have in common form a group. A group's
 hulls are the documents of a collection: column by column from the right, one symbol of each is inserted, the order of all
 suffixes and the common prefixes of neighbours are updated, and a suffix whose common prefix reaches `length` begins a
-repeated string. Large groups are first divided into narrower ranges, down to single starts, where equal bytes decide; so no
-task gathers an unbounded group.
+repeated string. Large groups are first divided into narrower ranges, down to single starts, whose strings are compared as
+bytes; so no task gathers an unbounded group.
+
+Whole hulls, and all that the strings of a range cover, count as equal where 128 bits of hashes agree: two of 64 bits, of the
+anchor or range and of the hull. Groups by one 64-bit hash are only candidates.
 """
 
 from __future__ import annotations
@@ -170,7 +173,10 @@ def _rows(out: list[list], names: list[str]) -> pa.RecordBatch:
 
 
 def _divide(shape: Shape, fan: int = 2):
-    """Each hull once for every part of its range of starts that it has strings in, with the hash of what all those share."""
+    """Each hull once for every part of its range of starts that it has strings in, with the hash of what all those share.
+
+    Of a single start only its string goes on.
+    """
     names = ["part", "first", "last", "doc", "row", "at", "copies", "before", "after", "bytes"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -184,7 +190,7 @@ def _divide(shape: Shape, fan: int = 2):
                     if y >= skip and x + shape.length <= skip + len(data):
                         core = data[max(0, y - skip) : x + shape.length - skip]
                         key = xxhash.xxh3_64_intdigest(core, seed=(part ^ x * 1000003 ^ y) & 0xFFFFFFFFFFFFFFFF) - (1 << 63)
-                        for column, v in zip(out, (key, x, y, doc, row, at, copies, before, after, data), strict=True):
+                        for column, v in zip(out, (key, x, y, doc, row, at, copies, before, after, core if x == y else data), strict=True):
                             column.append(v)
             yield _rows(out, names)
 
@@ -297,12 +303,14 @@ def remove_repeated_bytes(docs: DataFrame, shape: Shape = Shape(), bound: int =
     start = F.greatest(F.col("at") - shape.back, F.lit(0))
 
     found = materialise(texts.where(F.octet_length("text") >= shape.length).select("doc", "row", "text").mapInArrow(_find_anchors(shape), "doc long, row long, anchor long, hull long, at int, after int"))
-    again = found.groupBy("anchor").agg(F.count("*").alias("total")).where("total > 1").select("anchor")
+    # What is counted is a table before it is joined, so a join may split the task of a key that many rows have.
+    again = materialise(found.groupBy("anchor").agg(F.count("*").alias("total")).where("total > 1").select("anchor"))
     places = materialise(found.join(again, "anchor"))
     drop(found)
-    hulls = places.groupBy("anchor", "hull").agg(F.count("*").alias("copies"))
-    variants = hulls.groupBy("anchor").agg(F.count("*").alias("variants"))
-    placed = materialise(places.join(hulls.join(variants, "anchor"), ["anchor", "hull"]))
+    hulls = materialise(places.groupBy("anchor", "hull").agg(F.count("*").alias("copies")))
+    variants = materialise(hulls.groupBy("anchor").agg(F.count("*").alias("variants")))
+    hulls = materialise(hulls.join(variants, "anchor"))
+    placed = materialise(places.join(hulls, ["anchor", "hull"]))
     drop(places)
     spans = [placed.where("copies > 1").select("doc", "row", start.alias("start"), (F.col("at") + F.col("after")).alias("end"))]
 
@@ -314,10 +322,11 @@ def remove_repeated_bytes(docs: DataFrame, shape: Shape = Shape(), bound: int =
     edges = F.array(*(F.struct(F.lit(x).alias("first"), F.lit(y).alias("last")) for x, y in shape.bounds()))
     items = cut.select("doc", "row", "at", "after", "copies", F.inline(F.arrays_zip(F.col("parts").alias("part"), F.col("fulls").alias("full"), edges.alias("edge")))).where("part <> 0")
     items = items.select("doc", "row", "at", "after", "copies", "part", "full", F.col("edge.first").alias("first"), F.col("edge.last").alias("last"))
-    classes = items.groupBy("part", "full").agg(F.count("*").alias("same"), F.max("copies").alias("most"))
+    classes = materialise(items.groupBy("part", "full").agg(F.count("*").alias("same"), F.max("copies").alias("most")))
     needed = F.max((F.col("same") == 1) & (F.col("most") == 1)).alias("needed")
-    groups = classes.groupBy("part").agg(F.count("*").alias("members"), F.sum("same").alias("all"), needed).where(F.col("all") > 1)
-    items = materialise(items.join(classes.join(groups, "part"), ["part", "full"]))
+    groups = materialise(classes.groupBy("part").agg(F.count("*").alias("members"), F.sum("same").alias("all"), needed).where(F.col("all") > 1))
+    classes = materialise(classes.join(groups, "part"))
+    items = materialise(items.join(classes, ["part", "full"]))
     release(spark)
     base = F.col("at") - shape.back
     reach = F.greatest(base + F.col("first"), start).alias("start"), F.least(base + F.col("last") + shape.length, F.col("at") + F.col("after")).alias("end")
@@ -334,13 +343,14 @@ def remove_repeated_bytes(docs: DataFrame, shape: Shape = Shape(), bound: int =
     small, large = [open_.where(F.col("members") <= bound).drop("members")], open_.where(F.col("members") > bound).drop("members")
     while not large.isEmpty():
         split = materialise(large.mapInArrow(_divide(shape), item))
-        sizes = split.groupBy("part").agg(F.count("*").alias("members")).where("members > 1")
-        split = materialise(split.join(sizes, "part"))
-        single = split.where((F.col("first") == F.col("last")) & (F.col("copies") == 1))
+        single = split.where("first = last")
+        twins = materialise(single.groupBy("part", "bytes").agg(F.count("*").alias("members")).where("members > 1").select("part", "bytes"))
         begin = F.col("at") - shape.back + F.col("first")
-        spans.append(single.select("doc", "row", begin.alias("start"), (begin + shape.length).alias("end")))
-        small.append(split.where((F.col("first") < F.col("last")) & (F.col("members") <= bound)).drop("members"))
-        large = split.where((F.col("first") < F.col("last")) & (F.col("members") > bound)).drop("members")
+        spans.append(single.where("copies = 1").join(twins, ["part", "bytes"]).select("doc", "row", begin.alias("start"), (begin + shape.length).alias("end")))
+        sizes = materialise(split.where("first < last").groupBy("part").agg(F.count("*").alias("members")).where("members > 1"))
+        split = materialise(split.where("first < last").join(sizes, "part"))
+        small.append(split.select(*open_.columns).where(F.col("members") <= bound).drop("members"))
+        large = split.select(*open_.columns).where(F.col("members") > bound).drop("members")
     groups = small[0]
     for more in small[1:]:
         groups = groups.unionByName(more)

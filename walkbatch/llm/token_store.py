@@ -3,17 +3,18 @@
 A store is a table of shards in ascending document order; a shard is one binary value, so any store that Spark can write to
 holds it. Layout of a shard, little-endian:
 
-    magic 8 bytes | id width 1 (2 or 4), 7 bytes zero | documents u64 | ids u64
+    magic 8 bytes | id width 1 (2 or 4), 7 bytes zero | documents u64 | documents without an id u64 | ids u64
     | Elias-Fano sequence of boundaries (documents + 1 values, the first 0) | Elias-Fano sequence of document ids, less the first
     | first document id i64 | id array
 
 An Elias-Fano sequence of n values up to u keeps the low bits of each value packed, and its high bits in unary: near
-2 + log2(u / n) bits a value. A select structure remembers the place of every 64th one bit, so an offset is found without a
-table of 64-bit numbers.
+2 + log2(u / n) bits a value. A select structure is stored with it, the place of every 64th one bit, so an offset is found
+without a table of 64-bit numbers. Documents without an id come first.
 """
 
 from __future__ import annotations
 
+import json
 import os
 import re
 import struct
@@ -29,94 +30,105 @@ from pyspark.sql import types as T
 
 from walkbatch.llm.shared import new_scratch
 
-MAGIC = b"WBTOKEF1"
+MAGIC = b"WBTOKEF2"
 SAMPLE = 64
 SHARD_BYTES = 8 << 20
 
 
 class EliasFano:
-    """A non-decreasing sequence of non-negative integers."""
+    """A non-decreasing sequence of non-negative integers: low bits, high bits, and places of one bits among the high ones."""
 
-    def __init__(self, n: int, low_bits: int, low: np.ndarray, high: np.ndarray) -> None:
-        self.n, self.low_bits, self.low, self.high = n, low_bits, low, high
-        self._ones = np.flatnonzero(np.unpackbits(high, bitorder="little"))[::SAMPLE].astype(np.uint32) if n else np.empty(0, np.uint32)
+    def __init__(self, n: int, low_bits: int, low: bytes, high: bytes, samples: bytes) -> None:
+        self.n, self.low_bits, self.low, self.high, self.samples = n, low_bits, low, high, samples
 
     @classmethod
     def encode(cls, values: np.ndarray) -> EliasFano:
         values = np.asarray(values, np.int64)
         n = len(values)
         if not n:
-            return cls(0, 0, np.empty(0, np.uint8), np.empty(0, np.uint8))
+            return cls(0, 0, b"", b"", b"")
         low_bits = max(0, int((int(values[-1]) + 1) // n).bit_length() - 1)
         bits = ((values[:, None] >> np.arange(low_bits)) & 1).astype(np.uint8) if low_bits else np.empty((n, 0), np.uint8)
         high = np.zeros(n + int(values[-1] >> low_bits), np.uint8)
-        high[(values >> low_bits) + np.arange(n)] = 1
-        return cls(n, low_bits, np.packbits(bits.ravel(), bitorder="little"), np.packbits(high, bitorder="little"))
+        ones = (values >> low_bits) + np.arange(n)
+        high[ones] = 1
+        return cls(n, low_bits, np.packbits(bits.ravel(), bitorder="little").tobytes(), np.packbits(high, bitorder="little").tobytes(), ones[::SAMPLE].astype("<u8").tobytes())
 
     def select(self, i: int) -> int:
         """The i-th value: from the sampled one bit below, on through the unary bits."""
         if not 0 <= i < self.n:
             raise IndexError(i)
-        at = int(self._ones[i // SAMPLE])
+        (at,) = struct.unpack_from("<Q", self.samples, i // SAMPLE * 8)
         left = i % SAMPLE
         byte = at // 8
-        word = int(self.high[byte]) >> (at % 8) << (at % 8)
+        word = int.from_bytes(self.high[byte : byte + 8], "little") >> (at % 8) << (at % 8)
         while (ones := word.bit_count()) <= left:
             left -= ones
-            byte += 1
-            word = int(self.high[byte])
+            byte += 8
+            word = int.from_bytes(self.high[byte : byte + 8], "little")
         for _ in range(left):
             word &= word - 1
         top = byte * 8 + (word & -word).bit_length() - 1 - i
         low, at = 0, i * self.low_bits
         if self.low_bits:
             first, last = at // 8, (at + self.low_bits + 7) // 8
-            low = int.from_bytes(self.low[first:last].tobytes(), "little") >> (at % 8) & (1 << self.low_bits) - 1
+            low = int.from_bytes(self.low[first:last], "little") >> (at % 8) & (1 << self.low_bits) - 1
         return top << self.low_bits | low
 
-    def decode(self) -> np.ndarray:
-        if not self.n:
-            return np.empty(0, np.int64)
-        top = np.flatnonzero(np.unpackbits(self.high, bitorder="little"))[: self.n] - np.arange(self.n)
-        bits = np.unpackbits(self.low, bitorder="little")[: self.n * self.low_bits].reshape(self.n, self.low_bits)
-        low = (bits.astype(np.int64) << np.arange(self.low_bits)).sum(axis=1) if self.low_bits else 0
-        return (top.astype(np.int64) << self.low_bits) | low
+    def rank(self, value: int) -> int:
+        """How many values are smaller: a search over select."""
+        low, high = 0, self.n
+        while low < high:
+            mid = (low + high) // 2
+            low, high = (mid + 1, high) if self.select(mid) < value else (low, mid)
+        return low
 
     def to_bytes(self) -> bytes:
-        return struct.pack("<QQQQ", self.n, self.low_bits, len(self.low), len(self.high)) + self.low.tobytes() + self.high.tobytes()
+        return struct.pack("<QQQQ", self.n, self.low_bits, len(self.low), len(self.high)) + self.low + self.high + self.samples
 
     @classmethod
     def from_bytes(cls, data: memoryview, at: int) -> tuple[EliasFano, int]:
         n, low_bits, low, high = struct.unpack_from("<QQQQ", data, at)
-        at += 32
-        take = np.frombuffer(data, np.uint8, low + high, at)
-        return cls(n, low_bits, take[:low], take[low:]), at + low + high
+        a = at + 32
+        b, c = a + low, a + low + high
+        end = c + -(-n // SAMPLE) * 8
+        return cls(n, low_bits, bytes(data[a:b]), bytes(data[b:c]), bytes(data[c:end])), end
 
 
-def write_shard(doc_ids: np.ndarray, lengths: np.ndarray, ids: bytes, width: int) -> bytes:
-    """Documents in ascending order; ids: their token ids, `width` bytes each."""
+def write_shard(doc_ids: list[int | None], lengths: list[int], ids: bytes, width: int) -> bytes:
+    """Documents in ascending order, null ids first; ids: their token ids, `width` bytes each."""
     bounds = np.concatenate((np.zeros(1, np.int64), np.cumsum(lengths, dtype=np.int64)))
-    first = int(doc_ids[0])
-    head = MAGIC + struct.pack("<B7xQQ", width, len(doc_ids), int(bounds[-1]))
-    return head + EliasFano.encode(bounds).to_bytes() + EliasFano.encode(np.asarray(doc_ids, np.int64) - first).to_bytes() + struct.pack("<q", first) + ids
+    nulls = sum(x is None for x in doc_ids)
+    known = np.array(doc_ids[nulls:], np.int64)
+    first = int(known[0]) if len(known) else 0
+    head = MAGIC + struct.pack("<B7xQQQ", width, len(doc_ids), nulls, int(bounds[-1]))
+    return head + EliasFano.encode(bounds).to_bytes() + EliasFano.encode(known - first).to_bytes() + struct.pack("<q", first) + ids
 
 
 class Shard:
-    """A shard read back; ids(i) finds one document through the select structure."""
+    """A shard read back; documents are found through the select structures alone."""
 
     def __init__(self, data: bytes) -> None:
         view = memoryview(data)
         if bytes(view[:8]) != MAGIC:
             raise ValueError("not a token shard")
-        self.width, self.documents, self.total = struct.unpack_from("<B7xQQ", view, 8)
-        self.bounds, at = EliasFano.from_bytes(view, 32)
-        offsets, at = EliasFano.from_bytes(view, at)
-        (first,) = struct.unpack_from("<q", view, at)
-        self.doc_ids = offsets.decode() + first
-        self._ids = np.frombuffer(view, np.dtype(f"<u{self.width}"), self.total, at + 8)
+        self.width, self.documents, self.nulls, self.total = struct.unpack_from("<B7xQQQ", view, 8)
+        self.bounds, at = EliasFano.from_bytes(view, 40)
+        self.offsets, at = EliasFano.from_bytes(view, at)
+        (self.first,) = struct.unpack_from("<q", view, at)
+        self.ids = np.frombuffer(view, np.dtype(f"<u{self.width}"), self.total, at + 8)
 
-    def ids(self, i: int) -> np.ndarray:
-        return self._ids[self.bounds.select(i) : self.bounds.select(i + 1)]
+    def doc_id(self, i: int) -> int | None:
+        return self.first + self.offsets.select(i - self.nulls) if i >= self.nulls else None
+
+    def document(self, i: int) -> np.ndarray:
+        """Token ids of the i-th document."""
+        return self.ids[self.bounds.select(i) : self.bounds.select(i + 1)]
+
+    def find(self, doc_id: int) -> np.ndarray | None:
+        """Token ids of the first document with this id."""
+        i = self.nulls + (self.offsets.rank(doc_id - self.first) if doc_id >= self.first else 0)
+        return self.document(i) if i < self.documents and self.doc_id(i) == doc_id else None
 
 
 @lru_cache(maxsize=2)
@@ -125,15 +137,22 @@ def load_tokenizer(path: str):
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     from tokenizers import Tokenizer
 
-    t = Tokenizer.from_file(path)
-    t.encode_special_tokens = True
-    return t
+    return Tokenizer.from_file(path)
+
+
+def splits_at_spaces(tokenizer) -> bool:
+    """Is this a byte-level tokenizer as it comes: its own pattern, no prefix space, and nothing done to the text before or after?"""
+    parts = json.loads(tokenizer.to_str())
+    plain = {"type": "ByteLevel", "add_prefix_space": False, "use_regex": True}
+    kind = parts.get("pre_tokenizer") or {}
+    return {k: kind.get(k) for k in plain} == plain and not any(parts.get(k) for k in ("normalizer", "truncation", "padding"))
 
 
 class Encoder:
     """Token ids of whole texts as bytes, with the ids of pieces remembered.
 
-    A byte-level pre-tokenizer always begins a token at a single space between two characters that aren't space, and ends one
+    Texts that hold an added token of the tokenizer go to the library whole, and so do all texts where the tokenizer isn't
+    known to split at spaces. For the others: a byte-level pre-tokenizer always begins a token at a single space between two characters that aren't space, and ends one
     where letters end; what it does with the text on either side does not depend on the other. So a text is cut at such
     spaces, an unknown piece after its letters, and only words not seen before go to the library, many in one string: with
     their spaces they are cut apart in the same way, and a token that begins with a space begins a word.
@@ -146,6 +165,9 @@ class Encoder:
         self.tokenizer, self.dtype, self.bound = load_tokenizer(path), np.dtype(f"<u{width}"), bound
         size = self.tokenizer.get_vocab_size()
         self.begins = np.array([(self.tokenizer.id_to_token(i) or "").startswith("\u0120") for i in range(size)])
+        self.pieces = splits_at_spaces(self.tokenizer)
+        added = sorted(t.content for t in self.tokenizer.get_added_tokens_decoder().values())
+        self.added = re.compile("|".join(map(re.escape, added))) if added else None
         self.plain: dict[str, bytes] = {}
         self.spaced: dict[str, bytes] = {}
 
@@ -194,6 +216,11 @@ class Encoder:
         if len(self.spaced) + len(self.plain) > self.bound:
             self.spaced.clear()
             self.plain.clear()
+        whole = [i for i, t in enumerate(texts) if t and (not self.pieces or self.added and self.added.search(t))]
+        if whole:
+            ids = {i: x.tobytes() for i, x in zip(whole, self._ids([texts[i] for i in whole]), strict=True)}
+            rest = iter(self.encode_batch([t for i, t in enumerate(texts) if i not in ids])) if len(whole) < len(texts) else iter(())
+            return [ids[i] if i in ids else next(rest) for i in range(len(texts))]
         cut = [self._cut(t) if t else None for t in texts]
         self._learn_plain({c[0] for c in cut if c})
         rest = [c[1:] if c else [] for c in cut]
@@ -221,7 +248,7 @@ def _encode(path: str, end_id: int, width: int):
         docs, lengths, chunks, size = [], [], [], 0
 
         def flush() -> pa.RecordBatch:
-            data = write_shard(np.array(docs), np.array(lengths), b"".join(chunks), width)
+            data = write_shard(docs, lengths, b"".join(chunks), width)
             row = {"part": [part], "seq": [seq], "n_docs": [len(docs)], "n_ids": [sum(lengths)], "data": [data]}
             return pa.RecordBatch.from_pydict(row, schema=pa.schema([("part", pa.int32()), ("seq", pa.int32()), ("n_docs", pa.int64()), ("n_ids", pa.int64()), ("data", pa.binary())]))
 
@@ -247,10 +274,10 @@ def write_token_store(docs: DataFrame, tokenizer: str, out: str, end_id: int = 2
     """Encode each whole text (null: empty), append end_id, and write shards in ascending id order to the folder `out`.
 
     Ids take two bytes where the vocabulary allows it, else four. Repeated ids stay, in order of their text; rows with a null
-    id can't be addressed and raise an error. An empty table gives a store without shards.
+    id come first, and can be read but not looked up. An empty table gives a store without shards.
     """
     width = 2 if max(load_tokenizer(tokenizer).get_vocab_size(), end_id + 1) <= 1 << 16 else 4
-    rows = docs.select(F.when(F.col(id_col).isNull(), F.raise_error(F.lit("a token store needs document ids"))).otherwise(F.col(id_col)).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     dealt = rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
     dealt.mapInArrow(_encode(tokenizer, end_id, width), "part int, seq int, n_docs long, n_ids long, data binary").write.option("compression", "zstd").parquet(out)
     return out
@@ -260,9 +287,13 @@ def _decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for base, data in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
             shard = Shard(data.as_py())
-            bounds = shard.bounds.decode()
-            crc = [zlib.crc32(shard._ids[a:b].astype("<u4").tobytes()) for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
-            yield pa.RecordBatch.from_arrays([pa.array(shard.doc_ids), pa.array(bounds[:-1] + base), pa.array(np.diff(bounds)), pa.array(crc, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
+            ids = memoryview(shard.ids.astype("<u4")).cast("B")
+            for low in range(0, shard.documents, 4096):
+                at = range(low, min(shard.documents, low + 4096))
+                bounds = [*map(shard.bounds.select, at), shard.bounds.select(at.stop)]
+                crc = [zlib.crc32(ids[4 * a : 4 * b]) for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
+                columns = [shard.doc_id(i) for i in at], [base + a for a in bounds[:-1]], [b - a for a, b in zip(bounds[:-1], bounds[1:], strict=True)], crc
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
 
 def read_token_store(spark: SparkSession, path: str) -> DataFrame:

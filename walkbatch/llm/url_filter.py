@@ -140,7 +140,9 @@ class UrlModel:
         for s, v in zip(suffixes, y, strict=True):
             groups.setdefault(s, []).append(float(v))
         model.suffix_rates = {s: (sum(v) + 4 * prior) / (len(v) + 4) for s, v in sorted(groups.items()) if len(v) >= 5}
-        x = np.column_stack((x, [model.suffix_rates.get(s, prior) for s in suffixes]))
+        # A row's own label is left out of the rate it is trained with, else the trees would read it there.
+        others = [(sum(groups[s]) - v + 4 * prior) / (len(groups[s]) + 3) if s in model.suffix_rates else prior for s, v in zip(suffixes, y, strict=True)]
+        x = np.column_stack((x, others))
         score = np.full(len(y), model.base)
         for _ in range(trees):
             p = 1 / (1 + np.exp(-score))
