@@ -13,9 +13,12 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, which driver and executors share; a folder of our own where that is unset, as in tests."""
+    """spark.checkpoint.dir, which driver and executors share; a folder of our own where that is unset and all run in one JVM."""
     at = spark.conf.get("spark.checkpoint.dir", None)
     if not at:
+        master = spark.sparkContext.master
+        if master != "local" and not master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         at = "file://" + tempfile.mkdtemp(prefix="walkbatch-")
         spark.conf.set("spark.checkpoint.dir", at)
     return at.rstrip("/")
