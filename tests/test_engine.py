@@ -11,7 +11,8 @@ from pyspark.sql import functions as F
 
 import __spark_entry__ as entry_point
 from walkbatch.functions.rng import Twister, XorShiftStar, mix32
-from walkbatch.operators import baselines, kernels, measures, ordering, second_order, shuffle, walk
+from walkbatch import experiments
+from walkbatch.operators import baselines, kernels, measures, ordering, planned, second_order, shuffle, walk
 from walkbatch.plans import mckp, model, planner
 from walkbatch.registry import ORACLES, QUERIES
 
@@ -60,10 +61,12 @@ def test_every_mode_and_baseline_walks_the_same_paths(tiny):
         kernels.walk_replicated(tiny, start, 6),
         kernels.walk_replicated(tiny, start, 6, layout="regular"),
         kernels.walk_partitioned(tiny, start, 6, parts=3),
+        planned.walk_planned(tiny, start, 6, planner.plan_uniform(tiny, "DS", 4, target=4)),
+        walk.walk_episodes(tiny, start, 40, 15, 6),
+        baselines.block_staged(tiny, start, 6, parts=3),
         baselines.step_synchronous(tiny, start, 6),
         baselines.run_until_emigrate(tiny, start, 6, parts=3),
         baselines.path_at_once(tiny, start, 6),
-        walk.walk(tiny, start, 6, every=2),
     ):
         assert steps_of(run) == want
 
@@ -84,6 +87,88 @@ def test_presampling_refills_and_uses_each_sample_once(tiny):
     assert salted.steps.count() == run.steps.count()
 
 
+def test_planned_walks_equal_the_relational_form(spark, tiny, star):
+    """For any plan: partitions of both policies, of one degree or several, buffers that outlive a step, and sinks."""
+    directed = graph(spark, [(a, b) for a in range(6) for b in range(9) if a != b and (a * b) % 4 < 2], directed=True)
+    for og, per in ((tiny, 9), (star, 2), (directed, 7)):
+        start = walk.init_by_vertex(og, per)
+        auto = planner.plan_auto(og, density=500, limit=64, target=8)
+        mixed = planner.WalkPlan(auto.group_shift, auto.shifts, tuple("PS" if k % 2 == 0 else "DS" for k in range(len(auto.policies))))
+        measured = planner.plan_auto(og, 250, 64, target=8, profile=planner.model_grid(spark))
+        for plan in (auto, mixed, measured):
+            want, _ = walk.presampled_walk(og, start, 4, planned.presamples(plan))
+            assert steps_of(planned.walk_planned(og, start, 4, plan)) == steps_of(want)
+
+
+def test_a_profile_of_the_model_plans_like_the_model(spark, star):
+    profile = planner.model_grid(spark)
+    plan = planner.plan_auto(star, 1000, 128, target=16, profile=profile)
+    assert plan.weight <= 128 and set(plan.policies) <= {"PS", "DS"}
+    parts = spark.createDataFrame([(1, 64, 64 * 100), (2, 1, 1), (3, 1 << 12, 1 << 12)], "vp_id long, n_vertices long, n_edges long")
+    got = {r.vp_id: r for r in planner.lookup_cost(parts, profile, 900).collect()}
+    assert {k: (r.size_bits, 1.05**r.degree_step <= d < 1.05 ** (r.degree_step + 1)) for (k, r), d in zip(sorted(got.items()), (100, 1, 1), strict=True)} == {1: (6, True), 2: (0, True), 3: (12, True)}
+
+
+def test_arcs_are_not_exchanged(spark, star):
+    """Neither a slot step nor a step over blocks moves the arcs: no exchange above their scans, no sort either."""
+    import contextlib
+    import io
+
+    start = walk.init_by_vertex(star)
+    blocks = planned.graph_blocks(star, 4, lambda c: kernels.pid_of_arcs(star, 4, c))
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        walkers = start.withColumn("part", kernels.pid_of_arcs(star, 4, F.col("vid")))
+        for df, table in ((walk.direct_sample(start, star, 1), star.slots), (walkers.groupBy("part").cogroup(blocks.groupBy("part")).applyInArrow(lambda a, b: a, walkers.schema), blocks)):
+            text = io.StringIO()
+            with contextlib.redirect_stdout(text):
+                df.explain("simple")
+            lines = text.getvalue().splitlines()
+            at = next(i for i, line in enumerate(lines) if "Bucketed: true" in line)
+            depth, above = lines[at].index("FileScan"), []
+            for line in reversed(lines[:at]):
+                indent = len(line) - len(line.lstrip(" :+-*()0123456789"))
+                if indent < depth:
+                    above.append(line)
+                    depth = indent
+            assert above and not any("Exchange" in line for line in above), text.getvalue()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+
+
+def test_slots_and_weights_of_a_hub_are_numbered_in_runs(spark):
+    rows = spark.range(3000).select(F.lit(0).cast("long").alias("src"), F.col("id").alias("dst"), (F.col("id") % 5 + 1).alias("weight")).repartition(7)
+    got = ordering.running_weights(ordering.number_slots(rows), chunk=4).orderBy("slot").collect()
+    weights = np.array([r.weight for r in got])
+    assert [r.dst for r in got] == list(range(3000)) == [r.slot for r in got]
+    assert [r.low for r in got] == (np.cumsum(weights) - weights).tolist()
+
+
+def test_weighted_steps_meet_few_rows(spark):
+    """A hub with uneven weights: two ranges an arc at most, and the law is kept by direct and by pre-sampled steps."""
+    arcs = [(0, i, 1 if i > 3 else 200 * i) for i in range(1, 301)]
+    og = ordering.order_by_degree(spark.createDataFrame(arcs, "a long, b long, weight long"))
+    _, ranges = walk.weighted_slots(og)
+    assert ranges.count() <= 2 * len(arcs)
+    hub = og.vertices.where("deg > 0").first().vid
+    walkers = spark.range(9000).select(F.col("id").alias("wid"), F.lit(hub).alias("vid"), F.lit(300).cast("long").alias("deg"))
+    total = sum(a[2] for a in arcs)
+    name = {r.vid: r.key for r in og.vertices.collect()}
+    pre, cursors = walk.presample_step(walkers, spark.createDataFrame([], "src long, salt long, used long"), og, weighted=True)
+    for moved in (walk.weighted_sample(walkers, og, 1), pre):
+        n = {name[r.vid]: r.n for r in moved.groupBy("vid").agg(F.count("*").alias("n")).collect()}
+        assert sum(n.values()) == 9000 and all(abs(n[k] / 9000 - 200 * k / total) < 0.02 for k in (1, 2, 3))
+    assert cursors.first().used == 9000
+
+
+def test_remembering_walks_avoid_their_last_stops(spark):
+    ring = graph(spark, [(i, (i + 1) % 9) for i in range(9)])
+    run = walk.remembering_walk(ring, walk.init_by_vertex(ring, 20), 6, order=2, tries=12)
+    back = [p for p in (r.path for r in walk.paths(run).collect()) for a, b in zip(p, p[2:]) if a == b]
+    assert len(back) < 0.02 * 180 * 5
+
+
 def test_presampled_buffers_hold_what_is_left():
     csr = kernels.Csr.build(np.array([0, 0, 0, 1]), np.array([1, 2, 3, 0]), 4)
     buffers = kernels.PresampledBuffers(csr, np.random.default_rng(1))
@@ -224,7 +309,7 @@ def test_twins(spark, tables, name):
     assert got == want
 
 
-@pytest.mark.parametrize("name", ["walk_second_order_exact_all", "walk_second_order_rejection"])
+@pytest.mark.parametrize("name", ["walk_second_order_exact", "walk_second_order_rejection"])
 def test_second_order_walkers_start_on_every_vertex(spark, name):
     starts = {r.vid for r in QUERIES[name](spark, SF).where("step = 0").collect()}
     assert starts == {r.vid for r in ordering.ordered_graph(spark, SF, "copurchase").vertices.where("deg > 0").collect()}
@@ -236,6 +321,24 @@ def test_streams_and_formats(spark, tables, name):
     assert df.count() == len(tables.sql(ORACLES[name]).fetchall())
 
 
+def test_experiments_give_rows_for_all_they_compare(spark):
+    rows = experiments.overall(spark, SF, 2, n_steps=2, per_vertex=1, repeats=1, graphs=("page_paths",))
+    assert {r["kind"] for r in rows} >= {"replicated", "planned", "slots", "baseline_step_sync", "baseline_path_at_once"} and all(r["speedup"] > 0 for r in rows)
+    assert len(experiments.second_order_overall(spark, SF, 2, 2, graphs=("page_paths",))) == 3
+    shares = experiments.stage_breakdown(spark, SF, graphs=("page_paths",))
+    assert all(abs(r["sample_pct"] + r["shuffle_pct"] + r["other_pct"] - 100) < 0.5 for r in shares)
+    assert {r["plan"] for r in experiments.plans(spark, SF, graphs=("page_paths",), n_steps=1)} == {"auto", "uniform PS", "uniform DS", "manual"}
+    rows = experiments.sensitivity(degrees=(16, 64), levels={"L1": 1 << 13})
+    assert len(rows) == 4 and all(r["direct_ns"] > 0 and r["presample_ns"] > 0 for r in rows)
+    assert experiments.profile_cost(1.0, 4.0) == {"seconds": 1.0, "walk_pct": 25.0}
+
+
+def test_a_measured_profile_plans(spark, tiny, tmp_path):
+    path = experiments.profile_machine(spark, str(tmp_path / "profile"), degrees=(1, 16), levels={"L1": 1 << 10, "L2": 1 << 12})
+    plan = planner.plan_auto(tiny, 1000, 16, target=4, profile=spark.read.parquet(path))
+    assert plan.weight <= 16 and set(plan.policies) <= {"PS", "DS"}
+
+
 def test_entry_point(spark):
     assert entry_point.entry(spark).count() > 0
     assert set(entry_point.oracle_sql()) <= set(entry_point.queries())

@@ -116,6 +116,15 @@ def recommend(og: OrderedGraph, run: WalkRun, k: int) -> DataFrame:
     return rows.withColumn("rank", rank.cast("long")).where(F.col("rank") <= k)
 
 
+def label_share(og: OrderedGraph, run: WalkRun, labels: DataFrame) -> DataFrame:
+    """By step: walkers, those on a vertex with the label of the one they started on, and their share. labels(key, label)."""
+    named = og.vertices.join(labels, "key").select("vid", "label")
+    home = run.steps.where("step = 0").select("wid", "vid").join(named, "vid").select("wid", F.col("label").alias("first"))
+    rows = run.steps.select("wid", "step", "vid").join(named, "vid").join(home, "wid")
+    same = F.count_if(F.col("label") == F.col("first"))
+    return rows.groupBy(F.col("step").cast("long").alias("step")).agg(F.count("*").alias("walkers"), same.alias("same"), F.round(same / F.count("*"), 6).alias("share"))
+
+
 def path_predicates(run: WalkRun, vid: int) -> DataFrame:
     """Walks, those that contain a vertex, those that return to their start, and mean distinct vertices."""
     rows = run.steps.groupBy("wid").agg(F.array_sort(F.collect_list(F.struct("step", "vid"))).alias("s")).select(F.transform("s", lambda x: x["vid"]).alias("path"))

@@ -1,4 +1,4 @@
-"""The walkers that the engine is compared with: step-synchronous, run-until-emigrate, path at once; and the exact law."""
+"""The walkers that the engine is compared with: step-synchronous, run-until-emigrate, block-staged, path at once; and the exact law."""
 
 from __future__ import annotations
 
@@ -10,33 +10,72 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from walkbatch.functions.rng import below, mix32, with_mix32
-from walkbatch.operators.kernels import STEPS, Csr, _long_form, collect_csr, pid_of_arcs
+from walkbatch.operators.kernels import STEPS, Csr, _long_form, pid_of_arcs, shared_csr
 from walkbatch.operators.ordering import OrderedGraph
+from walkbatch.operators.second_order import SecondOrder
 from walkbatch.operators.walk import WalkRun
-from walkbatch.sources.tables import cut
+from walkbatch.sources.tables import StepTable, cut
+
+
+def adjacency_rows(og: OrderedGraph) -> DataFrame:
+    """(src, nbr): a row for each vertex with arcs, made once."""
+    if "adjacency" not in og.made:
+        og.made["adjacency"] = cut(og.edges.groupBy("src").agg(F.array_sort(F.collect_list("dst")).alias("nbr")))
+    return og.made["adjacency"]
 
 
 def step_synchronous(og: OrderedGraph, start: DataFrame, n_steps: int, seed: int = 1) -> WalkRun:
     """Every walker takes one arc anywhere in the graph a round: whole adjacency rows meet the walkers of each vertex."""
-    adjacency = og.edges.groupBy("src").agg(F.array_sort(F.collect_list("dst")).alias("nbr"))
-    now = start.select("wid", "vid")
-    out = [now.select("wid", F.lit(0).alias("step"), F.lit(None).cast("long").alias("src"), "vid")]
+    adjacency = adjacency_rows(og)
+    table = StepTable(og.vertices.sparkSession)
+    now = table.add(start.select("wid", F.lit(None).cast("long").alias("src"), "vid"), 0)
     for step in range(1, n_steps + 1):
-        rows = with_mix32(now.withColumnRenamed("vid", "src"), "h", F.col("wid"), F.lit(step), seed).join(adjacency, "src")
+        rows = with_mix32(now.select("wid", F.col("vid").alias("src")), "h", F.col("wid"), F.lit(step), seed).join(adjacency, "src")
         slot = below(F.col("h"), F.size("nbr").cast("long"))
-        now = rows.select("wid", F.lit(step).alias("step"), "src", F.get("nbr", slot.cast("int")).alias("vid"))
-        now = cut(now) if step % 4 == 0 or step == n_steps else now
-        out.append(now)
-        now = now.select("wid", "vid")
+        now = table.add(rows.select("wid", "src", F.get("nbr", slot.cast("int")).alias("vid")), step)
+    return WalkRun(table.all(), n_steps)
+
+
+def step_synchronous_second_order(og: OrderedGraph, start: DataFrame, n_steps: int, law: SecondOrder = SecondOrder(), seed: int = 1) -> WalkRun:
+    """The same for second-order walks: the adjacency rows of a walker's vertex and of the one before both come to it."""
+    adjacency = adjacency_rows(og)
+    before = adjacency.select(F.col("src").alias("prev"), F.col("nbr").alias("near"))
+    table = StepTable(og.vertices.sparkSession)
+    now = table.add(start.select("wid", F.lit(None).cast("long").alias("src"), "vid"), 0)
+    for step in range(1, n_steps + 1):
+        rows = with_mix32(now.select("wid", F.col("vid").alias("src"), F.col("src").alias("prev")), "h", F.col("wid"), F.lit(step), seed)
+        rows = rows.join(adjacency, "src").join(before, "prev", "left")
+        weight = lambda x: F.when(F.col("prev").isNull(), 1).when(x == F.col("prev"), law.back).when(F.array_contains("near", x), law.common).otherwise(law.far).cast("long")
+        rows = rows.withColumn("w", F.transform("nbr", weight))
+        point = below(F.col("h"), F.aggregate("w", F.lit(0).cast("long"), lambda s, x: s + x))
+        pick = F.aggregate("w", F.struct(point.alias("left"), F.lit(-1).alias("at")), lambda s, x: F.struct((s["left"] - x).alias("left"), F.when(s["left"] >= 0, s["at"] + 1).otherwise(s["at"]).alias("at")), lambda s: s["at"])
+        now = table.add(rows.withColumn("at", pick).select("wid", "src", F.get("nbr", F.col("at")).alias("vid")), step)
+    return WalkRun(table.all(), n_steps)
+
+
+def run_until_emigrate(og: OrderedGraph, start: DataFrame, n_steps: int, seed: int = 1, parts: int = 4) -> WalkRun:
+    """A task moves a walker on while it stays in the task's part of the graph; only emigrants are exchanged, until all end."""
+    arcs = cut(og.slots.select(pid_of_arcs(og, parts, F.col("src")).alias("pid"), "src", "dst"))
+
+    kernel = local_moves(n_steps, seed)
+    begin = start.select("wid", F.lit(0).alias("step"), F.lit(None).cast("long").alias("src"), "vid")
+    now, out = begin.where(F.lit(n_steps > 0)), [begin]
+    while True:
+        here = now.select("wid", "vid", "step", pid_of_arcs(og, parts, F.col("vid")).alias("pid")).groupBy("pid")
+        moved = cut(here.cogroup(arcs.groupBy("pid")).applyInArrow(kernel, STEPS))
+        if moved.isEmpty():
+            break
+        out.append(moved)
+        last = moved.groupBy("wid").agg(F.max_by(F.struct("vid", "step"), "step").alias("l"))
+        now = last.select("wid", "l.vid", "l.step").where(F.col("step") < n_steps)
     steps = out[0]
     for more in out[1:]:
         steps = steps.unionByName(more)
     return WalkRun(steps, n_steps)
 
 
-def run_until_emigrate(og: OrderedGraph, start: DataFrame, n_steps: int, seed: int = 1, parts: int = 4) -> WalkRun:
-    """A task moves a walker on while it stays in the task's part of the graph; only emigrants are exchanged, until all end."""
-    arcs = cut(og.slots.select(pid_of_arcs(og, parts, "src").alias("pid"), "src", "dst"))
+def local_moves(n_steps: int, seed: int):
+    """Moves of walkers(wid, vid, step) over the arcs of a run of vertices, until each leaves it or ends."""
 
     def kernel(walkers: pa.Table, edges: pa.Table) -> pa.Table:
         src, dst = edges["src"].to_numpy(), edges["dst"].to_numpy()
@@ -58,25 +97,30 @@ def run_until_emigrate(og: OrderedGraph, start: DataFrame, n_steps: int, seed: i
         kinds = (np.int64, np.int32, np.int64, np.int64)
         return pa.table({n: np.concatenate([np.empty(0, k), *c]) for n, c, k in zip(("wid", "step", "src", "vid"), found, kinds, strict=True)})
 
-    begin = start.select("wid", F.lit(0).alias("step"), F.lit(None).cast("long").alias("src"), "vid")
-    now, out = begin.where(F.lit(n_steps > 0)), [begin]
-    while True:
-        here = now.select("wid", "vid", "step", pid_of_arcs(og, parts, "vid").alias("pid")).groupBy("pid")
-        moved = cut(here.cogroup(arcs.groupBy("pid")).applyInArrow(kernel, STEPS))
-        if moved.isEmpty():
-            break
-        out.append(moved)
-        last = moved.groupBy("wid").agg(F.max_by(F.struct("vid", "step"), "step").alias("l"))
-        now = last.select("wid", "l.vid", "l.step").where(F.col("step") < n_steps)
-    steps = out[0]
-    for more in out[1:]:
-        steps = steps.unionByName(more)
+    return kernel
+
+
+def block_staged(og: OrderedGraph, start: DataFrame, n_steps: int, seed: int = 1, parts: int = 4) -> WalkRun:
+    """The out-of-core walker: arcs stay on disk in blocks, and a round loads one, that with the most walkers, and moves those
+    until they leave it. As many rounds as blocks are loaded; nothing else of the graph is read.
+    """
+    disk = cut(og.slots.select(pid_of_arcs(og, parts, F.col("src")).alias("pid"), "src", "dst"), "pid")
+    at = lambda rows: rows.select("wid", "vid", "step", pid_of_arcs(og, parts, F.col("vid")).alias("pid"))
+    first = cut(start.select("wid", F.lit(0).alias("step"), F.lit(None).cast("long").alias("src"), "vid"))
+    steps, now = first, cut(at(first).where(F.lit(n_steps > 0)))
+    while most := now.groupBy("pid").count().orderBy(F.desc("count"), "pid").first():
+        pid = most["pid"]
+        here, rest = now.where(F.col("pid") == pid), now.where(F.col("pid") != pid)
+        moved = cut(here.groupBy("pid").cogroup(disk.where(F.col("pid") == pid).groupBy("pid")).applyInArrow(local_moves(n_steps, seed), STEPS))
+        steps = steps.unionByName(moved)
+        last = moved.groupBy("wid").agg(F.max_by(F.struct("vid", "step"), "step").alias("l")).select("wid", "l.vid", "l.step")
+        now = cut(rest.unionByName(at(last).where((F.col("step") < n_steps) & (F.col("pid") != pid))))
     return WalkRun(steps, n_steps)
 
 
 def path_at_once(og: OrderedGraph, start: DataFrame, n_steps: int, seed: int = 1) -> WalkRun:
     """A walker's whole path before the next one's: one dependent read after another."""
-    shared = og.vertices.sparkSession.sparkContext.broadcast(collect_csr(og))
+    shared = shared_csr(og)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         csr = shared.value

@@ -7,18 +7,17 @@ each step brings the walkers of a partition to its arcs. Direct draws are those
 from __future__ import annotations
 
 import math
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from walkbatch.functions.rng import Twister, XorShiftStar, mix32
 from walkbatch.operators.ordering import OrderedGraph
 from walkbatch.operators.walk import WalkRun
-from walkbatch.sources.tables import cut
 
 #: Bytes of adjacency that a broadcast may have.
 REPLICA_BYTES = 256 << 20
@@ -123,12 +122,21 @@ def run_csr(layout: Csr | Regular, start: np.ndarray, wid: np.ndarray, n_steps:
 
 
 def collect_csr(og: OrderedGraph, limit: int = REPLICA_BYTES) -> Csr:
-    """The whole graph on the driver, after a check of its size; larger graphs belong to the partitioned mode."""
+    """The whole graph on the driver, once, after a check of its size; larger graphs belong to the partitioned mode."""
     size = 8 * og.n_edges + 8 * og.n_vertices
     if size > limit:
         raise ValueError(f"a replica of {size} bytes is over the limit of {limit}; use the partitioned mode")
-    table = og.edges.select("src", "dst").toPandas()
-    return Csr.build(table["src"].to_numpy(), table["dst"].to_numpy(), og.n_vertices)
+    if "csr" not in og.made:
+        table = og.edges.select("src", "dst").toPandas()
+        og.made["csr"] = Csr.build(table["src"].to_numpy(), table["dst"].to_numpy(), og.n_vertices)
+    return og.made["csr"]
+
+
+def shared_csr(og: OrderedGraph):
+    """The graph as a broadcast, made once."""
+    if "shared" not in og.made:
+        og.made["shared"] = og.vertices.sparkSession.sparkContext.broadcast(collect_csr(og))
+    return og.made["shared"]
 
 
 def _long_form(stops: np.ndarray, wid: np.ndarray, every: int = 1 << 20) -> Iterator[pa.RecordBatch]:
@@ -148,8 +156,7 @@ STEPS = "wid long, step int, src long, vid long"
 
 def walk_replicated(og: OrderedGraph, start: DataFrame, n_steps: int, seed: int = 1, layout: str = "csr", rng: str = "mix") -> WalkRun:
     """Every task has the graph and walks its walkers to the end: no exchange at all."""
-    csr = collect_csr(og)
-    shared = og.vertices.sparkSession.sparkContext.broadcast(csr)
+    shared = shared_csr(og)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         graph = shared.value if layout == "csr" else Regular.build(shared.value)
@@ -157,64 +164,45 @@ def walk_replicated(og: OrderedGraph, start: DataFrame, n_steps: int, seed: int
             wid, vid = batch.column(0).to_numpy(), batch.column(1).to_numpy()
             yield from _long_form(run_csr(graph, vid, wid, n_steps, seed, rng), wid)
 
-    steps = start.select("wid", "vid").mapInArrow(run, STEPS)
-    return WalkRun(steps, n_steps)
+    return WalkRun(start.select("wid", "vid").mapInArrow(run, STEPS), n_steps)
+
+
+def paths_replicated(og: OrderedGraph, start: DataFrame, n_steps: int, seed: int = 1, layout: str = "csr", rng: str = "mix") -> DataFrame:
+    """(wid, path): the same walks as one array a walker, without a row for each stop; -1 after a sink."""
+    shared = shared_csr(og)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        graph = shared.value if layout == "csr" else Regular.build(shared.value)
+        for batch in batches:
+            stops = run_csr(graph, batch.column(1).to_numpy(), batch.column(0).to_numpy(), n_steps, seed, rng)
+            offsets = np.arange(0, stops.size + 1, n_steps + 1, dtype=np.int32)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(offsets), pa.array(stops.T.ravel()))], names=["wid", "path"])
 
+    return start.select("wid", "vid").mapInArrow(run, "wid long, path array<long>")
 
-def walk_partitioned(og: OrderedGraph, start: DataFrame, n_steps: int, seed: int = 1, parts: int = 16, every: int = 4) -> WalkRun:
+
+def walk_partitioned(og: OrderedGraph, start: DataFrame, n_steps: int, seed: int = 1, parts: int = 16) -> WalkRun:
     """The graph is cut into `parts` runs of vertices with about as many arcs each; a step brings walkers to the part they are in.
 
-    Arcs are dealt to their part once; each step exchanges walkers only and works on a part's arcs and walkers together. A
-    part's arcs must fit a task: choose parts by arcs.
+    Arcs are dealt to their part once, as one block of compressed rows in buckets of the part; each step exchanges walkers
+    only. A part's arcs must fit a task: choose parts by arcs.
     """
-    arcs = cut(og.slots.select(pid_of_arcs(og, parts, "src").alias("pid"), "src", "dst"))
-
-    def sample(step: int) -> Callable:
-        def kernel(walkers: pa.Table, edges: pa.Table) -> pa.Table:
-            src, dst = edges["src"].to_numpy(), edges["dst"].to_numpy()
-            wid, vid = walkers["wid"].to_numpy(), walkers["vid"].to_numpy()
-            if not len(src) or not len(wid):
-                return pa.table({"wid": wid[:0], "step": np.empty(0, np.int32), "src": vid[:0], "vid": vid[:0]})
-            low = int(src.min())
-            csr = Csr.build(src - low, dst, int(src.max()) - low + 1)
-            inside = (vid >= low) & (vid - low < len(csr.offsets) - 1)
-            wid, vid = wid[inside], vid[inside]
-            to = step_direct(csr, vid - low, mix32(wid, np.full(len(wid), step), seed))
-            has = to >= 0
-            return pa.table({"wid": wid[has], "step": np.full(int(has.sum()), step, np.int32), "src": vid[has], "vid": to[has]})
-
-        return kernel
-
-    now = start.select("wid", "vid")
-    out = [now.select("wid", F.lit(0).alias("step"), F.lit(None).cast("long").alias("src"), "vid")]
-    for step in range(1, n_steps + 1):
-        here = now.withColumn("pid", pid_of_arcs(og, parts, "vid")).groupBy("pid")
-        moved = here.cogroup(arcs.groupBy("pid")).applyInArrow(sample(step), STEPS)
-        if step % every == 0 or step == n_steps:
-            moved = cut(moved)
-        out.append(moved)
-        now = moved.select("wid", "vid")
-    steps = out[0]
-    for more in out[1:]:
-        steps = steps.unionByName(more)
-    return WalkRun(steps, n_steps)
-
-
-def pid_of_arcs(og: OrderedGraph, parts: int, vid: str):
-    """Part of a vertex, from the cut points that give parts about equal arcs: at most `parts` numbers, as literals."""
-    bounds = part_bounds(og, parts)
-    c = F.lit(0)
-    for i, b in enumerate(bounds):
-        c = F.when(F.col(vid) >= b, i + 1).otherwise(c)
-    return c
+    from walkbatch.operators.planned import graph_blocks, walk_blocks
 
+    part = lambda c: pid_of_arcs(og, parts, c)
+    return walk_blocks(og, start, n_steps, graph_blocks(og, parts, part), part, seed)
 
-_BOUNDS: dict[tuple, list[int]] = {}
+
+def pid_of_arcs(og: OrderedGraph, parts: int, vid: Column):
+    """Part of a vertex, from the cut points that give parts about equal arcs: at most `parts` numbers, as literals."""
+    c = F.lit(0)
+    for i, b in enumerate(part_bounds(og, parts)):
+        c = F.when(vid >= b, i + 1).otherwise(c)
+    return c.cast("long")
 
 
 def part_bounds(og: OrderedGraph, parts: int) -> list[int]:
-    key = (id(og), parts)
-    if key not in _BOUNDS:
+    if ("bounds", parts) not in og.made:
         shift = max(0, int(math.log2(max(1, og.n_vertices // 4096))))
         rows = og.vertices.groupBy(F.shiftright("vid", shift).alias("g")).agg(F.sum("deg").alias("d")).orderBy("g").collect()
         total, goal, bounds = 0, max(1, og.n_edges // parts), []
@@ -222,5 +210,5 @@ def part_bounds(og: OrderedGraph, parts: int) -> list[int]:
             if total >= goal * (len(bounds) + 1) and r["g"]:
                 bounds.append(r["g"] << shift)
             total += r["d"]
-        _BOUNDS[key] = bounds
-    return _BOUNDS[key]
+        og.made["bounds", parts] = bounds
+    return og.made["bounds", parts]

@@ -13,6 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from walkbatch.functions.rng import mix32
 from walkbatch.operators.ordering import OrderedGraph, degree_buckets
 from walkbatch.operators.walk import WalkRun
 from walkbatch.plans import model
@@ -186,21 +187,70 @@ class CacheSimulator:
         return self
 
 
-def walk_trace(offsets: np.ndarray, stops: np.ndarray, by_walker: bool) -> np.ndarray:
-    """Addresses that a run reads: walker state, the offset and the target; walker after walker, or step after step by vertex."""
+def walk_trace(offsets: np.ndarray, stops: np.ndarray, by_walker: bool, seed: int = 1) -> np.ndarray:
+    """Addresses that a run of portable draws reads: walker state, the offset and the target of the slot that was drawn; walker
+    after walker, or step after step by vertex. Walkers are numbered from 0.
+    """
     steps, n = stops.shape
     base = 8 * (len(offsets) + n)
     out = []
+    draws = [mix32(np.arange(n), np.full(n, k + 1), seed) for k in range(steps - 1)]
     order = [(k, w) for w in range(n) for k in range(steps - 1)] if by_walker else [(k, w) for k in range(steps - 1) for w in np.argsort(stops[k], kind="stable")]
     for k, w in order:
         v, to = int(stops[k, w]), int(stops[k + 1, w])
         if v < 0 or to < 0:
             continue
         degree = int(offsets[v + 1] - offsets[v])
-        out += [8 * w, 8 * (n + v), base + 4 * (int(offsets[v]) + hash((w, k)) % max(degree, 1))]
+        out += [8 * w, 8 * (n + v), base + 4 * (int(offsets[v]) + (int(draws[k][w]) * degree >> 32))]
     return np.array(out, np.int64)
 
 
-def log_degree_bucket(degree: Column, percent: int = 5) -> Column:
-    """The profile point of a degree at increments of so many percent."""
-    return F.floor(F.log(degree.cast("double")) / math.log(1 + percent / 100)).cast("long")
+def memory_profile(og: OrderedGraph, n_steps: int = 3, capacities: tuple[int, ...] = (1 << 10, 1 << 13, 1 << 16)) -> DataFrame:
+    """For the walker-at-a-time order and for the order by vertex, per step: hits and misses of each simulated level, the time
+    bound by it at published latencies (chased by walkers, random by vertices) with its share, and bytes that come from memory.
+
+    One walker a vertex. Capacities stand in the same relation to a small graph as a real machine's to a large one. The
+    simulator runs on the driver, so the graph is checked for size.
+    """
+    from walkbatch.operators import kernels
+
+    csr = kernels.collect_csr(og)
+    ids = np.arange(og.n_vertices)
+    stops = kernels.run_csr(csr, ids, ids, n_steps)
+    moves, rows = max(1, int((stops[1:] >= 0).sum())), []
+    for order, by_walker, latency in (("walker at a time", True, model.CHASE), ("by vertex", False, model.RANDOM)):
+        sim = CacheSimulator(capacities).run(walk_trace(csr.offsets, stops, by_walker))
+        served = [*sim.hits, sim.misses[-1]]
+        bound = [n * t / 1000 / moves for n, t in zip(served, latency, strict=False)]
+        for i, level in enumerate(model.LEVELS[:4]):
+            misses = sim.misses[i] if i < 3 else 0
+            rows.append((order, level, served[i] / moves, misses / moves, bound[i], 100 * bound[i] / max(sum(bound), 1e-9), model.LINE * sim.misses[-1] / moves))
+    return og.vertices.sparkSession.createDataFrame(rows, "order string, level string, hits double, misses double, bound_ns double, bound_pct double, memory_bytes double")
+
+
+def ps_share(run: WalkRun, presamples: Column) -> DataFrame:
+    """Percent of moves from vertices (column src) that pre-sample."""
+    return run.steps.where("step > 0").agg(F.round(100 * F.count_if(presamples) / F.count("*"), 6).alias("ps_pct"))
+
+
+def aligned_footprint(walkers: DataFrame, part: Callable[[Column], Column], state: int = 8) -> DataFrame:
+    """Partitions with walkers, bytes of their state, and bytes where each partition's chunk fills whole cache lines."""
+    sizes = walkers.groupBy(part(F.col("vid")).alias("vp_id")).agg((F.count("*") * state).alias("b"))
+    whole = F.floor((F.col("b") + model.LINE - 1) / model.LINE) * model.LINE
+    return sizes.agg(F.count("*").alias("vps"), F.sum("b").alias("bytes"), F.sum(whole).cast("long").alias("aligned_bytes"))
+
+
+def density_by_mode(og: OrderedGraph, memory: int, sockets: int, state: int = 4) -> DataFrame:
+    """Walkers that fit, and walkers an arc, with the graph cut over all sockets (P) and with a replica on each (R)."""
+    from walkbatch.plans.planner import walkers_that_fit
+
+    size = 4 * og.n_edges + 12 * og.n_vertices
+    fits = {"P": walkers_that_fit(size, sockets * memory, 1, state=state), "R": walkers_that_fit(size, memory, 1, state=state)}
+    rows = [(mode, n, round(n / max(og.n_edges, 1), 6)) for mode, n in fits.items()]
+    return og.vertices.sparkSession.createDataFrame(rows, "mode string, walkers long, density double")
+
+
+def speedup(rows: list[dict], base: str, by: str = "kind", value: str = "wall_ns_per_step") -> list[dict]:
+    """Rows of one measure with how many times less it is than the base's of the same graph."""
+    slow = {r["graph"]: r[value] for r in rows if r[by] == base}
+    return [r | {"speedup": round(slow[r["graph"]] / r[value], 2)} for r in rows if r["graph"] in slow]

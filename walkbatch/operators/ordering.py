@@ -9,7 +9,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from walkbatch.sources.graphs import arcs, arcs_sql
-from walkbatch.sources.tables import cut
+from walkbatch.sources.tables import cut, cut_bucketed
 
 #: Shares of the vertices that end the first, second and third degree bucket.
 CUTS = (0.01, 0.05, 0.25)
@@ -17,14 +17,17 @@ CUTS = (0.01, 0.05, 0.25)
 
 @dataclass
 class OrderedGraph:
-    """vertices(vid, key, deg), vid 0 of the highest degree; edges(src, dst, weight); slots(src, slot, dst, dst_deg, weight, low)."""
+    """vertices(vid, key, deg), vid 0 of the highest degree; edges(src, dst, weight); slots(src, slot, dst, dst_deg, weight, low).
+
+    slots lie in buckets of (src, slot). made holds what was derived from the graph once, like blocks of its arcs.
+    """
 
     vertices: DataFrame
     edges: DataFrame
     slots: DataFrame
     n_vertices: int
     n_edges: int
-    names: dict = field(default_factory=dict)
+    made: dict = field(default_factory=dict)
 
 
 def degrees(edges: DataFrame, source: str = "a") -> DataFrame:
@@ -62,6 +65,27 @@ def drop_isolated(vertices: DataFrame, edges: DataFrame) -> DataFrame:
     return vertices.join(edges.select(F.col("src").alias("vid")).distinct(), "vid", "left_semi")
 
 
+def number_slots(arcs: DataFrame) -> DataFrame:
+    """arcs(src, dst, ...) with each one's place among those of its source, by dst: a range sort, so no task sorts a whole hub."""
+    sorted_ = arcs.repartitionByRange("src", "dst").sortWithinPartitions("src", "dst")
+    sorted_ = cut(sorted_.withColumn("at", F.monotonically_increasing_id()))
+    part = F.shiftright("at", 33)
+    sizes = sorted_.groupBy(part.alias("p")).agg(F.count("*").alias("n"))
+    before = sizes.select("p", (F.sum("n").over(W.orderBy("p")) - F.col("n")).alias("before"))
+    placed = sorted_.join(F.broadcast(before), part == F.col("p")).withColumn("at", F.col("before") + F.col("at").bitwiseAND(F.lit((1 << 33) - 1))).drop("p", "before")
+    first = cut(placed.groupBy("src").agg(F.min("at").alias("first")))
+    return placed.join(first, "src").withColumn("slot", F.col("at") - F.col("first")).drop("at", "first")
+
+
+def running_weights(slots: DataFrame, chunk: int = 16) -> DataFrame:
+    """slots with `low`, the weights before each slot of its source: sums inside runs of 2^chunk slots, and of runs."""
+    rows = slots.withColumn("run", F.shiftright("slot", chunk))
+    runs = rows.groupBy("src", "run").agg(F.sum("weight").alias("w"))
+    runs = cut(runs.select("src", "run", (F.sum("w").over(W.partitionBy("src").orderBy("run")) - F.col("w")).alias("base")))
+    inside = F.sum("weight").over(W.partitionBy("src", "run").orderBy("slot")) - F.col("weight")
+    return rows.withColumn("inside", inside).join(runs, ["src", "run"]).withColumn("low", F.col("base") + F.col("inside")).drop("run", "inside", "base")
+
+
 def order_by_degree(edges: DataFrame) -> OrderedGraph:
     """edges(a, b, weight) between keys to an ordered graph. Sinks of a directed graph stay, with degree 0, at the end."""
     out = degrees(edges)
@@ -69,10 +93,11 @@ def order_by_degree(edges: DataFrame) -> OrderedGraph:
     vertices = cut(number_vertices(out.unionAll(sinks)))
     a = vertices.select(F.col("vid").alias("src"), F.col("key").alias("a"))
     b = vertices.select(F.col("vid").alias("dst"), F.col("key").alias("b"), F.col("deg").alias("dst_deg"))
-    numbered = edges.join(a, "a").join(b, "b").select("src", "dst", "dst_deg", "weight")
-    by = W.partitionBy("src").orderBy("dst")
-    slots = cut(numbered.select("src", (F.row_number().over(by) - 1).cast("long").alias("slot"), "dst", "dst_deg", "weight", (F.sum("weight").over(by) - F.col("weight")).alias("low")))
-    n = vertices.count(), slots.count()
+    numbered = number_slots(edges.join(a, "a").join(b, "b").select("src", "dst", "dst_deg", "weight"))
+    even = numbered.agg(F.count("*"), F.min("weight"), F.max("weight")).first()
+    placed = numbered.withColumn("low", F.col("slot")) if even[1] == even[2] == 1 else running_weights(numbered)
+    slots = cut_bucketed(placed.select("src", "slot", "dst", "dst_deg", "weight", "low"), even[0] >> 20, "src", "slot")
+    n = vertices.count(), even[0]
     return OrderedGraph(vertices, slots.select("src", "dst", "weight"), slots, *n)
 
 
@@ -87,9 +112,9 @@ def ordered_graph(spark: SparkSession, sf_dir: str, name: str) -> OrderedGraph:
     return _GRAPHS[key]
 
 
-def ordered_sql(name: str) -> str:
-    """CTEs raw, v(vid, key, deg) and sl(src, slot, dst, dd, weight, low) of a named graph."""
-    return f"""{arcs_sql(name)},
+def ordered_sql(name: str, raw: str | None = None) -> str:
+    """CTEs raw, v(vid, key, deg) and sl(src, slot, dst, dd, weight, low) of a named graph, or of the CTEs `raw`."""
+    return f"""{raw or arcs_sql(name)},
 d AS (SELECT a AS key, count(*)::BIGINT AS deg FROM raw GROUP BY a UNION ALL SELECT DISTINCT b, 0::BIGINT FROM raw WHERE b NOT IN (SELECT a FROM raw)),
 v AS MATERIALIZED (SELECT (row_number() OVER (ORDER BY deg DESC, key) - 1)::BIGINT AS vid, key, deg FROM d),
 sl AS MATERIALIZED (SELECT x.vid AS src, (row_number() OVER (PARTITION BY x.vid ORDER BY y.vid) - 1)::BIGINT AS slot, y.vid AS dst, y.deg AS dd, weight,

@@ -14,8 +14,8 @@ from pyspark.sql import functions as F
 
 from walkbatch.functions.rng import below, mix32_sql, with_mix32
 from walkbatch.operators.ordering import OrderedGraph
-from walkbatch.operators.walk import WalkRun, direct_sample
-from walkbatch.sources.tables import cut
+from walkbatch.operators.walk import WalkRun, begin, direct_sample
+from walkbatch.sources.tables import StepTable, cut
 
 REJECT_SEED = 404
 
@@ -70,22 +70,18 @@ def rejection_step(walkers: DataFrame, og: OrderedGraph, law: SecondOrder, step:
     return done.unionByName(exact_step(left, og, law, step, seed))
 
 
-def second_order_walk(og: OrderedGraph, start: DataFrame, n_steps: int, law: SecondOrder = SecondOrder(), seed: int = 1, exact: bool = True) -> WalkRun:
-    """The first step is uniform, as there is no previous stop."""
-    now = start.select("wid", "vid", "deg")
-    out = [now.select("wid", F.lit(0).alias("step"), F.lit(None).cast("long").alias("src"), "vid", "deg")]
+def second_order_walk(og: OrderedGraph, start: DataFrame, n_steps: int, law: SecondOrder = SecondOrder(), seed: int = 1, exact: bool = False) -> WalkRun:
+    """By rejection, or by the exact form. The first step is uniform, as there is no previous stop."""
+    table = StepTable(og.vertices.sparkSession)
+    now = table.add(begin(start), 0)
     for step in range(1, n_steps + 1):
+        now = now.where("deg > 0").select("wid", "vid", F.col("src").alias("prev"), "deg")
         if step == 1:
-            moved = direct_sample(now.where("deg > 0"), og, step, seed).select("wid", "src", "vid", "deg")
+            moved = direct_sample(now.drop("prev"), og, step, seed)
         else:
-            moved = (exact_step if exact else rejection_step)(now.where("deg > 0"), og, law, step, seed)
-        moved = cut(moved.select("wid", F.lit(step).alias("step"), "src", "vid", "deg"))
-        out.append(moved)
-        now = moved.select("wid", "vid", F.col("src").alias("prev"), "deg")
-    steps = out[0]
-    for more in out[1:]:
-        steps = steps.unionByName(more)
-    return WalkRun(steps, n_steps)
+            moved = (exact_step if exact else rejection_step)(now, og, law, step, seed)
+        now = table.add(moved.select("wid", "src", "vid", "deg"), step)
+    return WalkRun(table.all(), n_steps)
 
 
 def second_order_sql(graph_ctes: str, start: str, n_steps: int, law: SecondOrder = SecondOrder(), seed: int = 1) -> str:

@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from walkbatch.operators.ordering import OrderedGraph, group_shift
 from walkbatch.plans import model
+from walkbatch.operators.walk import episodes
 from walkbatch.plans.mckp import mckp_sql, solve_mckp
 
 #: Partitions one level of shuffle can feed.
@@ -70,13 +72,58 @@ def vp_stats(og: OrderedGraph, shift: int, target: int) -> DataFrame:
     return rows.groupBy("group_id", "bits", at.alias("at")).agg(F.sum("n").alias("n"), F.sum("e").alias("e"))
 
 
-def candidate_items(og: OrderedGraph, density: int = 1000, smallest: int = 0, target: int = 128, inner_weight: int = 1) -> DataFrame:
+#: Degrees of a profile's points are this many percent apart.
+PERCENT = 5
+
+
+def degree_step(n: Column, e: Column) -> Column:
+    """The profile point of a partition's mean degree: the highest one not above it."""
+    return F.floor(F.log(F.greatest(F.floor(e / n), F.lit(1)).cast("double")) / math.log(1 + PERCENT / 100) + 1e-9).cast("long")
+
+
+def size_bits(n: Column) -> Column:
+    return F.ceil(F.log2(n.cast("double"))).cast("long")
+
+
+def model_grid(spark: SparkSession, bits: int = 40, steps: int = 500, densities: tuple[int, ...] = (250, 1000)) -> DataFrame:
+    """A profile worked out by the model: size_bits, degree_step, density, presample_ps, direct_ps.
+
+    A measured one, as `experiments.profile_machine` writes it, has the same columns.
+    """
+    grid = spark.range(bits + 1).withColumnRenamed("id", "size_bits").crossJoin(spark.range(steps).withColumnRenamed("id", "degree_step"))
+    grid = grid.withColumn("density", F.explode(F.array(*(F.lit(x).cast("long") for x in densities)))).withColumn("n", F.expr("shiftleft(1L, cast(size_bits as int))"))
+    grid = grid.withColumn("degree", F.floor(F.pow(F.lit(1 + PERCENT / 100), F.col("degree_step")))).where(F.col("degree") < 1 << 20)
+    grid = grid.withColumn("e", F.col("n") * F.col("degree"))
+    cost = lambda text: F.expr(f"cast({text} as bigint)")
+    return grid.select("size_bits", "degree_step", "density", cost(model.presample_cost_sql("n", "e", "density", model.SPARK)).alias("presample_ps"), cost(model.direct_cost_sql("n", "e", "density", model.SPARK)).alias("direct_ps"))
+
+
+def lookup_cost(parts: DataFrame, profile: DataFrame, density: int, n: str = "n_vertices", e: str = "n_edges") -> DataFrame:
+    """parts with the profile's point for each: one join on equal size, degree step and the nearest density.
+
+    Partitions beyond the profile's points take its largest ones.
+    """
+    points = [r["density"] for r in profile.select("density").distinct().collect()]
+    nearest = min(points, key=lambda x: (abs(x - density), x))
+    mine = profile.where(F.col("density") == nearest).drop("density")
+    most = mine.agg(F.max("size_bits").alias("most_bits"), F.max("degree_step").alias("most_step"), F.min("size_bits").alias("least_bits"), F.min("degree_step").alias("least_step")).first()
+    clip = lambda c, low, high: F.least(F.greatest(c, F.lit(low)), F.lit(high))
+    rows = parts.withColumn("size_bits", clip(size_bits(F.col(n)), most["least_bits"], most["most_bits"])).withColumn("degree_step", clip(degree_step(F.col(n), F.col(e)), most["least_step"], most["most_step"]))
+    return rows.join(mine, ["size_bits", "degree_step"])
+
+
+def candidate_items(og: OrderedGraph, density: int = 1000, smallest: int = 0, target: int = 128, inner_weight: int = 1, profile: DataFrame | None = None) -> DataFrame:
     """group_id, bits, inner, weight, cost: a row for each size of a group's partitions, with and without an inner shuffle.
 
     A partition takes the cheaper policy; its cost is that of a step times its walkers, density thousandths for each arc.
+    Costs are the model's, or those of a profile's points.
     """
     d = model.SPARK
-    each = vp_stats(og, smallest, target).select("*", F.expr(f"least({model.direct_cost_sql('n', 'e', str(density), d)}, {model.presample_cost_sql('n', 'e', str(density), d)})").alias("ps"))
+    each = vp_stats(og, smallest, target)
+    if profile is None:
+        each = each.select("*", F.expr(f"least({model.direct_cost_sql('n', 'e', str(density), d)}, {model.presample_cost_sql('n', 'e', str(density), d)})").alias("ps"))
+    else:
+        each = lookup_cost(each, profile, density, "n", "e").withColumn("ps", F.least("direct_ps", "presample_ps"))
     items = each.groupBy("group_id", "bits").agg(F.count("*").alias("vps"), F.sum(F.expr(f"cast(ps * (e * {density} div 1000) as bigint)")).alias("cost"), F.sum(F.expr(f"cast(e * {density} div 1000 as bigint)")).alias("walkers"))
     inner = F.explode(F.array(F.lit(False), F.lit(True)))
     items = items.select("*", inner.alias("inner")).where(~F.col("inner") | (F.col("vps") > 1))
@@ -95,19 +142,26 @@ items AS (SELECT group_id, bits::BIGINT AS bits, i.inner_, (CASE WHEN i.inner_ T
   (cost + CASE WHEN i.inner_ THEN walkers * {model.INNER_SHUFFLE} ELSE 0 END)::BIGINT AS cost FROM sized, (VALUES (false), (true)) i(inner_) WHERE NOT i.inner_ OR vps > 1)"""
 
 
-def plan_auto(og: OrderedGraph, density: int = 1000, limit: int = WEIGHT_LIMIT, smallest: int = 0, target: int = 128) -> WalkPlan:
-    """Groups to items to the best choice to policies. The driver sees groups times sizes, and partition sums of the choice."""
-    rows = sorted(candidate_items(og, density, smallest, target).collect(), key=lambda r: (r["group_id"], r["weight"], -r["bits"]))
+def plan_auto(og: OrderedGraph, density: int = 1000, limit: int = WEIGHT_LIMIT, smallest: int = 0, target: int = 128, profile: DataFrame | None = None) -> WalkPlan:
+    """Groups to items to the best choice to policies. The driver sees groups times sizes, and partition sums of the choice.
+
+    With a profile, costs and policies are those of its points; else they are the model's.
+    """
+    rows = sorted(candidate_items(og, density, smallest, target, profile=profile).collect(), key=lambda r: (r["group_id"], r["weight"], -r["bits"]))
     groups = sorted({r["group_id"] for r in rows})
     classes = [[r for r in rows if r["group_id"] == g] for g in groups]
     cost, picks = solve_mckp([[(r["cost"], r["weight"]) for r in c] for c in classes], limit)
     chosen = [c[k] for c, k in zip(classes, picks, strict=True)]
-    return _with_policies(og, target, tuple(r["bits"] for r in chosen), density, cost, sum(r["weight"] for r in chosen))
+    return _with_policies(og, target, tuple(r["bits"] for r in chosen), density, cost, sum(r["weight"] for r in chosen), profile=profile)
 
 
-def _with_policies(og: OrderedGraph, target: int, shifts: tuple[int, ...], density: int, cost: int, weight: int, force: str | None = None, manual: tuple[int, int] | None = None) -> WalkPlan:
+def _with_policies(og: OrderedGraph, target: int, shifts: tuple[int, ...], density: int, cost: int, weight: int, force: str | None = None, manual: tuple[int, int] | None = None, profile: DataFrame | None = None) -> WalkPlan:
     top = group_shift(og.n_vertices, target)
     plan = WalkPlan(top, shifts, (), cost, weight)
+    if profile is not None:
+        parts = og.vertices.groupBy(vp_of(F.col("vid"), plan).alias("vp")).agg(F.count("*").alias("n"), F.sum("deg").alias("e"))
+        best = {r["vp"]: "DS" if r["direct_ps"] <= r["presample_ps"] else "PS" for r in lookup_cost(parts, profile, density, "n", "e").collect()}
+        return WalkPlan(top, shifts, tuple(best.get(vp, "DS") for vp in range(max(best) + 1)), cost, weight)
     stats = {r["vp"]: (r["n"], r["e"]) for r in og.vertices.groupBy(vp_of(F.col("vid"), plan).alias("vp")).agg(F.count("*").alias("n"), F.sum("deg").alias("e")).collect()}
     policies = []
     for vp in range(max(stats) + 1):
@@ -150,11 +204,4 @@ def walkers_that_fit(graph_bytes: int, memory: int, n_steps: int, streaming: boo
     return max(0, (memory - 2 * graph_bytes) // (state * (2 if streaming else n_steps + 1)))
 
 
-def episodes(total: int, fits: int) -> list[tuple[int, int]]:
-    """Ranges of walker ids, each of which fits."""
-    if fits < 1:
-        raise ValueError("no walker fits")
-    return [(a, min(total, a + fits)) for a in range(0, total, fits)]
-
-
 __all__ = ["WalkPlan", "candidate_items", "cut_vps", "episodes", "equal_plan_sql", "items_sql", "mckp_sql", "plan_auto", "plan_manual", "plan_uniform", "vp_of", "vp_sql", "walkers_that_fit"]

@@ -9,11 +9,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from walkbatch.functions.rng import mix32_sql, with_mix32
-from walkbatch.operators import apps, baselines, kernels, measures, ordering, second_order, shuffle, walk
+from walkbatch.operators import apps, baselines, kernels, measures, ordering, planned, second_order, shuffle, walk
 from walkbatch.operators.ordering import OrderedGraph, bucket_sql, ordered_graph, ordered_sql
 from walkbatch.operators.walk import start_sql, walk_sql
 from walkbatch.plans import mckp, model, planner
 from walkbatch.sources.graphs import GRAPHS, arcs, arcs_sql, vector_knn
+from walkbatch.sources.tables import read_table
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -99,7 +100,7 @@ add(
 add("init_by_vertex", on(MAIN, lambda og: walk.init_by_vertex(og, 3).select("wid", "vid")), with_graph(MAIN, f"SELECT wid, vid FROM ({start_sql('vertex', 3)})"))
 add("init_random_vertex", lambda s, d: walk.init_random_vertex(s, ordered_graph(s, d, MAIN), 5000).select("wid", "vid"), with_graph(MAIN, f"SELECT wid, vid FROM ({start_sql('random', 5000)})"))
 add("init_by_edge", lambda s, d: walk.init_by_edge(s, ordered_graph(s, d, MAIN), 5000).select("wid", "vid"), with_graph(MAIN, f"SELECT wid, vid FROM ({start_sql('edge', 5000)})"))
-add("init_from_sources", on(MAIN, lambda og: walk.init_from_sources(og, og.vertices.where("vid % 50 = 0").select("vid"), 10).select("wid", "vid")), with_graph(MAIN, "SELECT vid * 10 + k AS wid, vid FROM v, range(10) r(k) WHERE vid % 50 = 0"))
+add("init_from_sources", on(MAIN, lambda og: walk.init_from_sources(og, og.vertices.where("vid % 20 = 0").select("vid"), 10).select("wid", "vid")), with_graph(MAIN, "SELECT vid * 10 + k AS wid, vid FROM v, range(10) r(k) WHERE vid % 20 = 0"))
 
 # Walks.
 add("walk_direct", on(MAIN, lambda og: steps_of(main_run(og))), main_sql(STEPS_SQL))
@@ -119,11 +120,15 @@ add(
 )
 add("walk_mixed_policy", on(MAIN, lambda og: steps_of(walk.presampled_walk(og, walk.init_by_vertex(og), 3, F.col("vid") < 128)[0])), _ps_sql(STEPS_SQL, "p.vid < 128"))
 add("walk_presampled_salted", on(MAIN, lambda og: steps_of(walk.presampled_walk(og, walk.init_by_vertex(og), 2, salts=4)[0])))
-_so = f"WITH {second_order.second_order_sql(ordered_sql('copurchase'), 'SELECT vid AS wid, vid, deg FROM v WHERE vid % 4 = 0', 4)} {STEPS_SQL}"
-_quarter = lambda og: walk.init_by_vertex(og).where("vid % 4 = 0")
-add("walk_second_order_exact", on("copurchase", lambda og: steps_of(second_order.second_order_walk(og, _quarter(og), 4))), _so)
-add("walk_second_order_exact_all", on("copurchase", lambda og: steps_of(second_order.second_order_walk(og, walk.init_by_vertex(og), 4))), f"WITH {second_order.second_order_sql(ordered_sql('copurchase'), start_sql('vertex'), 4)} {STEPS_SQL}")
-add("walk_second_order_rejection", on("copurchase", lambda og: steps_of(second_order.second_order_walk(og, walk.init_by_vertex(og), 2, exact=False))))
+add(
+    "walk_presampled_weighted",
+    on("event_transitions", lambda og: steps_of(walk.presampled_walk(og, walk.init_by_vertex(og, 100), 3, weighted=True)[0])),
+    f"WITH {walk.presampled_sql(ordered_sql('event_transitions'), start_sql('vertex', 100), 3, weighted=True)} {STEPS_SQL}",
+)
+add("walk_second_order_exact", on("copurchase", lambda og: steps_of(second_order.second_order_walk(og, walk.init_by_vertex(og), 4, exact=True))), f"WITH {second_order.second_order_sql(ordered_sql('copurchase'), start_sql('vertex'), 4)} {STEPS_SQL}")
+add("walk_second_order_rejection", on("copurchase", lambda og: steps_of(second_order.second_order_walk(og, walk.init_by_vertex(og), 2))))
+add("walk_remembering", on(MAIN, lambda og: steps_of(walk.remembering_walk(og, walk.init_by_vertex(og), 4))), f"WITH {walk.remembering_sql(ordered_sql(MAIN), start_sql('vertex'), 4)} {STEPS_SQL}")
+add("walk_episodes", on(MAIN, lambda og: steps_of(walk.walk_episodes(og, walk.init_by_vertex(og), og.n_vertices, -(-og.n_vertices // 3), STEPS))), main_sql(STEPS_SQL))
 add(
     "edge_membership",
     on("copurchase", lambda og: second_order.has_edge(og.vertices.select(F.col("vid").alias("x"), ((F.col("vid") * 7 + 3) % og.n_vertices).alias("y")), og, "x", "y")),
@@ -137,6 +142,7 @@ add("walk_direct_regular", on("geography_tree", lambda og: steps_of(kernels.walk
 add("walk_partitioned_mode", on(MAIN, lambda og: steps_of(kernels.walk_partitioned(og, walk.init_by_vertex(og), STEPS))), ORACLES["walk_direct"])
 add("baseline_step_sync", on(MAIN, lambda og: steps_of(baselines.step_synchronous(og, walk.init_by_vertex(og), STEPS))), ORACLES["walk_direct"])
 add("baseline_local_run", on(MAIN, lambda og: steps_of(baselines.run_until_emigrate(og, walk.init_by_vertex(og), STEPS))), ORACLES["walk_direct"])
+add("baseline_block_staged", on(SMALL, lambda og: steps_of(baselines.block_staged(og, walk.init_by_vertex(og), 4))), main_sql(STEPS_SQL, SMALL, 4))
 add("baseline_path_at_once", on(MAIN, lambda og: steps_of(baselines.path_at_once(og, walk.init_by_vertex(og), STEPS))), ORACLES["walk_direct"])
 add("walk_cheap_generator", on(MAIN, lambda og: steps_of(kernels.walk_replicated(og, walk.init_by_vertex(og), 4, rng="xorshift"))))
 add("walk_heavy_generator", on(MAIN, lambda og: steps_of(kernels.walk_replicated(og, walk.init_by_vertex(og), 4, rng="twister"))))
@@ -175,7 +181,33 @@ add("plan_auto", on(SMALL, lambda og: _plan_row(planner.plan_auto(og, _density,
 add("plan_uniform_ps", on(MAIN, lambda og: _plan_row(planner.plan_uniform(og, "PS", 256), og)), with_graph(MAIN, planner.equal_plan_sql(256, "PS")))
 add("plan_uniform_ds", on(MAIN, lambda og: _plan_row(planner.plan_uniform(og, "DS", 256), og)), with_graph(MAIN, planner.equal_plan_sql(256, "DS")))
 add("plan_manual", on(MAIN, lambda og: _plan_row(planner.plan_manual(og, 64, 250, 256), og)), with_graph(MAIN, planner.equal_plan_sql(256, "e // n >= 64")))
-_fixed = planner.WalkPlan(0, (), ())
+
+
+def _choice(og: OrderedGraph) -> DataFrame:
+    classes, _ = _numbered(og)
+    cost, picks = mckp.solve_mckp(classes, 64)
+    return og.vertices.sparkSession.createDataFrame([(cost, sum(c[k][1] for c, k in zip(classes, picks, strict=True)), len(picks))], "cost long, weight long, groups long")
+
+
+add("mckp_choice", on(SMALL, _choice), f"{_dp_sql} SELECT cost, weight, class + 1 AS groups FROM dp WHERE class = (SELECT max(class) FROM classes) ORDER BY cost, weight LIMIT 1")
+
+
+def _plan_costs(og: OrderedGraph) -> DataFrame:
+    plans = {
+        "auto": planner.plan_auto(og, _density, 64, 0, _target),
+        "uniform PS": planner.plan_uniform(og, "PS", 64, _density, _target),
+        "uniform DS": planner.plan_uniform(og, "DS", 64, _density, _target),
+        "manual": planner.plan_manual(og, 16, 200, 64, _density, _target),
+    }
+    return og.vertices.sparkSession.createDataFrame([(k, p.cost_ps) for k, p in plans.items()], "plan string, cost_ps long")
+
+
+add(
+    "plan_costs",
+    on(SMALL, _plan_costs),
+    f"{_dp_sql} SELECT 'auto' AS plan, min(cost)::BIGINT AS cost_ps FROM dp WHERE class = (SELECT max(class) FROM classes)"
+    + "".join(f" UNION ALL SELECT '{k}', cost_ps FROM ({planner.equal_plan_sql(64, how, _density)})" for k, how in (("uniform PS", "PS"), ("uniform DS", "DS"), ("manual", "e // n >= 16"))),
+)
 
 
 def fixed_plan(og: OrderedGraph) -> planner.WalkPlan:
@@ -196,6 +228,14 @@ _vps = f"""vps AS (SELECT *, CASE WHEN first_vid < {_half} * (1::BIGINT << top)
   count(*) AS n_vertices, sum(deg)::BIGINT AS n_edges FROM v, top GROUP BY 1)),
 leveled AS (SELECT *, {model.level_sql(f"(CASE WHEN policy = 'PS' THEN {model.buffer_set_sql('n_vertices')} ELSE {model.direct_set_sql('n_vertices', 'n_edges')} END)")} AS level FROM vps)"""
 add("vertex_partitions", on(MAIN, lambda og: planner.cut_vps(og, fixed_plan(og))), f"WITH {ordered_sql(MAIN)}, {_top16}, {_vps} SELECT vp_id, first_vid, last_vid, n_vertices, n_edges, policy, level FROM leveled")
+# Walks by a plan.
+_topx = f"({_top16.partition(' AS (')[2]}"
+_presampled_half = f"p.vid < ((((SELECT count(*) FROM v) + (1::BIGINT << {_topx}) - 1) // (1::BIGINT << {_topx})) // 2) * (1::BIGINT << {_topx})"
+_by_plan = lambda make, n: on(MAIN, lambda og: steps_of(planned.walk_planned(og, walk.init_by_vertex(og), n, make(og))))
+add("walk_planned_uniform_ps", _by_plan(lambda og: planner.plan_uniform(og, "PS", 64), 3), _ps_sql(STEPS_SQL))
+add("walk_planned_uniform_ds", _by_plan(lambda og: planner.plan_uniform(og, "DS", 64), STEPS), main_sql(STEPS_SQL))
+add("walk_planned_manual", _by_plan(fixed_plan, 3), _ps_sql(STEPS_SQL, _presampled_half))
+add("walk_planned_auto", _by_plan(lambda og: planner.plan_auto(og, limit=256), 3))
 _d = model.DUCK
 add(
     "model_bound_time",
@@ -223,6 +263,31 @@ add(
     f"""SELECT n, degree, density, ({model.presample_cost_sql('n', 'e', 'density', _d)})::BIGINT AS presample_ps, ({model.direct_cost_sql('n', 'e', 'density', _d)})::BIGINT AS direct_ps FROM
     (SELECT *, n * degree AS e FROM (SELECT 1::BIGINT << (4 + 2 * a) AS n FROM range(9) r(a)), (SELECT 1::BIGINT << (4 + b) AS degree FROM range(7) r(b)), (VALUES (250::BIGINT), (1000::BIGINT)) d(density))""",
 )
+
+
+def _lookup(og: OrderedGraph) -> DataFrame:
+    spark = og.vertices.sparkSession
+    return planner.lookup_cost(planner.cut_vps(og, fixed_plan(og)), planner.model_grid(spark), 1000).select("vp_id", "size_bits", "degree_step", "presample_ps", "direct_ps")
+
+
+_size, _deg = "(1::BIGINT << size_bits)", f"(floor(power({1 + planner.PERCENT / 100}, degree_step)))::BIGINT"
+add(
+    "profile_lookup",
+    on(MAIN, _lookup),
+    f"""WITH {ordered_sql(MAIN)}, {_top16}, {_vps}, placed AS (SELECT vp_id, ceil(log2(n_vertices))::BIGINT AS size_bits, floor(ln(greatest(n_edges // n_vertices, 1)::DOUBLE) / ln({1 + planner.PERCENT / 100}::DOUBLE) + 1e-9)::BIGINT AS degree_step FROM vps),
+    g AS (SELECT vp_id, size_bits, degree_step, {_size} AS n, {_size} * {_deg} AS e FROM placed)
+    SELECT vp_id, size_bits, degree_step, ({model.presample_cost_sql('n', 'e', '1000', _d)})::BIGINT AS presample_ps, ({model.direct_cost_sql('n', 'e', '1000', _d)})::BIGINT AS direct_ps FROM g""",
+)
+add(
+    "aligned_footprint",
+    on(MAIN, lambda og: measures.aligned_footprint(walk.init_by_vertex(og, 10), lambda c: planner.vp_of(c, fixed_plan(og)))),
+    f"WITH {ordered_sql(MAIN)}, {_top16} SELECT count(*) AS vps, sum(8 * n)::BIGINT AS bytes, sum((8 * n + 63) // 64 * 64)::BIGINT AS aligned_bytes FROM (SELECT ({_vp})::BIGINT AS vp_id, 10 * count(*) AS n FROM v, top WHERE deg > 0 GROUP BY 1)",
+)
+add(
+    "density_by_mode",
+    on(MAIN, lambda og: measures.density_by_mode(og, 1 << 26, 2)),
+    with_graph(MAIN, "SELECT 'P' AS mode, greatest(2 * (1 << 26) - 2 * c, 0) // 8 AS walkers, round((greatest(2 * (1 << 26) - 2 * c, 0) // 8) / e, 6) AS density FROM (SELECT (4 * sum(deg) + 12 * count(*))::BIGINT AS c, sum(deg) AS e FROM v) UNION ALL SELECT 'R', greatest((1 << 26) - 2 * c, 0) // 8, round((greatest((1 << 26) - 2 * c, 0) // 8) / e, 6) FROM (SELECT (4 * sum(deg) + 12 * count(*))::BIGINT AS c, sum(deg) AS e FROM v)"),
+)
 add(
     "walker_capacity",
     on(MAIN, lambda og: measures.graph_size(og).select("csr_bytes", F.floor((F.lit(1 << 30) - 2 * F.col("csr_bytes")) / 8).alias("streaming"), F.floor((F.lit(1 << 30) - 2 * F.col("csr_bytes")) / (4 * 81)).alias("with_paths"))),
@@ -271,16 +336,16 @@ add("walker_density", on(MAIN, _walker_density), main_sql(_density_sql, n=3))
 for _name, _n in ((MAIN, STEPS), ("adjacent_words", 3)):
     add(
         f"visit_share_by_bucket_{_name}",
-        lambda s, d, g=_name, n=_n: measures.visit_share(walk.walk(ordered_graph(s, d, g), walk.init_by_edge(s, ordered_graph(s, d, g), 20000), n), ordered_graph(s, d, g)).select("bucket", "visits", "edge_pct", "visit_pct"),
-        f"""WITH RECURSIVE {walk_sql(ordered_sql(_name), start_sql('edge', 20000), _n)} SELECT bucket, visits, edge_pct, round(100 * visits / sum(visits) OVER (), 6)::DOUBLE AS visit_pct FROM
+        lambda s, d, g=_name, n=_n: measures.visit_share(walk.walk(ordered_graph(s, d, g), walk.init_by_edge(s, ordered_graph(s, d, g), ordered_graph(s, d, g).n_vertices), n), ordered_graph(s, d, g)).select("bucket", "visits", "edge_pct", "visit_pct"),
+        f"""WITH RECURSIVE {walk_sql(ordered_sql(_name), start_sql('edge', None), _n)} SELECT bucket, visits, edge_pct, round(100 * visits / sum(visits) OVER (), 6)::DOUBLE AS visit_pct FROM
         (SELECT {bucket_sql('vid')} AS bucket, round(100 * sum(deg) / (SELECT count(*) FROM sl), 6)::DOUBLE AS edge_pct FROM v GROUP BY 1) JOIN (SELECT {bucket_sql('vid')} AS bucket, count(*) AS visits FROM w WHERE step > 0 GROUP BY 1) USING (bucket)""",
     )
-add("init_effect", lambda s, d: measures.visit_share(walk.walk(ordered_graph(s, d, MAIN), walk.init_random_vertex(s, ordered_graph(s, d, MAIN), 20000), 1), ordered_graph(s, d, MAIN)).select("bucket", "visits"), f"WITH RECURSIVE {walk_sql(ordered_sql(MAIN), start_sql('random', 20000), 1)} SELECT {bucket_sql('vid')} AS bucket, count(*) AS visits FROM w WHERE step > 0 GROUP BY 1")
+add("init_effect", lambda s, d: measures.visit_share(walk.walk(ordered_graph(s, d, MAIN), walk.init_random_vertex(s, ordered_graph(s, d, MAIN), ordered_graph(s, d, MAIN).n_vertices), 1), ordered_graph(s, d, MAIN)).select("bucket", "visits"), f"WITH RECURSIVE {walk_sql(ordered_sql(MAIN), start_sql('random', None), 1)} SELECT {bucket_sql('vid')} AS bucket, count(*) AS visits FROM w WHERE step > 0 GROUP BY 1")
 add("cross_partition_moves", on(MAIN, lambda og: measures.cross_partition_moves(main_run(og), lambda c: F.shiftright(c, 9)).select(F.col("step").cast("long").alias("step"), "moves", "crossing", "share")), main_sql("SELECT step::BIGINT AS step, count(*) AS moves, count(*) FILTER (src >> 9 <> vid >> 9) AS crossing, round(count(*) FILTER (src >> 9 <> vid >> 9) / count(*), 6) AS share FROM w WHERE step > 0 GROUP BY step"))
 add("walker_mobility", on(MAIN, lambda og: measures.mobility(main_run(og))), main_sql("SELECT round(avg(d), 6) AS mean_distinct, round(avg(n), 6) AS mean_stops, count(*) AS walkers FROM (SELECT wid, count(DISTINCT vid) AS d, count(*) AS n FROM w GROUP BY wid)"))
 _vp_src = _vp.replace("vid", "src")
 add("plan_profile_share", on(MAIN, lambda og: measures.plan_profile(planner.cut_vps(og, fixed_plan(og)), main_run(og), lambda c: planner.vp_of(c, fixed_plan(og))).select("policy", "level", "vps", "steps")), f"WITH RECURSIVE {walk_sql(ordered_sql(MAIN), start_sql('vertex'), STEPS)}, {_top16}, {_vps} SELECT policy, level, count(*) AS vps, coalesce(sum(n), 0)::BIGINT AS steps FROM leveled LEFT JOIN (SELECT ({_vp_src})::BIGINT AS vp_id, count(*) AS n FROM w, top WHERE step > 0 GROUP BY 1) USING (vp_id) GROUP BY 1, 2")
-add("ps_walker_share", on(MAIN, lambda og: main_run(og).steps.where("step > 0").agg(F.round(100 * F.count_if(F.col("src") < 64) / F.count("*"), 6).alias("ps_pct"))), main_sql("SELECT round(100 * count(*) FILTER (src < 64) / count(*), 6) AS ps_pct FROM w WHERE step > 0"))
+add("ps_walker_share", on(MAIN, lambda og: measures.ps_share(main_run(og), planned.policy_of(fixed_plan(og), planner.vp_of(F.col("src"), fixed_plan(og))) == "PS")), main_sql(f"SELECT round(100 * count(*) FILTER ({_presampled_half.replace('p.vid', 'src')}) / count(*), 6) AS ps_pct FROM w WHERE step > 0"))
 add("chi2_transitions", on(SMALL, lambda og: measures.chi2_transitions(main_run(og, 5, 20), og)), main_sql("SELECT src, moves, deg, round(sq * deg / moves - moves, 6)::DOUBLE AS chi2 FROM (SELECT src, sum(n)::BIGINT AS moves, sum(n * n)::BIGINT AS sq FROM (SELECT src, vid, count(*) AS n FROM w WHERE step > 0 GROUP BY 1, 2) GROUP BY src) JOIN v ON v.vid = src WHERE moves >= 5 * deg", SMALL, 5, 20))
 
 
@@ -304,6 +369,7 @@ def _cache(og: OrderedGraph) -> DataFrame:
 
 
 add("cache_sim_hits", on(SMALL, _cache))
+add("memory_profile", on(SMALL, measures.memory_profile))
 add("diameter_estimate", on(SMALL, lambda og: og.vertices.sparkSession.createDataFrame([(measures.diameter_estimate(og),)], "diameter long")))
 
 # Apps.
@@ -312,22 +378,34 @@ _power = "r0 AS (SELECT vid, 1.0::DOUBLE / (SELECT count(*) FROM v) AS s FROM v)
 )
 add("pagerank_power", on(SMALL, lambda og: apps.pagerank_power(og).select("vid", F.round("score", 9).alias("score"))), f"WITH {ordered_sql(SMALL)}, {_power} SELECT vid, round(s, 9)::DOUBLE AS score FROM r10")
 _last = "(SELECT wid, arg_max(vid, step) AS vid, arg_min(vid, step) AS source FROM w GROUP BY wid)"
-add("pagerank_walks", on(SMALL, lambda og: apps.walk_scores(og, walk.init_by_vertex(og, 10), 0.15, 12)), main_sql(f"SELECT vid, count(*) AS n FROM {_last} GROUP BY vid", SMALL, 12, 10, stop=0.15))
-add("ppr_walks", on(SMALL, lambda og: apps.walk_scores(og, walk.init_from_sources(og, og.vertices.where("vid < 5").select("vid"), 50), 0.15, 12, by_source=True)), f"WITH RECURSIVE {walk_sql(ordered_sql(SMALL), 'SELECT vid * 50 + k AS wid, vid, deg FROM v, range(50) r(k) WHERE vid < 5', 12, stop=0.15)} SELECT source, vid, count(*) AS n FROM {_last} GROUP BY 1, 2")
 _END = 1 << 30
-add("pagerank_walks_all", on(SMALL, lambda og: apps.walk_scores(og, walk.init_by_vertex(og, 10), 0.15)), main_sql(f"SELECT vid, count(*) AS n FROM {_last} GROUP BY vid", SMALL, _END, 10, stop=0.15))
-add("ppr_walks_all", on(SMALL, lambda og: apps.walk_scores(og, walk.init_by_vertex(og, 50), 0.15, by_source=True)), main_sql(f"SELECT source, vid, count(*) AS n FROM {_last} GROUP BY 1, 2", SMALL, _END, 50, stop=0.15))
+add("pagerank_walks", on(SMALL, lambda og: apps.walk_scores(og, walk.init_by_vertex(og, 10), 0.15)), main_sql(f"SELECT vid, count(*) AS n FROM {_last} GROUP BY vid", SMALL, _END, 10, stop=0.15))
+add("ppr_walks", on(SMALL, lambda og: apps.walk_scores(og, walk.init_by_vertex(og, 50), 0.15, by_source=True)), main_sql(f"SELECT source, vid, count(*) AS n FROM {_last} GROUP BY 1, 2", SMALL, _END, 50, stop=0.15))
 add("visit_scores", on(MAIN, lambda og: apps.visit_scores(main_run(og))), main_sql("SELECT vid, count(*) AS visits FROM w GROUP BY vid"))
-_few = "SELECT vid AS wid, vid, deg FROM v WHERE vid < 40"
-_few_run = lambda og, n=3: walk.walk(og, walk.init_by_vertex(og).where("vid < 40"), n)
-add("walk_subgraph", on(MAIN, lambda og: apps.walk_subgraph(og, _few_run(og))), f"WITH RECURSIVE {walk_sql(ordered_sql(MAIN), _few, 3)} SELECT src, dst FROM sl WHERE src IN (SELECT vid FROM w) AND dst IN (SELECT vid FROM w)")
+add("walk_subgraph", on(MAIN, lambda og: apps.walk_subgraph(og, main_run(og, 3))), f"WITH RECURSIVE {walk_sql(ordered_sql(MAIN), start_sql('vertex'), 3)} SELECT src, dst FROM sl WHERE src IN (SELECT vid FROM w) AND dst IN (SELECT vid FROM w)")
 _hop = lambda i, prev, fan: f"h{i} AS (SELECT {i}::BIGINT AS hop, src, dst FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY h, dst) AS r FROM (SELECT *, {mix32_sql('h', 'src', 'dst', 7 + i)} FROM (SELECT src, dst FROM sl WHERE src IN ({prev})))) WHERE r <= {fan})"
-add("neighbor_sample", on(MAIN, lambda og: apps.neighbor_sample(og, og.vertices.where("vid < 20").select("vid"), (5, 3)).select(F.col("hop").cast("long").alias("hop"), "src", "dst")), f"WITH {ordered_sql(MAIN)}, {_hop(1, 'SELECT vid FROM v WHERE vid < 20', 5)}, {_hop(2, 'SELECT dst FROM h1', 3)} SELECT * FROM h1 UNION ALL SELECT * FROM h2")
+add("neighbor_sample", on(MAIN, lambda og: apps.neighbor_sample(og, og.vertices.where("vid % 20 = 0").select("vid"), (5, 3)).select(F.col("hop").cast("long").alias("hop"), "src", "dst")), f"WITH {ordered_sql(MAIN)}, {_hop(1, 'SELECT vid FROM v WHERE vid % 20 = 0', 5)}, {_hop(2, 'SELECT dst FROM h1', 3)} SELECT * FROM h1 UNION ALL SELECT * FROM h2")
 add("skipgram_pairs", on(MAIN, lambda og: apps.skipgram_pairs(main_run(og), 2)), main_sql("SELECT a.vid AS u, b.vid AS v, count(*) AS n FROM w a JOIN w b ON a.wid = b.wid AND abs(a.step - b.step) BETWEEN 1 AND 2 GROUP BY 1, 2"))
 add("negative_pairs", on(MAIN, lambda og: apps.negative_pairs(og, 5)), with_graph(MAIN, f"SELECT DISTINCT u, v FROM (SELECT u, (h * (SELECT count(*) FROM v)) >> 32 AS v FROM (SELECT *, {mix32_sql('h', 'u', 'k', 9)} FROM (SELECT vid AS u, k FROM v, range(5) r(k)))) WHERE u <> v AND (u, v) NOT IN (SELECT (src, dst) FROM sl)"))
 add("estimate_mean_degree", on(MAIN, lambda og: apps.estimate_mean(main_run(og), F.col("deg"))), main_sql("SELECT round(count(*) / sum(1 / deg), 6) AS estimate, count(*) AS samples FROM w WHERE step > 0 AND deg > 0"))
 add("estimate_size", on(SMALL, lambda og: apps.estimate_size(main_run(og, 4, 20))), main_sql("SELECT round(d * inv * (n - 1) / (n * greatest(pairs, 1)), 6) AS estimate FROM (SELECT count(*) AS n, sum(deg) AS d, sum(1 / deg) AS inv FROM w WHERE step = 4), (SELECT sum(c * (c - 1)) AS pairs FROM (SELECT vid, count(*) AS c FROM w WHERE step = 4 GROUP BY vid))", SMALL, 4, 20))
-add("recommend_parts", on("customer_part", lambda og: apps.recommend(og, walk.walk(og, walk.init_from_sources(og, og.vertices.where("vid < 20").select("vid"), 30), 3), 5)), f"""WITH RECURSIVE {walk_sql(ordered_sql('customer_part'), 'SELECT vid * 30 + k AS wid, vid, deg FROM v, range(30) r(k) WHERE vid < 20', 3)}, c AS (SELECT h.vid AS source, w.vid, count(*) AS visits FROM w JOIN w h ON h.wid = w.wid AND h.step = 0 WHERE w.step > 0 AND h.vid <> w.vid GROUP BY 1, 2)
+add("recommend_parts", on("customer_part", lambda og: apps.recommend(og, walk.walk(og, walk.init_from_sources(og, og.vertices.where("vid % 20 = 0").select("vid"), 30), 3), 5)), f"""WITH RECURSIVE {walk_sql(ordered_sql('customer_part'), 'SELECT vid * 30 + k AS wid, vid, deg FROM v, range(30) r(k) WHERE vid % 20 = 0 AND deg > 0', 3)}, c AS (SELECT h.vid AS source, w.vid, count(*) AS visits FROM w JOIN w h ON h.wid = w.wid AND h.step = 0 WHERE w.step > 0 AND h.vid <> w.vid GROUP BY 1, 2)
 SELECT * FROM (SELECT source, vid, visits, row_number() OVER (PARTITION BY source ORDER BY visits DESC, vid) AS rank FROM c WHERE NOT EXISTS (SELECT 1 FROM sl WHERE sl.src = source AND sl.dst = c.vid)) WHERE rank <= 5""")
+_knn = ORACLES["graph_vector_knn"]
+
+
+def _label_share(spark: SparkSession, sf_dir: str) -> DataFrame:
+    og = ordering.order_by_degree(vector_knn(spark, sf_dir).select("a", "b", F.lit(1).cast("long").alias("weight")))
+    labels = read_table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("key"), F.col("label").cast("long").alias("label"))
+    return apps.label_share(og, main_run(og, 3), labels)
+
+
+add(
+    "label_share",
+    _label_share,
+    f"""WITH RECURSIVE {walk_sql(ordered_sql('', f"raw AS (SELECT a, b, 1::BIGINT AS weight FROM ({_knn}))"), start_sql('vertex'), 3)}, named AS (SELECT vid, label FROM v JOIN embeddings ON vec_id = key),
+    home AS (SELECT wid, vid AS start FROM w WHERE step = 0) SELECT w.step::BIGINT AS step, count(*) AS walkers, count(*) FILTER (a.label = b.label) AS same, round(count(*) FILTER (a.label = b.label) / count(*), 6) AS share
+    FROM w JOIN home USING (wid) JOIN named a ON a.vid = w.vid JOIN named b ON b.vid = home.start GROUP BY 1""",
+)
 add("path_predicates", on(MAIN, lambda og: apps.path_predicates(main_run(og), 0)), main_sql("SELECT count(*) AS walks, count(*) FILTER (c) AS contain, count(*) FILTER (b) AS return_, round(avg(d), 6) AS mean_distinct FROM (SELECT wid, bool_or(vid = 0) AS c, bool_or(step > 0 AND vid = home) AS b, count(DISTINCT vid) AS d FROM (SELECT *, first_value(vid) OVER (PARTITION BY wid ORDER BY step) AS home FROM w) GROUP BY wid)"))
 add("fn_hash_mix32", lambda s, d: with_mix32(s.range(20000).withColumnRenamed("id", "a"), "h", F.col("a"), F.col("a") * 7 + 1, 5), f"SELECT a, h FROM (SELECT a, {mix32_sql('h', 'a', 'a * 7 + 1', 5)} FROM range(20000) r(a))")

@@ -6,6 +6,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql.types import IntegerType, StructField, StructType
 
 
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -35,6 +36,37 @@ def cut(df: DataFrame, *partition_by: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def cut_bucketed(df: DataFrame, buckets: int, *keys: str) -> DataFrame:
+    """Like `cut`, as a table in sorted buckets of `keys`: joins and cogroups on these keys leave it where it is.
+
+    Joins read a bucketed table without an exchange only where it has as many buckets as shuffles have partitions, or more.
+    """
+    spark = df.sparkSession
+    buckets = max(buckets, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    name = f"walkbatch_{uuid.uuid4().hex}"
+    dealt = df.repartition(buckets, *keys).sortWithinPartitions(*keys)
+    dealt.write.bucketBy(buckets, *keys).sortBy(*keys).option("path", scratch_path(spark)).saveAsTable(name)
+    return spark.table(name)
+
+
+class StepTable:
+    """The steps of a run, each written once into a folder of its own; a loop goes on from what the last one reads."""
+
+    def __init__(self, spark: SparkSession) -> None:
+        self.spark, self.path, self.schema = spark, scratch_path(spark), None
+
+    def add(self, rows: DataFrame, step: int) -> DataFrame:
+        """Write a step's rows, which have no column `step`, and read them."""
+        at = f"{self.path}/step={step}"
+        rows.write.parquet(at)
+        self.schema = rows.schema
+        return self.spark.read.schema(rows.schema).parquet(at)
+
+    def all(self) -> DataFrame:
+        """All steps as one scan, with their numbers in `step`."""
+        return self.spark.read.schema(StructType([*self.schema, StructField("step", IntegerType())])).parquet(self.path)
+
+
 def write_edges(edges: DataFrame, path: str, format: str = "parquet", **options: str) -> str:
     """An edge list as Parquet, ORC, CSV or JSON."""
     edges.write.format(format).options(**options).save(path)
