@@ -33,7 +33,7 @@ from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from walkbatch.llm.shared import M1, M2, M3, WordHashes, connected_components, forest, local_roots, materialise, mix64, shingle_set, shuffle_partitions, text_words
+from walkbatch.llm.shared import M1, M2, M3, WordHashes, connected_components, drop, forest, local_roots, materialise, mix64, release, shingle_set, shuffle_partitions, text_words
 
 
 @dataclass(frozen=True)
@@ -159,8 +159,8 @@ def common_shingles(rows: DataFrame, width: int, sample: int = 4000, least: int
 PAIRED = 12
 
 
-def _sign(width: int, scheme: PartEnum, common: Broadcast | None = None, rows_at_once: int = 2048):
-    """(sig, a, b) of rows (label, text): a signature's row has b null.
+def _sign(width: int, scheme: PartEnum, common: Broadcast | None = None, rows_at_once: int = 2048, turn: int = 0, turns: int = 1):
+    """(sig, a, b) of rows (label, text): a signature's row has b null. Only signatures whose turn it is are made.
 
     Of the labels in one slice of rows that share a signature only the first goes on, the others become links (b) to it. Where
     pairs are counted that holds for signatures of more than PAIRED labels alone; the row that goes on for them has b = a, and
@@ -174,6 +174,7 @@ def _sign(width: int, scheme: PartEnum, common: Broadcast | None = None, rows_at
                 batch = whole.slice(low, rows_at_once)
                 ids = batch.column(0).to_numpy(zero_copy_only=False)
                 sigs = [scheme.signatures(shingle_set(text_words(t), width, hashes), tops, common and common.value) for t in batch.column(1).to_pylist()]
+                sigs = [x[x % np.uint64(turns) == turn] for x in sigs]
                 sig, label = _distinct(np.concatenate(sigs), np.repeat(ids, [len(x) for x in sigs]))
                 if scheme.needed > 1:
                     few = _bucket_size(sig) <= PAIRED
@@ -356,8 +357,19 @@ def jaccard_join(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100,
     common = spark.sparkContext.broadcast(common_shingles(rows, width, sample)) if sample else None
     needed = 3 if sample else 1
     signed = rows.join(labels, "doc").select("label", "text")
-    signs = signed.mapInArrow(_sign(width, PartEnum(num, den, needed=needed), common), "sig long, a long, b long")
-    stars = signs.repartition(parts, "sig").mapInArrow(_bucket_links(needed), "a long, b long, n long")
+    # Where sets sign much, signatures go through the shuffle in two turns, so it holds half of them at a time.
+    turns = 2 if sample else 1
+    if turns > 1:
+        signed = materialise(signed)
+    stars = None
+    for turn in range(turns):
+        release(spark)
+        signs = signed.mapInArrow(_sign(width, PartEnum(num, den, needed=needed), common, turn=turn, turns=turns), "sig long, a long, b long")
+        more = materialise(signs.repartition(parts, "sig").mapInArrow(_bucket_links(needed), "a long, b long, n long"))
+        stars = more if stars is None else stars.unionByName(more)
+    release(spark)
+    if turns > 1:
+        drop(signed)
     if needed > 1:
         stars = stars.groupBy("a", "b").agg(F.sum("n").alias("n")).where(F.col("n") >= needed)
     groups = labels.join(connected_components(stars).select(F.col("node").alias("label"), F.col("label").alias("gid")), "label", "left").select("doc", F.coalesce("gid", "label").alias("gid"))
