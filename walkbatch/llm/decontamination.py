@@ -149,7 +149,9 @@ def _find(texts: DataFrame, item: DataFrame, width: int, num: int, den: int, rad
     window = materialise(window.select("doc_id", "length", "start", "window", simhash(F.col("window"), slices).alias("f")))
 
     marked = item.select("item_id", "length", "target", simhash(F.col("target"), slices).alias("g"))
-    listed = F.array(*(F.struct(F.lit(i).alias("b"), block(F.col("g"), i).bitwiseXOR(F.lit(m).cast("long")).alias("v")) for i in range(BLOCKS) for m in near_masks(radius // BLOCKS)))
+    masks = F.array(*(F.lit(m).cast("long") for m in near_masks(radius // BLOCKS)))
+    near = lambda i: F.transform(masks, lambda m: F.struct(F.lit(i).alias("b"), block(F.col("g"), i).bitwiseXOR(m).alias("v")))
+    listed = F.flatten(F.array(*map(near, range(BLOCKS))))
     index = marked.select("item_id", "length", "g", F.explode(listed).alias("k")).select("item_id", "length", "g", "k.b", "k.v")
     probe = window.select("doc_id", "length", "start", "f", F.explode(F.array(*(F.struct(F.lit(i).alias("b"), block(F.col("f"), i).alias("v")) for i in range(BLOCKS)))).alias("k")).select("doc_id", "length", "start", "f", "k.b", "k.v")
     pairs = probe.join(index, ["length", "b", "v"]).where(F.bit_count(F.col("f").bitwiseXOR(F.col("g"))) <= radius)

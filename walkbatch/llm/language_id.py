@@ -16,6 +16,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from walkbatch.llm.shared import release
+
 DIM = 4096
 
 #: Fixed: families of common language codes; codes not listed form the family "other".
@@ -144,7 +146,10 @@ def train_language_model(docs: DataFrame, per_language: int = 400, id_col: str =
     if not len(table):
         return None
     x = np.frombuffer(b"".join(table["v"]), np.float32).reshape(len(table), DIM)
-    return LanguageModel.train(x, table["lang"].to_numpy(dtype=object).astype(str))
+    model = LanguageModel.train(x, table["lang"].to_numpy(dtype=object).astype(str))
+    del x, table
+    release(docs.sparkSession)
+    return model
 
 
 def _predict(model: LanguageModel | None):

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import uuid
 
@@ -48,8 +49,14 @@ def purge_scratch(spark: SparkSession, paths: list[str]) -> None:
 
 
 def release(spark: SparkSession) -> None:
-    """Let Spark drop the shuffle files of finished jobs: it does so once the driver has collected what refers to them."""
+    """Let Spark drop the shuffle files of finished jobs: it does so once the driver has collected what refers to them.
+
+    The driver's own freed memory goes back to the system too, where its C library can do that.
+    """
     gc.collect()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
     spark.sparkContext._jvm.System.gc()
 
 
