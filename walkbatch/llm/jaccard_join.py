@@ -357,8 +357,8 @@ def jaccard_join(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100,
     common = spark.sparkContext.broadcast(common_shingles(rows, width, sample)) if sample else None
     needed = 3 if sample else 1
     signed = rows.join(labels, "doc").select("label", "text")
-    # Where sets sign much, signatures go through the shuffle in two turns, so it holds half of them at a time.
-    turns = 2 if sample else 1
+    # Where sets sign much, signatures go through the shuffle in turns, so it holds a part of them at a time.
+    turns = 3 if sample else 1
     if turns > 1:
         signed = materialise(signed)
     stars = None
