@@ -118,6 +118,34 @@ def test_equal_sketches_are_for_near_copies():
     assert jaccard_join.sketches(a[:5]) == []
 
 
+def test_jaccard_join_splits_groups_of_unlike_texts(spark, monkeypatch):
+    """Short texts share the signatures of empty cells; what is compared in pairs must not grow with the square of their number."""
+    rng = random.Random(5)
+    texts = [" ".join(f"w{rng.randrange(100000)}" for _ in range(10)) for _ in range(1400)]
+    texts += [f"{t} more{i}" for i, t in enumerate(texts[:40])] + [texts[3]]
+    groups, plain = [], jaccard_join.materialise
+
+    def seen(df):
+        out = plain(df)
+        if out.columns == ["doc", "copies", "k1", "k2", "gid"]:
+            groups.append(max(r["count"] for r in out.groupBy("gid").count().collect()))
+        return out
+
+    monkeypatch.setattr(jaccard_join, "materialise", seen)
+    got = {r.doc_id: r.component_id for r in jaccard_join.jaccard_join(frame(spark, texts).unionAll(frame(spark, texts).where("doc_id = 7")), 5, 80, 100, sample=4000, block=256).collect()}
+    assert got == {i: i if i < 1400 else i - 1400 if i < 1440 else 3 for i in range(len(texts))}
+    assert groups[0] > jaccard_join.WHOLE and groups[-1] < 10
+
+
+def test_split_groups_lose_no_link(spark, monkeypatch):
+    monkeypatch.setattr(jaccard_join, "WHOLE", 1)
+    texts = HOSTILE + random_texts(160, 3)
+    for width, num in ((5, 80), (3, 90), (2, 60)):
+        _, link, root = brute_links(texts, width, num, 100)
+        got = {r.doc_id: r for r in jaccard_join.jaccard_join(frame(spark, texts), width, num, 100, sample=100, block=8).collect()}
+        assert [(got[i].component_id, got[i].n_links) for i in range(len(texts))] == [(root[i], sum(link[i])) for i in range(len(texts))]
+
+
 def test_jaccard_join_of_nothing_and_repeats(spark):
     assert jaccard_join.jaccard_join(frame(spark, [])).count() == 0
     twice = frame(spark, ["a b c d e f"]).unionAll(frame(spark, ["a b c d e f"]))

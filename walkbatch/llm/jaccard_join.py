@@ -4,8 +4,8 @@ Equal sets form a class with one representative, and only representatives go on.
 Within a band, Jaccard similarity bounds the symmetric difference by some k. The feature domain is dealt by hash into n1 parts
 of three cells each; with more than k/2 parts, some part differs in one feature at most, and then two of its three cells agree
 wholly. So each set signs every pair of cells, and any two sets that are similar enough share a signature. Sharing sets form
-candidate groups (components of a graph of bucket stars); within a group all pairs are counted exactly, in blocks, and only one
-row for each set and block leaves the kernel.
+candidate groups (components of a graph of bucket stars), and large ones are split by the rare features of their members; within a
+group all pairs are counted exactly, in blocks, and only one row for each set and block leaves the kernel.
 
 Near copies share most of their signatures, and every task would link them anew. So sets that agree in a short sketch get one
 label beforehand, signatures are signed by labels, and what the buckets link are different labels only. A label joins sets that
@@ -31,6 +31,7 @@ import pyarrow as pa
 import xxhash
 from pyspark import Broadcast
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from walkbatch.llm.shared import M1, M2, M3, WordHashes, connected_components, drop, forest, local_roots, materialise, mix64, release, shingle_set, shuffle_partitions, text_words
@@ -282,6 +283,46 @@ def _sets(width: int):
     return run
 
 
+#: A group of more members is split again before all its pairs are compared.
+WHOLE = 1024
+
+
+def _features(width: int):
+    """(doc, gid, n, feature) of the sets of chosen documents, for rows whose text has the key they were chosen by."""
+    read = _sets(width)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in read(batches):
+            sets = [np.frombuffer(x, np.int64) for x in batch.column(4).to_pylist()]
+            size = np.array([len(x) for x in sets], np.int64)
+            doc, gid = (np.repeat(batch.column(i).to_numpy(zero_copy_only=False), size) for i in (0, 1))
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (doc, gid, np.repeat(size, size), np.concatenate([np.empty(0, np.int64), *sets]))], names=["doc", "gid", "n", "feature"])
+
+    return run
+
+
+def split_groups(rows: DataFrame, members: DataFrame, width: int, num: int, den: int) -> DataFrame:
+    """(doc, part) of members(doc, copies, k1, k2, gid): documents of a group that can be linked have one part.
+
+    Candidate groups are chains of shared signatures, so a large one mostly holds texts that are unlike. Features of a group
+    are put in order, those that few of its members hold first. Of two sets that are similar enough, each holds the first
+    shared feature among its first n - ceil(n * num / den) + 1 ones; features of one member alone are never shared.
+    """
+    chosen = rows.join(members, "doc").select("doc", "text", "k1", "k2", "gid", F.lit(0).cast("long").alias("members"), "copies")
+    held = materialise(chosen.mapInArrow(_features(width), "doc long, gid long, n long, feature long"))
+    often = held.groupBy("gid", "feature").agg(F.count("*").alias("often")).where("often > 1")
+    of_doc = W.partitionBy("doc")
+    # Rows that share an id and a text repeat features, so ranks are dense.
+    at = held.join(often, ["gid", "feature"]).withColumn("rank", F.dense_rank().over(of_doc.orderBy("often", "feature")))
+    alone = F.col("n") - F.max("rank").over(of_doc)
+    first = F.col("n") - F.expr(f"(n * {num} + {den - 1}) div {den}") + 1
+    at = materialise(at.withColumn("alone", alone).where(F.col("rank") <= first - F.col("alone")).select("doc", "gid", "feature").distinct())
+    drop(held)
+    heads = at.groupBy("gid", "feature").agg(F.min("doc").alias("head"))
+    parts = connected_components(at.join(heads, ["gid", "feature"]).select(F.col("head").alias("a"), F.col("doc").alias("b")))
+    return members.join(parts.select(F.col("node").alias("doc"), "label"), "doc", "left").select("doc", F.coalesce("label", "doc").alias("part"))
+
+
 def linked_pairs(sets: list[np.ndarray], num: int, den: int) -> np.ndarray:
     """Boolean matrix: which sets have den * intersection >= num * union."""
     m, size = len(sets), np.array([len(x) for x in sets], np.int64)
@@ -374,8 +415,13 @@ def jaccard_join(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100,
         stars = stars.groupBy("a", "b").agg(F.sum("n").alias("n")).where(F.col("n") >= needed)
     groups = labels.join(connected_components(stars).select(F.col("node").alias("label"), F.col("label").alias("gid")), "label", "left").select("doc", F.coalesce("gid", "label").alias("gid"))
     members = materialise(reps.select("doc", "copies", "k1", "k2").join(groups, "doc"))
-    sizes = members.groupBy("gid").agg(F.count("*").alias("members"))
-    members = members.join(materialise(sizes.where("members > 1")), "gid").select("doc", "k1", "k2", "gid", "members", "copies")
+    sizes = materialise(members.groupBy("gid").agg(F.count("*").alias("members")).where("members > 1"))
+    large = sizes.where(F.col("members") > WHOLE).select("gid")
+    if not large.isEmpty():
+        finer = split_groups(rows, members.join(large, "gid"), width, num, den)
+        members = materialise(members.join(finer, "doc", "left").select("doc", "copies", "k1", "k2", F.coalesce("part", "gid").alias("gid")))
+        sizes = materialise(members.groupBy("gid").agg(F.count("*").alias("members")).where("members > 1"))
+    members = members.join(sizes, "gid").select("doc", "k1", "k2", "gid", "members", "copies")
     sets = rows.join(members, "doc").select("doc", "text", "k1", "k2", "gid", "members", "copies")
     sets = sets.mapInArrow(_sets(width), "doc long, gid long, members long, copies long, features binary")
     blocks = F.ceil(F.col("members") / F.greatest(F.lit(block), F.least(F.lit(1024), F.ceil(F.col("members") / 28)))).cast("int")
