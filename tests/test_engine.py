@@ -280,6 +280,25 @@ def test_generators_are_uniform():
         assert ((counts - len(draws) / 16) ** 2 / (len(draws) / 16)).sum() < 15 + 6 * np.sqrt(30)
 
 
+def test_replicas_come_without_rows_on_the_driver(spark, star, monkeypatch):
+    """The driver takes compressed blocks, never a row for each arc; a graph over the limit is walked over its parts."""
+    want = kernels.Csr.build(*(np.array([r[c] for r in star.edges.select("src", "dst").collect()]) for c in ("src", "dst")), star.n_vertices)
+    monkeypatch.setattr(type(star.edges), "toPandas", lambda _: pytest.fail("a row for each arc"))
+    star.made.pop("csr", None)
+    got = kernels.collect_csr(star)
+    assert (got.offsets == want.offsets).all() and (got.targets == want.targets).all()
+    monkeypatch.setattr(kernels, "SHARED_BYTES", 10)
+    monkeypatch.setattr(kernels, "shared_csr", lambda _: pytest.fail("over the limit"))
+    monkeypatch.setattr(baselines, "shared_csr", kernels.shared_csr)
+    start, arcs = walk.init_by_vertex(star), {(r.src, r.dst) for r in star.edges.collect()}
+    paths = steps_of(walk.walk(star, start, 2))
+    assert steps_of(kernels.walk_replicated(star, start, 2)) == steps_of(baselines.path_at_once(star, start, 2)) == paths
+    for rng in ("xorshift", "twister"):
+        rows = kernels.walk_replicated(star, start, 2, rng=rng).steps.collect()
+        assert len(rows) == 3 * 3001 and {(r.src, r.vid) for r in rows if r.step} <= arcs
+        assert len({r.vid for r in rows if r.step == 2}) > 1500
+
+
 def test_replica_limit_and_episodes(tiny):
     with pytest.raises(ValueError):
         kernels.collect_csr(tiny, limit=10)
