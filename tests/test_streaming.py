@@ -1,10 +1,15 @@
 """Streams: late rows, restarts, and the same walk after a restart."""
 
+import duckdb
+import pytest
 from pyspark.sql import functions as F
 
+from walkbatch.queries.streaming import ORACLES, QUERIES
 from walkbatch.sources.tables import scratch_path
 from walkbatch.streaming import streams
 
+SF = "/root/testdata/sf0.001"
+
 
 def test_rows_behind_the_watermark_are_dropped(spark):
     path, schema = scratch_path(spark), "event_id long, user_id long, ts timestamp, event_type string"
@@ -25,3 +30,13 @@ def test_walk_is_the_same_in_one_batch_or_many(spark):
     many = last(streams.drain(streams.walking(spark.readStream.schema("user_id long").option("maxFilesPerTrigger", 1).parquet(path), 11), "update"))
     one = last(streams.drain(streams.walking(spark.readStream.schema("user_id long").parquet(path), 11), "update"))
     assert many == one and sum(s for _, s in one.values()) == 120
+
+
+def test_sessions_are_all_there_and_none_meets_on_the_driver(spark, monkeypatch):
+    """Equal to a plain count of gaps, without a memory sink, which collects its rows."""
+    plain = streams.drain
+    monkeypatch.setattr(streams, "drain", lambda stream, mode="append": plain(stream, mode) if mode == "append" else pytest.fail("a memory sink"))
+    got = {tuple(r) for r in QUERIES["stream_session"](spark, SF).select("user_id", "start", "n").collect()}
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW events AS SELECT * FROM '{SF}/events.parquet'")
+    assert got == set(con.sql(f"SELECT user_id, start, n FROM ({ORACLES['stream_session']})").fetchall())
