@@ -340,6 +340,11 @@ def test_streams_and_formats(spark, tables, name):
     assert df.count() == len(tables.sql(ORACLES[name]).fetchall())
 
 
+@pytest.mark.parametrize("name", ["density_by_mode", "episode_plan", "fn_hash_mix32", "model_profile", "state_footprint", "udf_scalar_arrow"])
+def test_queries_read_a_given_table(spark, name):
+    assert any(f"{SF}/lineitem" in f for f in QUERIES[name](spark, SF).inputFiles())
+
+
 def test_experiments_give_rows_for_all_they_compare(spark):
     rows = experiments.overall(spark, SF, 2, n_steps=2, per_vertex=1, repeats=1, graphs=("page_paths",))
     assert {r["kind"] for r in rows} >= {"replicated", "planned", "slots", "baseline_step_sync", "baseline_path_at_once"} and all(r["speedup"] > 0 for r in rows)
