@@ -308,6 +308,19 @@ def test_encoder_equals_the_library():
     assert [x for i in range(0, 3000, 100) for x in encoder.encode_batch(texts[i : i + 100])] == want
 
 
+def test_encoder_asks_for_a_word_once():
+    """Words in use stay known when others are forgotten, in whatever pieces they come; long pieces are not remembered."""
+    encoder, asked, ids = token_store.Encoder(tokenizer_file(), 2, bound=60), [], token_store.Encoder._ids
+    encoder._ids = lambda texts: asked.extend(w for t in texts for w in t.split()) or ids(encoder, texts)
+    library, rng = tokenizers.Tokenizer.from_file(tokenizer_file()), random.Random(5)
+    for _ in range(20):
+        new = ["".join(rng.choices("abcdefgh", k=12)) for _ in range(30)]
+        text = "The useful, word; useful. and (useful) one\0" * (_ == 7) + f"The useful, word; {' '.join(new)}! {'x' * 500} useful.\nand useful, \u0434\u0430, end."
+        assert encoder.encode_batch([text]) == [np.array(library.encode(text, add_special_tokens=False).ids, "<u2").tobytes()]
+    assert asked.count("word") == asked.count("useful") == 1
+    assert not any(len(p) > 64 for p in [*encoder.spaced, *encoder.older, *encoder.plain])
+
+
 def test_elias_fano_select():
     rng = np.random.default_rng(1)
     for values in ([], [0], [5], [0, 0, 0], np.cumsum(rng.integers(0, 900, 5000)), np.sort(rng.integers(0, 1 << 40, 300))):
