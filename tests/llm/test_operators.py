@@ -146,6 +146,27 @@ def test_split_groups_lose_no_link(spark, monkeypatch):
         assert [(got[i].component_id, got[i].n_links) for i in range(len(texts))] == [(root[i], sum(link[i])) for i in range(len(texts))]
 
 
+def test_jaccard_join_shuffles_texts_once(spark, monkeypatch):
+    """Texts are dealt by document once; later joins with what is known of a document read that."""
+
+    def dealt(plan):
+        plan = plan.initialPlan() if plan.nodeName() == "AdaptiveSparkPlan" else plan
+        below = [plan.children().apply(i) for i in range(plan.children().size())]
+        return (plan.nodeName() == "Exchange" and ".text," in plan.output().mkString(".", ",.", ",").replace("#", ",")) + sum(map(dealt, below))
+
+    plans, plain = [], jaccard_join.materialise
+    monkeypatch.setattr(jaccard_join, "materialise", lambda df: plans.append(dealt(df._jdf.queryExecution().executedPlan())) or plain(df))
+    monkeypatch.setattr(jaccard_join, "WHOLE", 4)
+    before = set(spark.catalog.listTables())
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", -1)
+    try:
+        got = jaccard_join.jaccard_join(frame(spark, random_texts(100, 3)), 3, 90, 100).collect()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert len(got) == 100 and len(plans) > 5 and sum(plans) == 0
+    assert set(spark.catalog.listTables()) == before
+
+
 def test_jaccard_join_of_nothing_and_repeats(spark):
     assert jaccard_join.jaccard_join(frame(spark, [])).count() == 0
     twice = frame(spark, ["a b c d e f"]).unionAll(frame(spark, ["a b c d e f"]))

@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from walkbatch.llm.shared import M1, M2, M3, WordHashes, connected_components, drop, forest, local_roots, materialise, mix64, release, shingle_set, shuffle_partitions, text_words
+from walkbatch.llm.shared import M1, M2, M3, WordHashes, connected_components, drop, forest, local_roots, materialise, materialise_bucketed, mix64, release, shingle_set, shuffle_partitions, text_words
 
 
 @dataclass(frozen=True)
@@ -397,9 +397,11 @@ def jaccard_join(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100,
 
     common = spark.sparkContext.broadcast(common_shingles(rows, width, sample)) if sample else None
     needed = 3 if sample else 1
-    signed = rows.join(labels, "doc").select("label", "text")
     # Where sets sign much, signatures go through the shuffle in turns, so it holds a part of them at a time.
     turns = 3 if sample else 1
+    # Otherwise texts go through it once, for signing and comparing.
+    texts = rows if turns > 1 else materialise_bucketed(rows.where("doc is not null"), "doc")
+    signed = texts.join(labels, "doc").select("label", "text")
     if turns > 1:
         signed = materialise(signed)
     stars = None
@@ -418,11 +420,11 @@ def jaccard_join(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100,
     sizes = materialise(members.groupBy("gid").agg(F.count("*").alias("members")).where("members > 1"))
     large = sizes.where(F.col("members") > WHOLE).select("gid")
     if not large.isEmpty():
-        finer = split_groups(rows, members.join(large, "gid"), width, num, den)
+        finer = split_groups(texts, members.join(large, "gid"), width, num, den)
         members = materialise(members.join(finer, "doc", "left").select("doc", "copies", "k1", "k2", F.coalesce("part", "gid").alias("gid")))
         sizes = materialise(members.groupBy("gid").agg(F.count("*").alias("members")).where("members > 1"))
     members = members.join(sizes, "gid").select("doc", "k1", "k2", "gid", "members", "copies")
-    sets = rows.join(members, "doc").select("doc", "text", "k1", "k2", "gid", "members", "copies")
+    sets = texts.join(members, "doc").select("doc", "text", "k1", "k2", "gid", "members", "copies")
     sets = sets.mapInArrow(_sets(width), "doc long, gid long, members long, copies long, features binary")
     blocks = F.ceil(F.col("members") / F.greatest(F.lit(block), F.least(F.lit(1024), F.ceil(F.col("members") / 28)))).cast("int")
     sets = sets.withColumn("blocks", blocks).withColumn("block", F.pmod(F.xxhash64("doc"), F.col("blocks")).cast("int"))
@@ -430,6 +432,8 @@ def jaccard_join(docs: DataFrame, width: int = 5, num: int = 80, den: int = 100,
     dealt = dealt.select("gid", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "doc", "block", "copies", "features")
     found = dealt.repartition(parts, "gid", "i", "j").sortWithinPartitions("gid", "i", "j", "doc").mapInArrow(_verify(num, den), "doc long, root long, links long")
     found = materialise(found)
+    if turns == 1:
+        drop(texts)
     labels = connected_components(found.select(F.col("doc").alias("a"), F.col("root").alias("b")))
     links = found.groupBy("doc").agg(F.sum("links").alias("links"))
     known = labels.join(links, labels.node == links.doc).select(F.col("node").alias("rep"), "label", "links")
