@@ -13,7 +13,7 @@ import tokenizers
 from pyspark.sql import functions as F
 
 from walkbatch.llm import decontamination, embedding_dedup, jaccard_join, language_id, line_dedup, mixing, personal_data, repeated_bytes, shared, token_store, url_filter
-from walkbatch.llm.queries import URL_RULES, tokenizer_file
+from walkbatch.llm.queries import URL_RULES, op10_suffix_dedup, tokenizer_file
 
 SF = "/root/testdata/sf0.001"
 HOSTILE = [None, "", " ", "a", "Ab aB", "x" * 5000, "é ß 漢字 \U0001f600", "tab\tnew\nline", "a b c", "a b c"]
@@ -231,6 +231,20 @@ def test_repeated_bytes_at_production_length(spark):
         assert [got[i] for i in range(len(texts))] == brute_repeats(texts, 400)
 
 
+def test_query_tells_planted_passages_by_what_it_removed(spark, tmp_path):
+    """Two passages of 57 words in two documents each: of 399 bytes it stays, of 400 it goes; other documents are left alone."""
+    rng = random.Random(3)
+    make = lambda n: " ".join("".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(n))
+    short, long = make(57) + "k", make(57) + "kl"
+    texts = [make(200), *(make(30) + edge + p + edge + make(30) for p in (short, long) for edge in "<>"), make(20)]
+    frame(spark, texts, extra=False).write.parquet(f"{tmp_path}/documents.parquet")
+    got = {r.doc_id: r for r in op10_suffix_dedup(spark, str(tmp_path)).collect()}
+    assert [got[i].n_bytes for i in range(6)] == [len(t) for t in texts]
+    assert [got[i].n_removed for i in range(6)] == [0, 0, 0, 400, 400, 0] and [got[i].n_spans for i in range(6)] == [0, 0, 0, 1, 1, 0]
+    assert [got[i].text for i in range(6)] == [t.replace(long, "") for t in texts]
+    assert [got[i].kept_sha256 for i in range(6)] == [hashlib.sha256(kept).hexdigest() for _, _, kept in brute_repeats(texts, 400)]
+
+
 def test_repeated_bytes_of_nothing(spark):
     assert repeated_bytes.remove_repeated_bytes(frame(spark, [])).count() == 0
     rows = repeated_bytes.remove_repeated_bytes(frame(spark, [None, "", "short"])).collect()
