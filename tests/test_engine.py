@@ -299,6 +299,37 @@ def test_replicas_come_without_rows_on_the_driver(spark, star, monkeypatch):
         assert len({r.vid for r in rows if r.step == 2}) > 1500
 
 
+def test_path_at_once_ends_a_walk_before_the_next_one():
+    class Seen:
+        def __init__(self, numbers):
+            self.numbers, self.at = numbers, []
+
+        def __getitem__(self, i):
+            self.at.append(int(i))
+            return self.numbers[i]
+
+    ring = np.arange(1, 7) % 6
+    targets = Seen(ring)
+    stops = baselines.whole_paths(np.arange(6), np.arange(1, 7), targets, np.array([7, 8]), np.array([0, 3]), 4)
+    assert stops.T.tolist() == [[0, 1, 2, 3, 4], [3, 4, 5, 0, 1]]
+    assert targets.at == [0, 1, 2, 3, 3, 4, 5, 0]
+
+
+def test_path_at_once_over_a_large_graph_is_no_walk_by_steps(spark, tiny, star, monkeypatch):
+    """Over the limit of replicas too a task goes a whole path at once: no round for each step, no replica, no rows on the driver."""
+    graphs = tiny, star, ordering.ordered_graph(spark, SF, "part_to_supplier")
+    starts = [walk.init_by_vertex(tiny, 5), walk.init_by_vertex(star), graphs[2].vertices.select(F.col("vid").alias("wid"), "vid")]
+    small = [steps_of(baselines.path_at_once(g, s, 4)) for g, s in zip(graphs, starts, strict=True)]
+    monkeypatch.setattr(kernels, "SHARED_BYTES", 10)
+    for owner, name in ((kernels, "walk_partitioned"), (planned, "walk_blocks"), (kernels, "shared_csr"), (baselines, "shared_csr"), (kernels, "collect_csr")):
+        monkeypatch.setattr(owner, name, lambda *_, name=name, **__: pytest.fail(name))
+    for g, s, want in zip(graphs, starts, small, strict=True):
+        assert steps_of(baselines.path_at_once(g, s, 4)) == want
+    monkeypatch.setattr(baselines, "WALKERS", 3)
+    assert steps_of(baselines.path_at_once(tiny, starts[0], 4)) == small[0]
+    assert baselines.path_at_once(tiny, starts[0].limit(0), 4).steps.isEmpty()
+
+
 def test_replica_limit_and_episodes(tiny):
     with pytest.raises(ValueError):
         kernels.collect_csr(tiny, limit=10)
